@@ -12,11 +12,12 @@ from __future__ import annotations
 import base64
 import hashlib
 import re
+from itertools import chain
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from mapweave.llm.common import append_columns
+from mapweave.llm.common import Generations, append_columns
 
 _coders: dict = {}
 _PAIR_CAPACITY = 400_000
@@ -35,18 +36,20 @@ class PrefixCoder:
         self.ranks = ranks
         self.longest = max(map(len, ranks), default=1)
         self.bytes_of = {rank: token for token, rank in ranks.items()}
-        self.pairs: dict[tuple[int, int], bool] = {}
+        self.pairs: dict[int, bool] = {}
         self.proper: dict[int, bool] = {}
+        self.parts: dict[int, tuple[int, int] | None] = {}
+        self.spines: tuple[dict, dict] = ({}, {})
 
-    def merged(self, data: bytes) -> list[int]:
-        """Plain BPE by merge rank, for short strings: the definition that pairs are tested with."""
+    def merged(self, data: bytes, barred: int | None = None) -> list[int]:
+        """Plain BPE by merge rank, for the short bytes of tokens; ``barred`` is a rank that is not merged."""
         parts = [data[i : i + 1] for i in range(len(data))]
         rank = self.ranks.get
         while len(parts) > 1:
             lowest, place = None, -1
             for i in range(len(parts) - 1):
                 r = rank(parts[i] + parts[i + 1])
-                if r is not None and (lowest is None or r < lowest):
+                if r is not None and r != barred and (lowest is None or r < lowest):
                     lowest, place = r, i
             if lowest is None:
                 break
@@ -60,13 +63,56 @@ class PrefixCoder:
             known = self.proper[token] = self.merged(self.bytes_of[token]) == [token]
         return known
 
+    def halves(self, token: int) -> tuple[int, int] | None:
+        """The two tokens that a token is merged from; none for a single byte."""
+        known = self.parts.get(token, 0)
+        if known == 0:
+            data = self.bytes_of[token]
+            known = None
+            if len(data) > 1:
+                # the last merge joins what is left when the token's own rank is barred
+                left = self.merged(data, token)
+                known = (left[0], left[1]) if len(left) == 2 else None
+            self.parts[token] = known
+        return known
+
+    def spine(self, token: int, side: int) -> list[tuple[bytes, int, int]]:
+        """Tokens on the border of a token's merge tree, from the whole down: bytes, rank since when they exist (-1 for
+        a single byte), rank at which they are merged away (none for the whole)."""
+        known = self.spines[side].get(token)
+        if known is None:
+            known, gone = [], 1 << 60
+            now = token
+            while True:
+                data, pair = self.bytes_of[now], self.halves(now)
+                known.append((data, now if pair else -1, gone))
+                if pair is None:
+                    break
+                now, gone = pair[side], now
+            self.spines[side][token] = known
+        return known
+
     def fits(self, left: int, right: int) -> bool:
-        key = (left, right)
+        """Whether [left, right] is the encoding of its own bytes: no border tokens of the two could ever be merged
+        with each other while both exist. Merges of one rank run from the left, hence the two comparisons differ."""
+        key = left << 20 | right
         known = self.pairs.get(key)
         if known is None:
             if len(self.pairs) >= _PAIR_CAPACITY:
                 self.pairs.clear()
-            known = self.pairs[key] = self.merged(self.bytes_of[left] + self.bytes_of[right]) == [left, right]
+            known, rank = self.is_proper(left) and self.is_proper(right), self.ranks.get
+            if known:
+                for x, since_x, gone_x in self.spine(left, 1):
+                    for y, since_y, gone_y in self.spine(right, 0):
+                        r = rank(x + y)
+                        if r is not None:
+                            when = max(r, since_x, since_y)
+                            if when < gone_x and when <= gone_y:
+                                known = False
+                                break
+                    if not known:
+                        break
+            self.pairs[key] = known
         return known
 
     def append(self, data: bytes, last: list[int], stop: int | None = None) -> None:
@@ -137,42 +183,51 @@ class TextCoder:
 
         self.coder = PrefixCoder(load_ranks(path))
         self.find = regex.compile(pattern).findall
-        self.pieces: dict[str, str] = {}
-        self.chunks: dict[str, str] = {}
+        self.pieces = Generations(250_000)
+        self.chunks = Generations(250_000)
         self.word_of = {str(r): t for t, r in self.coder.ranks.items()}
 
+    def _cut(self, chunk: str) -> list[str]:
+        """Matches of the pattern in a chunk that follows a space, or that begins with a line feed."""
+        if chunk.isalpha():
+            return [" " + chunk]
+        if chunk[-1:] in (".", ",") and chunk[:-1].isalpha():
+            return [" " + chunk[:-1], chunk[-1]]
+        return self.find(chunk if chunk[:1] == "\n" else " " + chunk)
+
     def _join(self, found: list[str]) -> str:
-        return ",".join(map(self.pieces.__getitem__, found))
+        return ",".join(map(self.pieces.current.__getitem__, found))
 
     def _learn(self, found) -> None:
-        if len(self.pieces) > 300_000:
-            self.pieces.clear()
-        fresh = {p.encode("utf-8"): p for p in set(found).difference(self.pieces)}
+        fresh = {p.encode("utf-8"): p for p in self.pieces.missing(found)}
         for data, ids in self.coder.encode_many(list(fresh)).items():
-            self.pieces[fresh[data]] = ",".join(map(str, ids))
+            self.pieces.current[fresh[data]] = ",".join(map(str, ids))
+
+    def encode_texts(self, texts: list[str | None]) -> list[str]:
+        """Ids of each text as decimals joined by commas."""
+        self.pieces.turn()
+        self.chunks.turn()
+        split: list[tuple[list[str], list[str]]] = []
+        for text in texts:
+            text = text or ""
+            if _TWO_SPACES.search(text):
+                split.append((self.find(text), []))
+            else:
+                first, *rest = text.replace("\n", " \n").split(" ")
+                split.append((self.find(first), rest))
+        cut = {chunk: self._cut(chunk) for chunk in self.chunks.missing(chain.from_iterable(rest for _, rest in split))}
+        self._learn(chain(chain.from_iterable(heads for heads, _ in split), chain.from_iterable(cut.values())))
+        for chunk, parts in cut.items():
+            self.chunks.current[chunk] = self._join(parts)
+        get, out = self.chunks.current.__getitem__, []
+        for heads, rest in split:
+            parts = [self._join(heads)] if heads else []
+            parts += map(get, rest)
+            out.append(",".join(parts))
+        return out
 
     def encode_text(self, text: str | None) -> str:
-        """Ids as decimals joined by commas."""
-        text = text or ""
-        if not text:
-            return ""
-        if _TWO_SPACES.search(text):
-            found = self.find(text)
-            self._learn(found)
-            return self._join(found)
-        first, *rest = text.replace("\n", " \n").split(" ")
-        if len(self.chunks) > 300_000:
-            self.chunks.clear()
-        fresh = set(rest).difference(self.chunks)
-        heads = self.find(first)
-        found = {chunk: self.find(chunk if chunk[:1] == "\n" else " " + chunk) for chunk in fresh}
-        self._learn([*heads, *(p for parts in found.values() for p in parts)])
-        for chunk, parts in found.items():
-            self.chunks[chunk] = self._join(parts)
-        parts = list(map(self.chunks.__getitem__, rest))
-        if heads:
-            parts.insert(0, self._join(heads))
-        return ",".join(parts)
+        return self.encode_texts([text])[0]
 
     def decode_text(self, ids: list[str]) -> bytes:
         return b"".join(map(self.word_of.__getitem__, ids))
@@ -206,8 +261,7 @@ def encode_and_decode(
 
         def work(texts):
             columns = {name: [] for name in wanted}
-            for text in texts:
-                joined = coder.encode_text(text)
+            for joined in chain.from_iterable(coder.encode_texts(texts[i : i + 128]) for i in range(0, len(texts), 128)):
                 ids = joined.split(",") if joined else []
                 for name, column in columns.items():
                     if name == "ids":

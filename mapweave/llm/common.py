@@ -119,8 +119,7 @@ def filter_rows(df: DataFrame, inputs: list[str], factory: Callable[[], Callable
 
 
 class ChunkTable(dict):
-    """Values of distinct chunks of text, learnt on first sight. ``trim`` between texts bounds its memory: a full
-    table starts anew, which costs time and changes no result."""
+    """Values of distinct chunks of text, learnt on first sight; a full table starts anew."""
 
     def __init__(self, learn: Callable[[str], object], capacity: int = 400_000):
         super().__init__()
@@ -135,6 +134,32 @@ class ChunkTable(dict):
             self.clear()
 
 
+class Generations:
+    """A table of learnt values in two generations: when the current one is full it becomes the old one, and old values
+    that are asked for again move over. Bounds memory; forgetting costs time and changes no result."""
+
+    def __init__(self, capacity: int):
+        self.capacity = capacity
+        self.current: dict = {}
+        self.old: dict = {}
+
+    def turn(self) -> None:
+        """To be called between texts: values asked for after it stay until the next call."""
+        if len(self.current) > self.capacity:
+            self.old, self.current = self.current, {}
+
+    def missing(self, keys) -> list:
+        """Distinct keys that are still to be learnt; known ones are in ``current`` afterwards."""
+        out, old, current = [], self.old, self.current
+        for key in set(keys).difference(current):
+            value = old.get(key)
+            if value is None:
+                out.append(key)
+            else:
+                current[key] = value
+        return out
+
+
 def smallest_by_hash(df: DataFrame, id_col: str, limit: int, seed: int = 17) -> DataFrame:
     """A bounded, repeatable sample: the ``limit`` rows with the smallest hash of the id."""
     return df.orderBy(F.xxhash64(F.lit(seed), F.col(id_col)), F.col(id_col)).limit(limit)

@@ -16,13 +16,15 @@ import struct
 import zlib
 from bisect import bisect_left, insort
 from collections.abc import Iterator
+from itertools import chain
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mapweave.llm.common import Materialised, ship_package
+from mapweave.llm.common import Generations, Materialised, ship_package
 
 CAPACITY = 4096
 END_ID = 1
@@ -34,13 +36,18 @@ _codecs: dict = {}
 
 
 class WordCodec:
-    """Ids of whole texts by a tokenizer file whose splitting pattern never crosses white space: distinct
-    white-space-free chunks are encoded by the library once and their ids joined as little-endian bytes."""
+    """Ids of whole texts by a tokenizer file whose splitting pattern never crosses white space: distinct chunks are
+    encoded by the library once and their ids joined as little-endian bytes.
+
+    Plain words (letters of the Latin blocks only) are one match of the pattern each, so many of them go to the library
+    in one call and the ids are cut after every token that ends a word."""
 
     #: Characters that str.split() takes for white space and the file's pattern does not.
-    ODD = "\x1c\x1d\x1e\x1f"
+    ODD = frozenset("\x1c\x1d\x1e\x1f")
+    #: Plain words end below this letter, and hold none of the letters that lower-casing turns into several.
+    PLAIN_BELOW, NOT_PLAIN = "\u0250", frozenset("\u0130\u0149\u01f0")
 
-    def __init__(self, path: str, capacity: int = 350_000):
+    def __init__(self, path: str, capacity: int = 300_000):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -48,25 +55,56 @@ class WordCodec:
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
-        self.table: dict[str, bytes] = {}
-        self.capacity = capacity
-
-    def direct(self, text: str) -> bytes:
-        ids = self.tokenizer.encode(text, add_special_tokens=False).ids
-        return struct.pack(f"<{len(ids)}I", *ids)
+        self.table = Generations(capacity)
+        vocabulary = self.tokenizer.get_vocab()
+        self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
+
+    def direct(self, texts: list[str]) -> list[bytes]:
+        return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def plain(self, word: str) -> bool:
+        return word.isalpha() and max(word) < self.PLAIN_BELOW and self.NOT_PLAIN.isdisjoint(word)
+
+    def learn(self, words: list[str]) -> None:
+        table = self.table.current
+        plain, rest = [], []
+        for w in words:
+            (plain if self.plain(w) else rest).append(w)
+        if plain:
+            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(plain)], add_special_tokens=False)[0].ids, "<u4")
+            cuts = np.flatnonzero(self.ends[ids]) + 1
+            if len(cuts) == len(plain):
+                data, at = ids.tobytes(), 0
+                for w, cut in zip(plain, (4 * cuts).tolist(), strict=True):
+                    table[w] = data[at:cut]
+                    at = cut
+            else:
+                rest += plain
+        if rest:
+            table.update(zip(rest, self.direct(rest), strict=True))
+
+    def ids_of(self, texts: list[str | None]) -> list[bytes]:
+        """Little-endian ids of each text."""
+        self.table.turn()
+        split = [(t or "").split() for t in texts]
+        fresh = self.table.missing(chain.from_iterable(split))
+        # "word," and "word." are two matches: the word and the mark
+        tails, words = {}, set()
+        for chunk in fresh:
+            if chunk[-1] in ".," and self.plain(chunk[:-1]):
+                tails[chunk] = chunk[:-1], chunk[-1]
+                words.update(tails[chunk])
+            else:
+                words.add(chunk)
+        self.learn(self.table.missing(words))
+        table = self.table.current
+        for chunk, (word, mark) in tails.items():
+            table[chunk] = table[word] + table[mark]
+        return [b"".join(map(table.__getitem__, words)) if self.ODD.isdisjoint(text or "") else self.direct([text])[0] for words, text in zip(split, texts, strict=True)]
 
     def ids(self, text: str | None) -> bytes:
-        text = text or ""
-        if any(c in text for c in self.ODD):
-            return self.direct(text)
-        words = text.split()
-        if len(self.table) > self.capacity:
-            self.table.clear()
-        table = self.table
-        if fresh := list(set(words).difference(table)):
-            for word, made in zip(fresh, self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False), strict=True):
-                table[word] = struct.pack(f"<{len(made.ids)}I", *made.ids)
-        return b"".join(map(table.__getitem__, words))
+        return self.ids_of([text])[0]
 
 
 def codec_for(path: str) -> WordCodec:
@@ -85,11 +123,11 @@ def token_pieces(df: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, e
     def run(batches: Iterator[pa.RecordBatch]):
         codec = codec_for(tokenizer_path)
         for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part = batch.slice(at, 512)
+            for at in range(0, batch.num_rows, 256):
+                part = batch.slice(at, 256)
                 rows, piece, start, length, crc, lists = [], [], [], [], [], []
-                for row, text in enumerate(part.column(1).to_pylist()):
-                    ids = codec.ids(text) + end
+                for row, found in enumerate(codec.ids_of(part.column(1).to_pylist())):
+                    ids = found + end
                     for k, begin in enumerate(range(0, len(ids), 4 * capacity)):
                         chunk = ids[begin : begin + 4 * capacity]
                         rows.append(row)

@@ -15,8 +15,6 @@ histograms of fixed size."""
 from __future__ import annotations
 
 import math
-import re
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -24,44 +22,41 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mapweave.llm.common import ChunkTable, Materialised, append_columns, filter_rows, ship_package, smallest_by_hash
+from mapweave.llm.common import Materialised, append_columns, filter_rows, ship_package, smallest_by_hash
+from mapweave.llm.fast_tokens import mix, token_hashes
 
 BUCKETS = 1 << 16
 LABEL_ROWS = 20_000
 TEMPERATURE = 0.02
-_UNIT = re.compile(r"\w+|[^\w\s]+")
-_units = ChunkTable(lambda chunk: b"".join(zlib.crc32(u.encode("utf-8", "replace")).to_bytes(4, "little") for u in _UNIT.findall(chunk)))
 
 
 def features(text: str | None) -> np.ndarray:
-    """Hash buckets of all unigrams and bigrams of a text."""
-    _units.trim()
-    one = np.frombuffer(b"".join(map(_units.__getitem__, (text or "").split())), dtype="<u4")
-    two = one[:-1] * np.uint32(0x9E3779B1) + one[1:] * np.uint32(0x85EBCA6B)
-    both = np.concatenate([one, two ^ (two >> np.uint32(15))])
-    return ((both * np.uint32(0xC2B2AE35)) >> np.uint32(32 - BUCKETS.bit_length() + 1)).astype(np.int64)
+    """Hash buckets of all unigrams and bigrams of a text (words and runs of other characters, case kept)."""
+    one = token_hashes(text)
+    two = mix(one[:-1] * np.uint64(3) + one[1:])
+    return (np.concatenate([one, two]) >> np.uint64(64 - BUCKETS.bit_length() + 1)).astype(np.int64)
 
 
 def count_models(df: DataFrame, good_ids: DataFrame, id_col: str, text_col: str) -> tuple[np.ndarray, np.ndarray]:
     """Bucket counts over all rows and over rows whose id is in ``good_ids`` (bounded, broadcast). One pass; each
     task sends its own sums."""
     ship_package(df.sparkSession)
-    marked = df.select(F.col(f"`{id_col}`").alias("_id"), F.col(f"`{text_col}`").alias("_text")).join(F.broadcast(good_ids.select(F.col(id_col).alias("_id"), F.lit(True).alias("_good")).distinct()), "_id", "left").select("_text", "_good")
+    flagged = df.select(F.col(f"`{id_col}`").alias("_id"), F.col(f"`{text_col}`").alias("_text")).join(F.broadcast(good_ids.select(F.col(id_col).alias("_id"), F.lit(True).alias("_good")).distinct()), "_id", "left").select("_text", "_good")
 
     def run(batches: Iterator[pa.RecordBatch]):
         raw, good = np.zeros(BUCKETS, np.int64), np.zeros(BUCKETS, np.int64)
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)
-                for text, flag in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    found = np.bincount(features(text), minlength=BUCKETS)
-                    raw += found
-                    if flag:
-                        good += found
+                flags = part.column(1).to_pylist()
+                found = [features(t) for t in part.column(0).to_pylist()]
+                raw += np.bincount(np.concatenate(found), minlength=BUCKETS)
+                if marked := [f for f, flag in zip(found, flags, strict=True) if flag]:
+                    good += np.bincount(np.concatenate(marked), minlength=BUCKETS)
         at = np.flatnonzero(raw)
         yield pa.RecordBatch.from_arrays([pa.array(at, pa.int32()), pa.array(raw[at], pa.int64()), pa.array(good[at], pa.int64())], names=["bucket", "raw", "good"])
 
-    summed = marked.mapInArrow(run, "bucket int, raw bigint, good bigint").groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("good").alias("good"))
+    summed = flagged.mapInArrow(run, "bucket int, raw bigint, good bigint").groupBy("bucket").agg(F.sum("raw").alias("raw"), F.sum("good").alias("good"))
     raw, good = np.zeros(BUCKETS), np.zeros(BUCKETS)
     for row in summed.collect():  # at most BUCKETS rows
         raw[row[0]], good[row[0]] = row[1], row[2]

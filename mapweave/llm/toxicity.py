@@ -12,8 +12,6 @@ wins. Bounds: at most ``POSITIVES`` and ``NEGATIVES`` labelled texts are collect
 from __future__ import annotations
 
 import math
-import re
-import struct
 import zlib
 
 import numpy as np
@@ -22,30 +20,34 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mapweave.llm.common import append_columns, filter_rows, smallest_by_hash
+from mapweave.llm.fast_tokens import Tokens
 
 POSITIVES, NEGATIVES = 1_200, 1_800
 ROWS, DIM, WIDTHS, FILTERS = 1 << 18, 8, (1, 2, 3), 8
 PAD = max(WIDTHS) - 1
 #: Words of a text that are convolved at a time; neighbouring blocks overlap, so that no window is lost.
 BLOCK_WORDS = 50_000
-_WORD = re.compile(r"\w+")
-_vocabularies: dict = {}
-
-
-_POWERS = np.cumprod(np.full(256, 0x01000193, np.uint32), dtype=np.uint32)
-
-
-def gram_rows(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """Hash rows of lower-cased words: each word itself and its 3- and 5-grams with end marks. Returns the rows, word
-    after word, and how many each word has. Words over 200 characters are hashed by their first 200 here."""
-    marked = [f"<{w[:200]}>" for w in words]
-    sizes = np.fromiter(map(len, marked), np.int64, len(marked))
-    codes = np.frombuffer("".join(marked).encode("utf-32-le", "surrogatepass"), "<u4")
-    starts = np.cumsum(sizes) - sizes
-    owner = np.repeat(np.arange(len(words)), sizes)
-    left = np.repeat(starts + sizes, sizes) - np.arange(len(codes))  # characters up to the end of the word
-    whole = np.add.reduceat(codes * _POWERS[np.arange(len(codes)) - starts[owner]], starts)
-    hashes, owners = [whole], [np.arange(len(words))]
+#: Texts whose distinct words are embedded together.
+SLICE_TEXTS = 256
+_opened: dict = {}
+
+
+
+
+def grams(tokens: Tokens, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hash rows of the chosen tokens: each word itself and its 3- and 5-grams with end marks. Returns the rows, word
+    after word, and how many each word has."""
+    sizes = tokens.sizes[which]
+    marked = sizes + 2
+    first = np.cumsum(marked) - marked
+    owner = np.repeat(np.arange(len(which)), marked)
+    place = np.arange(len(owner)) - first[owner]
+    inner = np.minimum(np.maximum(place - 1, 0), sizes[owner] - 1)
+    codes = tokens.codes[tokens.starts[which][owner] + inner].astype(np.uint32)
+    codes[place == 0] = 60  # <
+    codes[place == marked[owner] - 1] = 62  # >
+    left = marked[owner] - place
+    hashes, owners = [(tokens.hashes[which] >> np.uint64(20)).astype(np.uint32)], [np.arange(len(which))]
     for n in (3, 5):
         at = np.flatnonzero(left >= n)
         total = np.full(len(at), n, np.uint32)
@@ -54,47 +56,20 @@ def gram_rows(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
             total ^= total >> np.uint32(15)
         hashes.append(total)
         owners.append(owner[at])
-    flat, owners = np.concatenate(hashes), np.concatenate(owners)
+    owners = np.concatenate(owners)
     order = np.argsort(owners, kind="stable")
-    flat = flat * np.uint32(0x85EBCA6B)
-    return ((flat ^ (flat >> np.uint32(13)))[order] % np.uint32(ROWS)).astype(np.int64), np.bincount(owners, minlength=len(words))
-
-
-class Vocabulary:
-    """Vectors of words seen by a worker, with whole chunks of text mapped to lists of vector numbers."""
-
-    def __init__(self, embedding: np.ndarray, capacity: int = 300_000):
-        self.embedding, self.capacity = embedding, capacity
-        self.clear()
-
-    def clear(self) -> None:
-        self.words: dict[str, int] = {}
-        self.chunks: dict[str, bytes] = {}
-        self.vectors = np.zeros((4096, DIM), np.float32)
-        self.used = 1  # row 0 pads
-
-    def learn(self, words: list[str]) -> None:
-        flat, sizes = gram_rows(words)
-        sums = np.add.reduceat(self.embedding[flat], np.cumsum(sizes) - sizes, axis=0) / np.sqrt(sizes.astype(np.float32))[:, None]
-        while self.used + len(words) > len(self.vectors):
-            self.vectors = np.concatenate([self.vectors, np.zeros_like(self.vectors)])
-        self.vectors[self.used : self.used + len(words)] = sums
-        self.words.update(zip(words, range(self.used, self.used + len(words)), strict=True))
-        self.used += len(words)
-
-    def numbers(self, texts: list[str | None]) -> list[np.ndarray]:
-        """Vector numbers of the words of each text."""
-        if len(self.chunks) > self.capacity or self.used > self.capacity:
-            self.clear()
-        parts = [(t or "").split() for t in texts]
-        fresh = {c: _WORD.findall(c.lower()) for c in set().union(*parts).difference(self.chunks)}
-        if new := list({w for words in fresh.values() for w in words}.difference(self.words)):
-            self.learn(new)
-        number = self.words.__getitem__
-        for chunk, words in fresh.items():
-            self.chunks[chunk] = struct.pack(f"<{len(words)}i", *map(number, words))
-        get = self.chunks.__getitem__
-        return [np.frombuffer(b"".join(map(get, p)), "<i4") for p in parts]
+    return (np.concatenate(hashes)[order] % np.uint32(ROWS)).astype(np.int64), np.bincount(owners, minlength=len(which))
+
+
+def words_by_text(texts: list[str | None]) -> tuple[Tokens, np.ndarray, list[np.ndarray]]:
+    """Tokens of all texts laid end to end, one example of every distinct word, and each text's words as numbers
+    from 1 of those examples (0 pads)."""
+    lowered = [(t or "").lower() for t in texts]
+    tokens = Tokens("\n".join(lowered), False)
+    _, example, number = np.unique(tokens.hashes, return_index=True, return_inverse=True)
+    ends = np.cumsum([len(t) + 1 for t in lowered])
+    cuts = np.searchsorted(tokens.starts, ends[:-1])
+    return tokens, example, np.split(number.astype(np.int32) + 1, cuts)
 
 
 class Net:
@@ -123,22 +98,30 @@ class Net:
             made.append(total)
         return made
 
-    def logits(self, vocabulary: Vocabulary, texts: list[str | None]) -> list[float]:
+    def logits(self, texts: list[str | None]) -> list[float]:
+        tokens, example, numbers = words_by_text(texts)
+        vectors = np.zeros((len(example) + 1, DIM), np.float32)
+        if len(example):
+            rows, sizes = grams(tokens, example)
+            vectors[1:] = np.add.reduceat(self.embedding[rows], np.cumsum(sizes) - sizes, axis=0) / np.sqrt(sizes.astype(np.float32))[:, None]
         out = []
-        for ids in vocabulary.numbers(texts):
+        for ids in numbers:
             n, top = max(1, len(ids)), None
             padded = np.concatenate([ids, np.zeros(n + PAD - len(ids), ids.dtype)])
             for at in range(0, n, BLOCK_WORDS):
                 size = min(BLOCK_WORDS, n - at)
-                block = np.concatenate([a.max(axis=0) for a in self.answers(vocabulary.vectors[padded[at : at + size + PAD]], size)])
+                block = np.concatenate([a.max(axis=0) for a in self.answers(vectors[padded[at : at + size + PAD]], size)])
                 top = block if top is None else np.maximum(top, block)
             out.append(float((top + self.bias) @ self.out + self.out_bias))
         return out
 
-    def probabilities(self, vocabulary: Vocabulary, texts: list[str | None]) -> list[float]:
+    def probabilities(self, texts: list[str | None]) -> list[float]:
         if self.constant is not None:
             return [self.constant] * len(texts)
-        return [1 / (1 + math.exp(-max(-60.0, min(60.0, self.scale * z + self.shift)))) for z in self.logits(vocabulary, texts)]
+        found: list[float] = []
+        for at in range(0, len(texts), SLICE_TEXTS):
+            found += self.logits(texts[at : at + SLICE_TEXTS])
+        return [1 / (1 + math.exp(-max(-60.0, min(60.0, self.scale * z + self.shift)))) for z in found]
 
     def threshold(self, lang: str | None) -> float:
         return self.thresholds.get(lang, self.thresholds[None])
@@ -147,17 +130,9 @@ class Net:
 def train(net: Net, texts: list[str], labels: list[int], weights: list[float], epochs: int = 6, batch: int = 32, rate: float = 0.05, seed: int = 5) -> None:
     """Adagrad on the logistic loss; only the windows that won the pooling carry gradient."""
     rng = np.random.default_rng(seed)
-    vocabulary: dict[str, int] = {}
-    docs = []
-    for text in texts:
-        ids = []
-        for word in _WORD.findall((text or "").lower()):
-            at = vocabulary.get(word)
-            if at is None:
-                at = vocabulary[word] = len(vocabulary) + 1
-            ids.append(at)
-        docs.append(np.array([*ids, *[0] * (max(1, len(ids)) + PAD - len(ids))], np.int64))
-    flat, sizes = gram_rows(list(vocabulary)) if vocabulary else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+    tokens, example, numbers = words_by_text(texts)
+    docs = [np.concatenate([ids, np.zeros(max(1, len(ids)) + PAD - len(ids), ids.dtype)]).astype(np.int64) for ids in numbers]
+    flat, sizes = grams(tokens, example)
     sizes = np.concatenate([[0], sizes])
     starts = np.concatenate([[0], np.cumsum(sizes)])
     norm = np.sqrt(np.maximum(sizes.astype(np.float32), 1))
@@ -274,8 +249,7 @@ def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str
     learn, check = part if all(len({r[3] for r in p}) == 2 for p in part) else (rows, rows)
     balance = sum(1 for r in learn if not r[3]) / max(1, sum(r[3] for r in learn))
     train(net, [r[1] for r in learn], [r[3] for r in learn], [balance if r[3] else 1.0 for r in learn], epochs=6 if len(learn) > 800 else 20)
-    vocabulary = Vocabulary(net.embedding)
-    z = np.array(net.logits(vocabulary, [r[1] for r in check]))
+    z = np.array(net.logits([r[1] for r in check]))
     y = np.array([r[3] for r in check], float)
     prior = np.where(y == 1, n_pos / max(1, y.sum()), n_neg / max(1, (1 - y).sum()))
     net.scale, net.shift = platt(z, y, prior)
@@ -297,14 +271,13 @@ class _Packed:
         self.rows, self.values = used, net.embedding[used]
         self.rest = (net.filters, net.bias, net.out, net.out_bias, net.scale, net.shift, net.constant, net.thresholds)
 
-    def open(self) -> tuple[Net, Vocabulary]:
-        if self.key not in _vocabularies:
-            _vocabularies.clear()
-            net = Net()
+    def open(self) -> Net:
+        if self.key not in _opened:
+            _opened.clear()
+            net = _opened[self.key] = Net()
             net.embedding[self.rows] = self.values
             net.filters, net.bias, net.out, net.out_bias, net.scale, net.shift, net.constant, net.thresholds = self.rest
-            _vocabularies[self.key] = net, Vocabulary(net.embedding)
-        return _vocabularies[self.key]
+        return _opened[self.key]
 
 
 def score(df: DataFrame, net: Net, id_col: str = "doc_id", text_col: str = "text", lang_col: str | None = None) -> DataFrame:
@@ -312,10 +285,10 @@ def score(df: DataFrame, net: Net, id_col: str = "doc_id", text_col: str = "text
     packed = df.sparkSession.sparkContext.broadcast(_Packed(net))
 
     def factory():
-        model, vocabulary = packed.value.open()
+        model = packed.value.open()
 
         def work(texts, langs=None):
-            scores = model.probabilities(vocabulary, texts)
+            scores = model.probabilities(texts)
             return [scores, [s >= model.threshold(g) for s, g in zip(scores, langs or [None] * len(scores), strict=True)]]
 
         return work
@@ -328,7 +301,7 @@ def keep_clean(df: DataFrame, net: Net, text_col: str = "text", lang_col: str |
     packed = df.sparkSession.sparkContext.broadcast(_Packed(net))
 
     def factory():
-        model, vocabulary = packed.value.open()
-        return lambda texts, langs=None: [p < model.threshold(g) for p, g in zip(model.probabilities(vocabulary, texts), langs or [None] * len(texts), strict=True)]
+        model = packed.value.open()
+        return lambda texts, langs=None: [p < model.threshold(g) for p, g in zip(model.probabilities(texts), langs or [None] * len(texts), strict=True)]
 
     return filter_rows(df, [text_col, *([lang_col] if lang_col else [])], factory)
