@@ -118,22 +118,6 @@ def filter_rows(df: DataFrame, inputs: list[str], factory: Callable[[], Callable
     return df.mapInArrow(run, df.schema)
 
 
-class ChunkTable(dict):
-    """Values of distinct chunks of text, learnt on first sight; a full table starts anew."""
-
-    def __init__(self, learn: Callable[[str], object], capacity: int = 400_000):
-        super().__init__()
-        self.learn, self.capacity = learn, capacity
-
-    def __missing__(self, chunk: str):
-        value = self[chunk] = self.learn(chunk)
-        return value
-
-    def trim(self) -> None:
-        if len(self) > self.capacity:
-            self.clear()
-
-
 class Generations:
     """A table of learnt values in two generations: when the current one is full it becomes the old one, and old values
     that are asked for again move over. Bounds memory; forgetting costs time and changes no result."""

@@ -10,16 +10,16 @@ m aligned shingles of a and b give m / (|a| + |b| - m). It equals the shingle Ja
 keep their order.
 
 Equal word sequences are one node from the start. In every bucket all nodes first meet the bucket's smallest node.
-Buckets that still hold several components after that are compared in blocks with an upper bound on the alignment
-from counts of hashed shingles, and pairs of different components that pass the bound are verified, too. So no
-candidate link between components is lost, and no bucket is expanded into its pairs.
+Buckets that still hold several components after that are dealt into bounded blocks. Two blocks at a time, an inverted
+index gives the shingles that texts of different components share, pairs that share enough are aligned, and only links
+that join components leave the task. So no candidate link between components is lost, and no bucket is expanded into
+its pairs.
 
 Null and empty texts are equal texts. The class id is the smallest id of the class. Rows that repeat an id with
 another text are documents of their own; rows that repeat id and text are equal documents."""
 
 from __future__ import annotations
 
-import re
 from collections import Counter
 from collections.abc import Iterator
 
@@ -29,21 +29,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mapweave.llm.common import ChunkTable, Materialised, append_columns, ship_package
+from mapweave.llm.common import Materialised, append_columns, ship_package
+from mapweave.llm.fast_tokens import word_hashes
 
 SHINGLE, SIMILARITY = 5, 0.8
 TABLES, MINIMA = 10, 2
-BINS, BLOCK_ROWS = 256, 2_048
-_WORD = re.compile(r"\w+")
-
-
-def _hash_words(chunk: str) -> bytes:
-    import xxhash
-
-    return b"".join(xxhash.xxh32_intdigest(w.encode("utf-8", "replace")).to_bytes(4, "little") for w in _WORD.findall(chunk.lower()))
-
-
-_chunks = ChunkTable(_hash_words)
+#: A block of a bucket holds about so many rows or shingles at most.
+BLOCK_ROWS, BLOCK_SHINGLES = 1_024, 1_000_000
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -53,13 +45,13 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 
 def words_of(text: str | None) -> bytes:
-    """Little-endian 32-bit hashes of the words; of the bare text, marked, if it has none."""
+    """Little-endian 32-bit hashes of the lower-cased words; of the bare text, marked, if it has none."""
+    found = word_hashes(text)
+    if len(found):
+        return (found >> np.uint64(32)).astype("<u4").tobytes()
     import xxhash
 
-    text = text or ""
-    _chunks.trim()
-    found = b"".join(map(_chunks.__getitem__, text.split()))
-    return found or b"\0\0\0\0" + xxhash.xxh32_intdigest("".join(text.split()).encode("utf-8", "replace")).to_bytes(4, "little")
+    return b"\0\0\0\0" + xxhash.xxh32_intdigest("".join((text or "").split()).encode("utf-8", "replace")).to_bytes(4, "little")
 
 
 def shingles(words: bytes) -> np.ndarray:
@@ -84,13 +76,24 @@ def labelled(h: np.ndarray) -> np.ndarray:
 
 
 def signatures(h: np.ndarray, tables: int = TABLES, minima: int = MINIMA) -> list[int]:
-    """One 64-bit signature per table: the order-keeping hash of its smallest labelled shingles."""
-    lab, out = labelled(h), []
+    """One 64-bit signature per table: the order-keeping hash of its smallest labelled shingles. A table orders the
+    shingles by their labelled hash times an odd number of its own, so all tables are one product."""
+    lab = labelled(h)
+    factors = (np.arange(1, tables + 1, dtype=np.uint64) * np.uint64(0x632BE59BD9B4E019)) | np.uint64(1)
+    out = []
     for t in range(tables):
-        key = _mix((lab + np.uint64(t + 1)) * np.uint64(2 * t + 0x632BE59BD9B4E019))
-        at = np.argpartition(key, minima - 1)[:minima] if len(key) > minima else np.arange(len(key))
+        key = lab * factors[t]
+        if len(key) > minima:
+            if minima == 2:  # two scans are cheaper than a partition
+                first = int(key.argmin())
+                key[first] = np.uint64(0xFFFFFFFFFFFFFFFF)
+                at = sorted((first, int(key.argmin())))
+            else:
+                at = np.sort(np.argpartition(key, minima - 1)[:minima]).tolist()
+        else:
+            at = range(len(key))
         total = t + 1
-        for place in sorted(at.tolist()):
+        for place in at:
             total = (total * 0x100000001B3 + int(h[place])) & 0xFFFFFFFFFFFFFFFF
             total ^= total >> 32
         out.append(total - (1 << 64) if total >> 63 else total)
@@ -189,37 +192,50 @@ def components(edges: DataFrame, label: str = "components") -> DataFrame:
     return state.df.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(state.df.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
 
 
-def _sketches(tokens: DataFrame) -> DataFrame:
-    def factory():
-        return lambda blobs: [[np.minimum(np.bincount((shingles(b) % np.uint64(BINS)).astype(np.int64), minlength=BINS), 65535).astype("<u2").tobytes() for b in blobs]]
-
-    return append_columns(tokens, ["node"], ["words"], [("sketch", "binary", pa.binary())], factory)
+def compare_blocks(rows: pd.DataFrame, least: float) -> list[tuple[str, str]]:
+    """Links that join different components of a bucket, enough to span what they join. Rows: node, comp, n, words,
+    blk, i, j; rows of block i meet rows of block j.
 
-
-def compare_blocks(rows: pd.DataFrame, same_block: bool, least: float) -> list[tuple[str, str]]:
-    """Pairs of different components whose hashed counts allow a similarity of ``least``. The rows of the largest
-    component meet the others only."""
-    left = rows if same_block else rows[rows["blk"] == rows["i"]]
-    right = rows if same_block else rows[rows["blk"] == rows["j"]]
-    if not len(left) or not len(right):
-        return []
-    shared = np.intersect1d(left["comp"].unique(), right["comp"].unique())
-    if len(shared) == 1 and left["comp"].nunique() == right["comp"].nunique() == 1:
+    An inverted index over labelled shingles gives the exact number of shingles that two texts share, which bounds the
+    alignment; pairs that pass are aligned unless their components have been joined already."""
+    rows = rows.sort_values("node", ignore_index=True)
+    blk, first, second = rows["blk"].to_numpy(), int(rows["i"].iloc[0]), int(rows["j"].iloc[0])
+    comps = rows["comp"].tolist()
+    if len(set(comps)) < 2:
         return []
-    sizes = pd.concat([left["comp"], right["comp"]]).value_counts()
-    big = sorted(sizes[sizes == sizes.max()].index)[0]
-    found = set()
-    for one, other in ((left[left["comp"] != big], right), (right[right["comp"] != big], left)):
-        b = np.stack([np.frombuffer(s, "<u2") for s in other["sketch"]]).astype(np.uint16) if len(other) else None
-        n_b, comp_b, node_b = other["n"].to_numpy(), other["comp"].to_numpy(), other["node"].to_numpy()
-        for node, comp, n, sketch in zip(one["node"], one["comp"], one["n"], one["sketch"], strict=True):
-            near = np.flatnonzero((np.minimum(n_b, n) >= least * np.maximum(n_b, n) - 1e-9) & (comp_b != comp))
-            if len(near):
-                most = np.minimum(b[near], np.frombuffer(sketch, "<u2")).sum(axis=1, dtype=np.int64)
-                # counts are cut at 65,535; a longer text passes unseen rather than be lost
-                ok = (most >= least / (1 + least) * (n + n_b[near]) - 1e-9) | (np.maximum(n, n_b[near]) > 65_535)
-                found.update((min(node, x), max(node, x)) for x in node_b[near[ok]])
-    return sorted(found)
+    ordered = [shingles(w) for w in rows["words"]]
+    sizes = np.array([len(h) for h in ordered])
+    owner = np.repeat(np.arange(len(rows)), sizes)
+    _, number = np.unique(np.concatenate([labelled(h) for h in ordered]), return_inverse=True)
+    by = np.argsort(number, kind="stable")
+    begin = np.searchsorted(number[by], np.arange(number.max() + 2))
+    holders = owner[by]
+    ends = np.cumsum(sizes)
+    parent: dict[str, str] = {c: c for c in comps}
+
+    def root(c: str) -> str:
+        while parent[c] != c:
+            parent[c] = parent[parent[c]]
+            c = parent[c]
+        return c
+
+    links = []
+    # the largest component only answers: its rows never start a comparison
+    big = rows["comp"].value_counts().sort_index(kind="stable").idxmax()
+    for r in range(len(rows)):
+        if comps[r] == big:
+            continue
+        own = number[ends[r] - sizes[r] : ends[r]]
+        shared = np.bincount(np.concatenate([holders[begin[s] : begin[s + 1]] for s in own]), minlength=len(rows))
+        pool = shared / np.maximum(sizes + sizes[r] - shared, 1)
+        meets = (blk == second) if blk[r] == first else (blk == first)
+        if first == second:
+            meets[:] = True
+        for x in np.flatnonzero(meets & (pool >= least - 1e-9)).tolist():
+            if root(comps[r]) != root(comps[x]) and similarity(ordered[r], ordered[x], least) >= least - 1e-12:
+                parent[root(comps[r])] = root(comps[x])
+                links.append((rows["node"][r], rows["node"][x]))
+    return links
 
 
 def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = SIMILARITY, tables: int = TABLES, minima: int = MINIMA) -> DataFrame:
@@ -242,16 +258,15 @@ def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least
     comps = components(links, "stars")
 
     placed = members.filter("size > 2").select("sig", "node", "n").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    mixed = placed.groupBy("sig").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count(F.lit(1)).alias("size")).filter("c0 <> c1")
-    rest = placed.join(mixed.select("sig", F.ceil(F.col("size") / BLOCK_ROWS).cast("int").alias("blocks")), "sig").withColumn("blk", F.expr("cast(pmod(xxhash64(node), blocks) as int)"))
+    mixed = placed.groupBy("sig").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count(F.lit(1)).alias("size"), F.sum("n").alias("total")).filter("c0 <> c1")
+    blocks = F.greatest(F.ceil(F.col("size") / BLOCK_ROWS), F.ceil(F.col("total") / BLOCK_SHINGLES)).cast("int")
+    rest = placed.join(mixed.select("sig", blocks.alias("blocks")), "sig").withColumn("blk", F.expr("cast(pmod(xxhash64(node), blocks) as int)"))
     dealt = rest.withColumn("to", F.explode(F.expr("sequence(0, blocks - 1)"))).select("sig", "node", "n", "comp", "blk", F.least("blk", "to").alias("i"), F.greatest("blk", "to").alias("j"))
-    sketched = dealt.join(_sketches(tokens), "node")
 
     def compare(rows: pd.DataFrame) -> pd.DataFrame:
-        return pd.DataFrame(compare_blocks(rows, rows["i"].iloc[0] == rows["j"].iloc[0], least), columns=["a", "b"], dtype=object)
+        return pd.DataFrame(compare_blocks(rows, least), columns=["a", "b"], dtype=object)
 
-    second = Materialised(sketched.groupBy("sig", "i", "j").applyInPandas(compare, "a string, b string").distinct().join(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")), ["a", "b"], "left_anti"), "second").df
-    more = Materialised(_verified(second, tokens, least), "more").df
+    more = Materialised(dealt.join(tokens, "node").groupBy("sig", "i", "j").applyInPandas(compare, "a string, b string"), "more").df
     final = components(links.unionByName(more), "classes") if more.limit(1).count() else comps
 
     named = nodes.select("node", "first", "copies").join(final, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
