@@ -9,7 +9,7 @@ labelled rows best.
 
 Null and empty texts have no n-grams and weigh 0. Rows that tie with the k-th sum are all kept, so repeated rows
 share one fate. Without labelled rows all weights are 0 and every row is kept. Texts are read whole; counts cover
-all documents. What is collected: one number per hash bucket (``BUCKETS``), labelled rows up to ``LABEL_ROWS``, and
+all documents. A fifth of the labelled sample calibrates the cut and takes no part in the target model. What is collected: one number per hash bucket (``BUCKETS``), labelled rows up to ``LABEL_ROWS``, and
 histograms of fixed size."""
 
 from __future__ import annotations
@@ -63,7 +63,7 @@ def count_models(df: DataFrame, good_ids: DataFrame, id_col: str, text_col: str)
     return raw, good
 
 
-def log_ratio(raw: np.ndarray, good: np.ndarray, smoothing: float = 1.0) -> np.ndarray:
+def log_ratio(raw: np.ndarray, good: np.ndarray, smoothing: float = 0.25) -> np.ndarray:
     """log target/raw by bucket; the target model is smoothed towards the raw one."""
     if not good.sum():
         return np.zeros(len(raw), np.float32)
@@ -146,12 +146,14 @@ def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str
     """Counts both models, calibrates the cut on the labelled sample and finds the k-th sum."""
     # one row per labelled id (the larger label wins), so that repeated label rows count once
     sample = smallest_by_hash(labels.filter(F.col(id_col).isNotNull() & F.col(label_col).isNotNull()).groupBy(F.col(id_col)).agg(F.max(label_col).alias("_y")), id_col, label_rows)
-    stored = Materialised(sample, "labels")
-    raw, good = count_models(df, stored.df.filter("_y = 1"), id_col, text_col)
+    # a fifth stays out of the target model: texts that were counted weigh more than others of their kind
+    stored = Materialised(sample.withColumn("_out", F.pmod(F.xxhash64(F.lit(23), F.col(id_col)), F.lit(5)) == 0), "labels")
+    raw, good = count_models(df, stored.df.filter("_y = 1 and not _out"), id_col, text_col)
     fitted = Resampler(log_ratio(raw, good), -math.inf, 0, -math.inf, temperature, seed)
     scored = Materialised(_scored(df, fitted, id_col, text_col).select(F.col(id_col).alias("_id"), "weight", "sum"), "weights")
-    pairs = [(r[0], r[1]) for r in scored.df.join(F.broadcast(stored.df.select(F.col(id_col).alias("_id"), "_y")), "_id").select("weight", "_y").orderBy("weight").limit(4 * label_rows).collect()]
-    fitted.cut = best_cut(pairs)
+    known = scored.df.join(F.broadcast(stored.df.select(F.col(id_col).alias("_id"), "_y", "_out")), "_id").select("weight", "_y", "_out").orderBy("weight").limit(4 * label_rows).collect()
+    out = [(r[0], r[1]) for r in known if r[2]]
+    fitted.cut = best_cut(out if len({y for _, y in out}) == 2 else [(r[0], r[1]) for r in known])
     n = scored.df.count()
     fitted.k = min(n, k) if k is not None else scored.df.filter(F.col("weight") >= fitted.cut).count() if math.isfinite(fitted.cut) else n
     if n:
