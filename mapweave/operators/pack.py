@@ -165,7 +165,7 @@ def insert(entries: DataFrame, n: int, m: int, M: int) -> DataFrame:
                 stack += [e[1] for e in reversed(node.entries)]
         return pd.DataFrame(out, columns=["id", "grp"])
 
-    groups = entries.select("id", "x", "y").groupBy(F.lit(0)).applyInPandas(work, "id bigint, grp bigint")
+    groups = entries.select("id", "x", "y", F.lit(0).alias("one")).groupBy("one").applyInPandas(work, "id bigint, grp bigint")
     return entries.join(groups, "id")
 
 

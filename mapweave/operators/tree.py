@@ -145,7 +145,7 @@ def validate(tree: Tree) -> DataFrame:
     sums = b.groupBy("node_id").agg(F.sum("cnt").alias("c"), F.count(F.lit(1)).alias("k")).join(n, "node_id")
     bad = [
         sums.filter((F.col("c") != F.col("n_series")) & F.lit(tree.params.count_mode == "members")).select(F.lit("counters").alias("rule"), "node_id"),
-        sums.filter(F.col("k") > F.lit(tree.params.k0) * (F.shiftleft(F.lit(1), F.lit(8)) if tree.params.paa == "halve" else 1)).select(F.lit("bundles").alias("rule"), "node_id"),
+        sums.filter(F.col("k") > F.lit(tree.params.level_k(tree.height))).select(F.lit("bundles").alias("rule"), "node_id"),
         n.filter((F.col("n_entries") > tree.params.M) | ((F.col("level") < root) & (F.col("n_entries") < tree.params.m))).select(F.lit("fill").alias("rule"), "node_id"),
         n.filter((F.col("level") < root - 1) & ~((F.col("xlo") >= F.col("pxlo")) & (F.col("ylo") >= F.col("pylo")) & (F.col("xhi") <= F.col("pxhi")) & (F.col("yhi") <= F.col("pyhi")))).select(F.lit("nesting").alias("rule"), "node_id"),
     ]

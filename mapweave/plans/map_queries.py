@@ -223,9 +223,9 @@ def pack_tile(spark, sf_dir):
     return packed_of(spark, sf_dir).members.select("series_id", "leaf_id")
 
 
-@registered(S.query(_PARTS_SQL, "SELECT node_id, CAST(level AS INTEGER) AS level, parent_id, n_entries, n_series, xlo, ylo, xhi, yhi FROM nodes"))
+@registered(S.query(_PARTS_SQL, "SELECT node_id, CAST(level AS INTEGER) AS level, coalesce(parent_id, -1) AS parent_id, n_entries, n_series, xlo, ylo, xhi, yhi FROM nodes"))
 def nodes_rect(spark, sf_dir):
-    return packed_of(spark, sf_dir).nodes.select("node_id", "level", "parent_id", "n_entries", "n_series", *RECT)
+    return packed_of(spark, sf_dir).nodes.select("node_id", "level", F.coalesce("parent_id", F.lit(-1)).alias("parent_id"), "n_entries", "n_series", *RECT)
 
 
 @registered(S.query(_PARTS_SQL, "SELECT CAST(level AS INTEGER) AS level, count(*) AS nodes, min(n_entries) AS least, max(n_entries) AS most, CAST(sum(n_series) AS BIGINT) AS series FROM nodes GROUP BY level"))
@@ -627,7 +627,7 @@ def join_hybrid(spark, sf_dir):
 # --- measures and maintenance
 
 
-@registered(S.query(_UNODES, f"SELECT v.view_id, coalesce((SELECT CAST(sum(n_series) AS BIGINT) FROM emitted e JOIN nodes n ON n.node_id = e.node_id WHERE e.view_id = v.view_id), 0) AS counted, (SELECT count(*) FROM users_week WHERE {_IN}) AS in_view, round(CASE WHEN in_view > 0 THEN counted / in_view ELSE 1.0 END, 6) AS coverage FROM views v"))
+@registered(S.query(_UNODES, f"SELECT view_id, counted, in_view, round(CASE WHEN in_view > 0 THEN counted / in_view ELSE 1.0 END, 6) AS coverage FROM (SELECT v.view_id, coalesce((SELECT CAST(sum(n_series) AS BIGINT) FROM emitted e JOIN nodes n ON n.node_id = e.node_id WHERE e.view_id = v.view_id), 0) AS counted, (SELECT count(*) FROM users_week WHERE {_IN}) AS in_view FROM views v)"))
 def coverage(spark, sf_dir):
     t = tree_of(spark, sf_dir)
     return metrics.coverage(t, share_views(spark, t)).select("view_id", "counted", "in_view", *r6("coverage"))

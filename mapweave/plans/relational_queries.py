@@ -13,7 +13,11 @@ from mapweave.sources.series import event_points, hour_of_week, table
 _E = [S.EVENTS]
 
 
-@registered(S.query(_E, "SELECT user_id, h AS hour, round(arg_max(value, event_id), 6) AS value FROM (SELECT u.user_id, g.h, e.value, e.event_id FROM (SELECT DISTINCT user_id FROM e) u CROSS JOIN (SELECT TIMESTAMP '2024-01-02' + i * INTERVAL 6 HOUR AS h FROM (SELECT unnest(range(20)) AS i)) g JOIN e ON e.user_id = u.user_id AND e.ts <= g.h) GROUP BY ALL"))
+def as_text(ts):
+    return F.date_format(ts, "yyyy-MM-dd HH:mm:ss.SSSSSS")
+
+
+@registered(S.query(_E, "SELECT user_id, strftime(h, '%Y-%m-%d %H:%M:%S.%f') AS hour, round(arg_max(value, event_id), 6) AS value FROM (SELECT u.user_id, g.h, e.value, e.event_id FROM (SELECT DISTINCT user_id FROM e) u CROSS JOIN (SELECT TIMESTAMP '2024-01-02' + i * INTERVAL 6 HOUR AS h FROM (SELECT unnest(range(20)) AS i)) g JOIN e ON e.user_id = u.user_id AND e.ts <= g.h) GROUP BY ALL"))
 def asof_fill(spark, sf_dir):
     """Last reading of each user at or before each step of an hour grid: readings and grid rows in one order per user,
     last non-null value carried; no pair of reading and step is formed."""
@@ -21,7 +25,7 @@ def asof_fill(spark, sf_dir):
     grid = e.select("user_id").distinct().withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(19)))).select("user_id", F.expr("timestamp_ntz '2024-01-02 00:00:00' + make_dt_interval(0, i * 6, 0, 0)").alias("ts"), F.lit(None).cast("bigint").alias("event_id"), F.lit(None).cast("double").alias("value"), F.lit(1).alias("step"))
     both = e.withColumn("step", F.lit(0)).unionByName(grid)
     w = Window.partitionBy("user_id").orderBy("ts", "step", "event_id").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn("v", F.last("value", True).over(w)).filter("step = 1 and v is not null").select("user_id", F.col("ts").alias("hour"), F.round("v", 6).alias("value"))
+    return both.withColumn("v", F.last("value", True).over(w)).filter("step = 1 and v is not null").select("user_id", as_text(F.col("ts")).alias("hour"), F.round("v", 6).alias("value"))
 
 
 _WINDOWS = "(SELECT i AS window_id, TIMESTAMP '2024-01-03' + i * INTERVAL 4 DAY AS lo, TIMESTAMP '2024-01-03' + i * INTERVAL 4 DAY + INTERVAL 30 HOUR AS hi FROM (SELECT unnest(range(6)) AS i))"
@@ -83,20 +87,20 @@ def _by_time(spark, sf_dir):
     return event_points(spark, sf_dir).select("event_type", F.weekday("ts").alias("dow"), F.hour("ts").alias("hour"), "value")
 
 
-@registered(S.query(_E, f"SELECT event_type, CAST(isodow(ts) - 1 AS INTEGER) AS dow, {_AGG} FROM e GROUP BY ROLLUP (event_type, CAST(isodow(ts) - 1 AS INTEGER))"))
+@registered(S.query(_E, f"SELECT coalesce(event_type, 'all') AS event_type, coalesce(dow, -1) AS dow, n, total FROM (SELECT event_type, CAST(isodow(ts) - 1 AS INTEGER) AS dow, {_AGG} FROM e GROUP BY ROLLUP (event_type, CAST(isodow(ts) - 1 AS INTEGER)))"))
 def rollup_counts(spark, sf_dir):
-    return _by_time(spark, sf_dir).rollup("event_type", "dow").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+    return _by_time(spark, sf_dir).rollup("event_type", "dow").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total")).select(F.coalesce("event_type", F.lit("all")).alias("event_type"), F.coalesce("dow", F.lit(-1)).alias("dow"), "n", "total")
 
 
-@registered(S.query(_E, f"SELECT event_type, CAST(isodow(ts) - 1 AS INTEGER) AS dow, {_AGG} FROM e GROUP BY CUBE (event_type, CAST(isodow(ts) - 1 AS INTEGER))"))
+@registered(S.query(_E, f"SELECT coalesce(event_type, 'all') AS event_type, coalesce(dow, -1) AS dow, n, total FROM (SELECT event_type, CAST(isodow(ts) - 1 AS INTEGER) AS dow, {_AGG} FROM e GROUP BY CUBE (event_type, CAST(isodow(ts) - 1 AS INTEGER)))"))
 def cube_counts(spark, sf_dir):
-    return _by_time(spark, sf_dir).cube("event_type", "dow").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+    return _by_time(spark, sf_dir).cube("event_type", "dow").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total")).select(F.coalesce("event_type", F.lit("all")).alias("event_type"), F.coalesce("dow", F.lit(-1)).alias("dow"), "n", "total")
 
 
-@registered(S.query(_E, f"SELECT event_type, CAST(isodow(ts) - 1 AS INTEGER) AS dow, CAST(hour(ts) AS INTEGER) AS hour, {_AGG} FROM e GROUP BY GROUPING SETS ((event_type), (CAST(isodow(ts) - 1 AS INTEGER), CAST(hour(ts) AS INTEGER)))"))
+@registered(S.query(_E, f"SELECT coalesce(event_type, 'all') AS event_type, coalesce(dow, -1) AS dow, coalesce(hour, -1) AS hour, n, total FROM (SELECT event_type, CAST(isodow(ts) - 1 AS INTEGER) AS dow, CAST(hour(ts) AS INTEGER) AS hour, {_AGG} FROM e GROUP BY GROUPING SETS ((event_type), (CAST(isodow(ts) - 1 AS INTEGER), CAST(hour(ts) AS INTEGER))))"))
 def grouping_sets(spark, sf_dir):
     d = _by_time(spark, sf_dir)
-    return d.groupingSets([["event_type"], ["dow", "hour"]], "event_type", "dow", "hour").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+    return d.groupingSets([["event_type"], ["dow", "hour"]], "event_type", "dow", "hour").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total")).select(F.coalesce("event_type", F.lit("all")).alias("event_type"), F.coalesce("dow", F.lit(-1)).alias("dow"), F.coalesce("hour", F.lit(-1)).alias("hour"), "n", "total")
 
 
 @registered(S.query(_E, "SELECT user_id, " + ", ".join(f"count(*) FILTER (WHERE isodow(ts) = {i + 1}) AS d{i}" for i in range(7)) + " FROM e GROUP BY user_id"))
@@ -175,37 +179,37 @@ def filtered_aggregates(spark, sf_dir):
     return e.groupBy(hour_of_week(F.col("ts")).alias("slot")).agg(F.count(F.lit(1)).alias("n"), F.round(F.avg(F.when(F.col("event_type") == "purchase", F.col("value"))), 6).alias("mean_purchase"))
 
 
-@registered(S.query([*S.places("parts_month"), *S.nodes("parts_month", 12)], "SELECT a.node_id, a.parent_id, b.parent_id AS grandparent_id FROM nodes a JOIN nodes b ON b.node_id = a.parent_id"))
+@registered(S.query([*S.places("parts_month"), *S.nodes("parts_month", 12)], "SELECT a.node_id, a.parent_id, coalesce(b.parent_id, -1) AS grandparent_id FROM nodes a JOIN nodes b ON b.node_id = a.parent_id"))
 def parent_links(spark, sf_dir):
     from mapweave.plans.trees import packed_of
 
     n = packed_of(spark, sf_dir).nodes.select("node_id", "parent_id")
-    return n.join(n.select(F.col("node_id").alias("parent_id"), F.col("parent_id").alias("grandparent_id")), "parent_id").select("node_id", "parent_id", "grandparent_id")
+    return n.join(n.select(F.col("node_id").alias("parent_id"), F.col("parent_id").alias("grandparent_id")), "parent_id").select("node_id", "parent_id", F.coalesce("grandparent_id", F.lit(-1)).alias("grandparent_id"))
 
 
 # --- streams: a file source replayed to the end, written per batch, read back
 
 
-@registered(S.query(_E, "SELECT date_trunc('hour', ts) AS hour, CAST(k // 5 AS BIGINT) AS cell, count(*) AS n, round(avg(value), 6) AS mean FROM e GROUP BY ALL"))
+@registered(S.query(_E, "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S.%f') AS hour, CAST(k // 5 AS BIGINT) AS cell, count(*) AS n, round(avg(value), 6) AS mean FROM e GROUP BY ALL"))
 def stream_tumbling(spark, sf_dir):
     from mapweave.streaming.feeds import hourly_cells, replay
 
-    return replay(spark, sf_dir, lambda e: hourly_cells(e).select(F.col("window.start").cast("timestamp_ntz").alias("hour"), "cell", "n", F.round("mean", 6).alias("mean")), "complete")
+    return replay(spark, sf_dir, lambda e: hourly_cells(e).select(as_text(F.col("window.start")).alias("hour"), "cell", "n", F.round("mean", 6).alias("mean")), "complete")
 
 
-@registered(S.query(_E, "SELECT date_trunc('hour', ts) - i * INTERVAL 1 HOUR AS start, count(*) AS n FROM e, (SELECT unnest(range(24)) AS i) GROUP BY ALL"))
+@registered(S.query(_E, "SELECT strftime(date_trunc('hour', ts) - i * INTERVAL 1 HOUR, '%Y-%m-%d %H:%M:%S.%f') AS start, count(*) AS n FROM e, (SELECT unnest(range(24)) AS i) GROUP BY ALL"))
 def stream_sliding(spark, sf_dir):
     from mapweave.streaming.feeds import replay
 
-    return replay(spark, sf_dir, lambda e: e.groupBy(F.window("ts", "24 hours", "1 hour")).agg(F.count(F.lit(1)).alias("n")).select(F.col("window.start").cast("timestamp_ntz").alias("start"), "n"), "complete")
+    return replay(spark, sf_dir, lambda e: e.groupBy(F.window("ts", "24 hours", "1 hour")).agg(F.count(F.lit(1)).alias("n")).select(as_text(F.col("window.start")).alias("start"), "n"), "complete")
 
 
-@registered(S.query([*_E, "g AS (SELECT *, CASE WHEN epoch(ts) - epoch(lag(ts) OVER w) < 21600 THEN 0 ELSE 1 END AS fresh FROM e WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))", "s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS sid FROM g)"], "SELECT user_id, start, n FROM (SELECT user_id, sid, min(ts) AS start, count(*) AS n FROM s GROUP BY user_id, sid)"))
+@registered(S.query([*_E, "g AS (SELECT *, CASE WHEN epoch(ts) - epoch(lag(ts) OVER w) < 21600 THEN 0 ELSE 1 END AS fresh FROM e WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id))", "s AS (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS sid FROM g)"], "SELECT user_id, strftime(start, '%Y-%m-%d %H:%M:%S.%f') AS start, n FROM (SELECT user_id, sid, min(ts) AS start, count(*) AS n FROM s GROUP BY user_id, sid)"))
 def stream_session(spark, sf_dir):
     """Bursts of a user with gaps under six hours."""
     from mapweave.streaming.feeds import replay
 
-    return replay(spark, sf_dir, lambda e: e.groupBy("user_id", F.session_window("ts", "6 hours")).agg(F.count(F.lit(1)).alias("n")).select("user_id", F.col("session_window.start").cast("timestamp_ntz").alias("start"), "n"), "complete")
+    return replay(spark, sf_dir, lambda e: e.groupBy("user_id", F.session_window("ts", "6 hours")).agg(F.count(F.lit(1)).alias("n")).select("user_id", as_text(F.col("session_window.start")).alias("start"), "n"), "complete")
 
 
 @registered(S.query(_E, "SELECT event_id, user_id FROM e"))
