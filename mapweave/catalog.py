@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from mapweave.plans import map_queries, relational_queries, source_queries  # noqa: F401
+from mapweave.plans import map_queries, relational_queries, source_queries, workload_queries  # noqa: F401
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

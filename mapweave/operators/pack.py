@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mapweave.operators.geometry import curve_key, extent
-from mapweave.store import materialise
+from mapweave.store import materialise, ship_package
 
 INSERT_LIMIT = 200_000
 
@@ -152,6 +152,7 @@ def insert(entries: DataFrame, n: int, m: int, M: int) -> DataFrame:
     """Leaf groups of an insertion-built tree, numbered depth-first. All places go through one worker: small sets only."""
     if n > INSERT_LIMIT:
         raise ValueError(f"insertion packing is limited to {INSERT_LIMIT} entries")
+    ship_package(entries.sparkSession)
 
     def work(rows: pd.DataFrame) -> pd.DataFrame:
         rows = rows.sort_values("id")
