@@ -36,6 +36,14 @@ class PrefixCoder:
         self.ranks = ranks
         self.longest = max(map(len, ranks), default=1)
         self.bytes_of = {rank: token for token, rank in ranks.items()}
+        self.name_of = {rank: str(rank) for rank in ranks.values()}
+        #: Every ending of a token, with the rank of those that are tokens and -1 for the others: a search for the last
+        #: token of a prefix goes backwards and stops at the first ending that no token has.
+        self.endings: dict[bytes, int] = {}
+        for token in ranks:
+            for i in range(len(token)):
+                self.endings.setdefault(token[i:], -1)
+        self.endings.update(ranks)
         self.pairs: dict[int, bool] = {}
         self.proper: dict[int, bool] = {}
         self.parts: dict[int, tuple[int, int] | None] = {}
@@ -117,11 +125,23 @@ class PrefixCoder:
 
     def append(self, data: bytes, last: list[int], stop: int | None = None) -> None:
         """Extends ``last`` (last token by prefix length; entry 0 is unused) to the prefixes of ``data`` up to ``stop`` bytes."""
-        rank = self.ranks.get
+        ending, pairs, proper = self.endings.get, self.pairs, self.proper
         for end in range(len(last), (len(data) if stop is None else stop) + 1):
-            for start in range(max(0, end - self.longest), end):
-                token = rank(data[start:end])
-                if token is not None and (self.fits(last[start], token) if start else self.is_proper(token)):
+            for start in range(end - 1, -1, -1):
+                token = ending(data[start:end])
+                if token is None:
+                    raise ValueError(f"no valid token ends at byte {end}: the vocabulary lacks single bytes")
+                if token < 0:
+                    continue
+                if start:
+                    ok = pairs.get(last[start] << 20 | token)
+                    if ok is None:
+                        ok = self.fits(last[start], token)
+                else:
+                    ok = proper.get(token)
+                    if ok is None:
+                        ok = self.is_proper(token)
+                if ok:
                     last.append(token)
                     break
             else:
@@ -134,21 +154,29 @@ class PrefixCoder:
             end -= len(self.bytes_of[last[end]])
         return out[::-1]
 
-    def encode_many(self, pieces: list[bytes]) -> dict[bytes, list[int]]:
-        """Encodings of distinct pieces; neighbours in sorted order share the entries of their common prefix."""
-        out: dict[bytes, list[int]] = {}
+    def encode_many(self, pieces: list[bytes]) -> list[str]:
+        """Ids of the pieces, which are sorted, as decimals joined by commas; neighbours share the entries of their
+        common prefix."""
+        out: list[str] = []
         before, last = b"", [0]
-        for piece in sorted(pieces):
-            whole = self.ranks.get(piece)
+        whole_rank, name_of, bytes_of = self.ranks.get, self.name_of, self.bytes_of
+        for piece in pieces:
+            whole = whole_rank(piece)
             if whole is not None:  # a piece that is an entry of the vocabulary is never split
-                out[piece] = [whole]
+                out.append(name_of[whole])
                 continue
             shared, most = 0, min(len(before), len(piece))
             while shared < most and before[shared] == piece[shared]:
                 shared += 1
             del last[shared + 1 :]
             self.append(piece, last)
-            out[piece] = self.tokens(piece, last)
+            names, end = [], len(piece)
+            while end:
+                token = last[end]
+                names.append(name_of[token])
+                end -= len(bytes_of[token])
+            names.reverse()
+            out.append(",".join(names))
             before = piece
         return out
 
@@ -183,25 +211,40 @@ class TextCoder:
 
         self.coder = PrefixCoder(load_ranks(path))
         self.find = regex.compile(pattern).findall
-        self.pieces = Generations(250_000)
-        self.chunks = Generations(250_000)
+        self.pieces = Generations(100_000)
+        self.chunks = Generations(300_000)
         self.word_of = {str(r): t for t, r in self.coder.ranks.items()}
 
-    def _cut(self, chunk: str) -> list[str]:
-        """Matches of the pattern in a chunk that follows a space, or that begins with a line feed."""
-        if chunk.isalpha():
-            return [" " + chunk]
-        if chunk[-1:] in (".", ",") and chunk[:-1].isalpha():
-            return [" " + chunk[:-1], chunk[-1]]
-        return self.find(chunk if chunk[:1] == "\n" else " " + chunk)
-
     def _join(self, found: list[str]) -> str:
         return ",".join(map(self.pieces.current.__getitem__, found))
 
     def _learn(self, found) -> None:
-        fresh = {p.encode("utf-8"): p for p in self.pieces.missing(found)}
-        for data, ids in self.coder.encode_many(list(fresh)).items():
-            self.pieces.current[fresh[data]] = ",".join(map(str, ids))
+        """Encodes matches that the table lacks."""
+        fresh = sorted((p.encode("utf-8"), p) for p in self.pieces.missing(found))
+        self.pieces.current.update(zip([p for _, p in fresh], self.coder.encode_many([b for b, _ in fresh]), strict=True))
+
+    def _learn_chunks(self, chunks) -> None:
+        """Encodes chunks that follow a space or begin with a line feed. A chunk of letters is one match together with
+        its space, with a mark behind it two; they make up nearly all text. The others go through the pattern."""
+        words, marked, rest = set(), [], {}
+        for chunk in self.chunks.missing(chunks):
+            if chunk.isalpha():
+                words.add(chunk)
+            elif chunk[-1:] in (".", ",") and chunk[:-1].isalpha():
+                marked.append(chunk)
+            else:
+                rest[chunk] = self.find(chunk if chunk[:1] == "\n" else " " + chunk)
+        words.update(self.chunks.missing([c[:-1] for c in marked]))
+        table = self.chunks.current
+        fresh = sorted((w.encode("utf-8"), w) for w in words)
+        table.update(zip([w for _, w in fresh], self.coder.encode_many([b" " + b for b, _ in fresh]), strict=True))
+        if marked or rest:
+            self._learn(chain((".", ","), chain.from_iterable(rest.values())))
+            marks = {m: "," + self.pieces.current[m] for m in ".,"}
+            for chunk in marked:
+                table[chunk] = table[chunk[:-1]] + marks[chunk[-1]]
+            for chunk, parts in rest.items():
+                table[chunk] = self._join(parts)
 
     def encode_texts(self, texts: list[str | None]) -> list[str]:
         """Ids of each text as decimals joined by commas."""
@@ -215,10 +258,8 @@ class TextCoder:
             else:
                 first, *rest = text.replace("\n", " \n").split(" ")
                 split.append((self.find(first), rest))
-        cut = {chunk: self._cut(chunk) for chunk in self.chunks.missing(chain.from_iterable(rest for _, rest in split))}
-        self._learn(chain(chain.from_iterable(heads for heads, _ in split), chain.from_iterable(cut.values())))
-        for chunk, parts in cut.items():
-            self.chunks.current[chunk] = self._join(parts)
+        self._learn(chain.from_iterable(heads for heads, _ in split))
+        self._learn_chunks(chain.from_iterable(rest for _, rest in split))
         get, out = self.chunks.current.__getitem__, []
         for heads, rest in split:
             parts = [self._join(heads)] if heads else []
