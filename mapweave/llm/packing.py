@@ -3,18 +3,21 @@
 1. Every document becomes its ids plus an end id, cut into full pieces of ``capacity`` tokens and one remainder.
    Full pieces are sequences by themselves.
 2. The remainders are dealt into partitions of a bounded size and packed by best-fit decreasing.
-3. A dual-feasible-function bound says how few sequences a partition needs. A partition that meets its bound is
-   certified and stays. One with a gap keeps its fullest sequences and gives up the rest, which partitions
-   exchange and pack again, in fewer partitions, until nothing is given up or one partition is left.
+3. Bounds certify the count. A partition whose sequences are as few as its tokens need stays. Partitions with a gap
+   throw their documents together; these are dealt anew into partitions four times as large and packed again. That
+   ends when no gap is left, when all sequences together are as few as the dual-feasible-function bound on the whole
+   corpus says (a partition alone can need more than its share of it), or at the largest partition size.
 
 Null texts count as empty (one end token). Repeated rows of one id are packed each, told apart by a copy number
 made from their place among equal (id, text length, checksum) rows; all rows stay. Texts are read whole."""
 
 from __future__ import annotations
 
+import re
 import struct
 import zlib
 from bisect import bisect_left, insort
+from collections import Counter
 from collections.abc import Iterator
 from itertools import chain
 
@@ -28,10 +31,8 @@ from mapweave.llm.common import Generations, Materialised, ship_package
 
 CAPACITY = 4096
 END_ID = 1
-#: Remainders that one task packs at a time, about.
-GROUP_ROWS = 4_000
-#: Rounds of exchange at most after the first packing; a round that wins nothing also ends the exchange.
-MAX_ROUNDS = 6
+#: Remainders that one task packs at a time in the first round, and at most after exchanges.
+GROUP_ROWS, MAX_GROUP_ROWS = 4_000, 64_000
 _codecs: dict = {}
 
 
@@ -44,8 +45,8 @@ class WordCodec:
 
     #: Characters that str.split() takes for white space and the file's pattern does not.
     ODD = frozenset("\x1c\x1d\x1e\x1f")
-    #: Plain words end below this letter, and hold none of the letters that lower-casing turns into several.
-    PLAIN_BELOW, NOT_PLAIN = "\u0250", frozenset("\u0130\u0149\u01f0")
+    #: Letters of the Latin blocks, without those that lower-casing or composing turns into several; perhaps a mark.
+    PLAIN = re.compile("([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u0148\u014a-\u01ef\u01f1-\u024f]+)([.,]?)")
 
     def __init__(self, path: str, capacity: int = 300_000):
         import os
@@ -63,44 +64,37 @@ class WordCodec:
     def direct(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def plain(self, word: str) -> bool:
-        return word.isalpha() and max(word) < self.PLAIN_BELOW and self.NOT_PLAIN.isdisjoint(word)
-
-    def learn(self, words: list[str]) -> None:
-        table = self.table.current
-        plain, rest = [], []
-        for w in words:
-            (plain if self.plain(w) else rest).append(w)
-        if plain:
-            ids = np.array(self.tokenizer.encode_batch_fast([" ".join(plain)], add_special_tokens=False)[0].ids, "<u4")
-            cuts = np.flatnonzero(self.ends[ids]) + 1
-            if len(cuts) == len(plain):
-                data, at = ids.tobytes(), 0
-                for w, cut in zip(plain, (4 * cuts).tolist(), strict=True):
-                    table[w] = data[at:cut]
-                    at = cut
-            else:
-                rest += plain
-        if rest:
-            table.update(zip(rest, self.direct(rest), strict=True))
+    def learn_plain(self, words: list[str]) -> None:
+        if not words:
+            return
+        ids = np.array(self.tokenizer.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, "<u4")
+        cuts = np.flatnonzero(self.ends[ids]) + 1
+        if len(cuts) == len(words):
+            data, ends = ids.tobytes(), (4 * cuts).tolist()
+            self.table.current.update(zip(words, [data[a:b] for a, b in zip([0, *ends], ends, strict=False)], strict=True))
+        else:
+            self.table.current.update(zip(words, self.direct(words), strict=True))
 
     def ids_of(self, texts: list[str | None]) -> list[bytes]:
         """Little-endian ids of each text."""
         self.table.turn()
         split = [(t or "").split() for t in texts]
-        fresh = self.table.missing(chain.from_iterable(split))
-        # "word," and "word." are two matches: the word and the mark
-        tails, words = {}, set()
-        for chunk in fresh:
-            if chunk[-1] in ".," and self.plain(chunk[:-1]):
-                tails[chunk] = chunk[:-1], chunk[-1]
-                words.update(tails[chunk])
+        words, marked, rest, match = set(), [], [".", ","], self.PLAIN.fullmatch
+        for chunk in self.table.missing(chain.from_iterable(split)):
+            found = match(chunk)
+            if not found:
+                rest.append(chunk)
+            elif found[2]:
+                marked.append((chunk, found[1], found[2]))
             else:
                 words.add(chunk)
-        self.learn(self.table.missing(words))
+        words.update(self.table.missing([w for _, w, _ in marked]))
+        self.learn_plain(list(words))
         table = self.table.current
-        for chunk, (word, mark) in tails.items():
-            table[chunk] = table[word] + table[mark]
+        if marked or len(rest) > 2:
+            table.update(zip(rest, self.direct(rest), strict=True))
+            for chunk, word, mark in marked:
+                table[chunk] = table[word] + table[mark]
         return [b"".join(map(table.__getitem__, words)) if self.ODD.isdisjoint(text or "") else self.direct([text])[0] for words, text in zip(split, texts, strict=True)]
 
     def ids(self, text: str | None) -> bytes:
@@ -175,27 +169,24 @@ def best_fit(lengths: list[int], capacity: int) -> tuple[list[int], list[int]]:
     return where, fill
 
 
-def bins_needed(lengths: list[int], capacity: int) -> int:
-    """Lower bound on the bins of any packing, from two families of dual-feasible functions: for a threshold e,
-    pieces over capacity - e count whole, pieces under e nothing, others their size; and the rounding family that
-    counts floor((k + 1) * size / capacity) in units of 1/k."""
-    if not lengths:
+def bins_needed(lengths, capacity: int) -> int:
+    """Lower bound on the bins of any packing of lengths (a list, or counts by length), from two families of
+    dual-feasible functions: for a threshold e, pieces over capacity - e count whole, pieces under e nothing, others
+    their size; and the rounding family that counts floor((k + 1) * size / capacity) in units of 1/k."""
+    counts = Counter(lengths)
+    sizes = sorted(counts)
+    if not sizes:
         return 0
-    sizes = sorted(lengths)
-    n = len(sizes)
-    sums = [0]
+    sums, number = [0], [0]
     for s in sizes:
-        sums.append(sums[-1] + s)
+        sums.append(sums[-1] + s * counts[s])
+        number.append(number[-1] + counts[s])
     best = -(-sums[-1] // capacity)
-    for e in sorted({s for s in sizes if 2 * s <= capacity}):
+    for e in (s for s in sizes if 2 * s <= capacity):
         low, high = bisect_left(sizes, e), bisect_left(sizes, capacity - e + 1)
-        total = (n - high) * capacity + sums[high] - sums[low]
-        best = max(best, -(-total // capacity))
+        best = max(best, -(-((number[-1] - number[high]) * capacity + sums[high] - sums[low]) // capacity))
     for k in (1, 2, 3, 4, 5, 7):
-        units = 0
-        for s in sizes:
-            scaled = (k + 1) * s
-            units += s * k if scaled % capacity == 0 else scaled // capacity * capacity
+        units = sum(n * (s * k if (k + 1) * s % capacity == 0 else (k + 1) * s // capacity * capacity) for s, n in counts.items())
         best = max(best, -(-units // (k * capacity)))
     return best
 
@@ -205,29 +196,20 @@ def _pack_group(capacity: int, final: bool):
         rows = rows.sort_values(["length", "doc_id", "piece", "copy"], ascending=[False, True, True, True], ignore_index=True, kind="stable")
         lengths = rows["length"].tolist()
         where, fill = best_fit(lengths, capacity)
-        bound = bins_needed(lengths, capacity)
-        gap = len(fill) - bound
-        released = set()
-        if gap > 0 and not final:
-            # a gap of g bins needs free room worth g bins: the emptiest bins go until that much is free, and as many again
-            free, order = 0, sorted(range(len(fill)), key=lambda b: (fill[b], b))
-            for b in order:
-                if fill[b] == capacity or free >= 2 * (gap + 1) * capacity:
-                    break
-                released.add(b)
-                free += capacity - fill[b]
+        bound = -(-sum(lengths) // capacity)
+        released = len(fill) > bound and not final
         offset, at = [], [0] * len(fill)
         for size, b in zip(lengths, where, strict=True):
             offset.append(at[b])
             at[b] += size
         return pd.DataFrame(
-            {"doc_id": rows["doc_id"], "piece": rows["piece"], "copy": rows["copy"], "start": rows["start"], "length": rows["length"], "ids_crc32": rows["ids_crc32"], "grp": int(key[0]), "bin": where, "offset": offset, "released": [b in released for b in where], "bound": bound, "bins": len(fill)}
+            {"doc_id": rows["doc_id"], "piece": rows["piece"], "copy": rows["copy"], "start": rows["start"], "length": rows["length"], "ids_crc32": rows["ids_crc32"], "grp": int(key[0]), "bin": where, "offset": offset, "released": released, "bins": len(fill)}
         )
 
     return pack
 
 
-def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, group_rows: int = GROUP_ROWS) -> DataFrame:
+def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, group_rows: int = GROUP_ROWS, max_group_rows: int = MAX_GROUP_ROWS) -> DataFrame:
     """Packs the frame of ``token_pieces``: its columns plus sequence_id and offset. Sequence ids are round, group
     and bin in one number. Materialises one narrow row per piece for each round, in the shared folder."""
     id_type = pieces.schema["doc_id"].dataType.simpleString()
@@ -237,16 +219,23 @@ def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, group_rows: int = G
     counted = base.df.groupBy(*cols).agg(F.count(F.lit(1)).alias("n"))
     numbered = counted.select(*cols, F.explode(F.sequence(F.lit(0), (F.col("n") - 1).cast("int"))).alias("copy"))
     full = numbered.filter(F.col("length") >= capacity).withColumn("sequence_id", F.monotonically_increasing_id().bitwiseOR(F.lit(1 << 62))).withColumn("offset", F.lit(0).cast("bigint"))
-    schema = f"doc_id {id_type}, piece int, copy int, start bigint, length bigint, ids_crc32 bigint, grp int, bin int, offset bigint, released boolean, bound bigint, bins bigint"
+    schema = f"doc_id {id_type}, piece int, copy int, start bigint, length bigint, ids_crc32 bigint, grp int, bin int, offset bigint, released boolean, bins bigint"
     rest = numbered.filter(F.col("length") < capacity)
-    n = rest.count()
+    # one row per length under the capacity: bounded by it
+    by_length = dict(rest.groupBy("length").count().collect())
+    n, least, settled = sum(by_length.values()), bins_needed(by_length, capacity), 0
     placed = []
-    for round_ in range(MAX_ROUNDS + 1):
-        groups = max(1, -(-n // group_rows))
-        final = groups == 1 or round_ == MAX_ROUNDS
+    for round_ in range(16):
+        size = min(group_rows * 4**round_, max_group_rows)
+        groups = max(1, -(-n // size))
+        final = groups == 1 or size == max_group_rows
         dealt = rest.withColumn("grp", F.expr(f"cast(pmod(xxhash64({round_}, doc_id, piece, copy), {groups}) as int)"))
         done = Materialised(dealt.groupBy("grp").applyInPandas(_pack_group(capacity, final), schema), f"round{round_}")
-        kept = done.df.filter(~F.col("released"))
+        totals = done.df.groupBy("grp").agg(F.first("bins").alias("bins"), F.first("released").alias("released")).groupBy("released").agg(F.sum("bins")).collect()
+        bins = {r[0]: r[1] for r in totals}
+        final = final or settled + sum(bins.values()) <= least
+        settled += bins.get(False, 0)
+        kept = done.df if final else done.df.filter(~F.col("released"))
         placed.append(kept.withColumn("sequence_id", F.lit(round_).cast("bigint") * F.lit(1 << 56) + F.col("grp").cast("bigint") * F.lit(1 << 24) + F.col("bin")))
         if final:
             break
