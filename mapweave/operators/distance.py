@@ -9,8 +9,9 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from mapweave.store import ship_package
+from mapweave.store import materialise, ship_package
 
+#: Hull corners that the driver compares; more are compared in tasks.
 HULL_LIMIT = 20_000
 
 
@@ -63,8 +64,11 @@ def hull(points: list[tuple[float, float]]) -> list[tuple[float, float]]:
     return half(points) + half(points[::-1])
 
 
-def max_dist_sp(df: DataFrame, how: str = "exact") -> float:
-    """Largest distance of two places: exact over hull corners found in every partition, or the extent's diagonal."""
+def max_dist_sp(df: DataFrame, how: str = "exact", hull_limit: int = HULL_LIMIT) -> float:
+    """Largest distance of two places: exact over hull corners, or the extent's diagonal. Corners are found in every
+    partition; while there are more than ``hull_limit``, they are dealt into few partitions, fewer in each round, which
+    give the corners of what they hold. Corners of one partition that are still too many for the driver are compared pair by
+    pair in tasks. No corner is left out."""
     if how == "bound":
         r = df.agg(F.min("x"), F.min("y"), F.max("x"), F.max("y")).first()
         return float(np.hypot(r[2] - r[0], r[3] - r[1])) if r[0] is not None else 0.0
@@ -77,7 +81,15 @@ def max_dist_sp(df: DataFrame, how: str = "exact") -> float:
             best = hull(best + list(zip(p["x"], p["y"], strict=True)))
         yield pd.DataFrame(best, columns=["x", "y"])
 
-    ends = np.array(hull([(r[0], r[1]) for r in df.select("x", "y").mapInPandas(corners, "x double, y double").limit(HULL_LIMIT).collect()]))
+    found = materialise(df.select("x", "y").mapInPandas(corners, "x double, y double"), "corners")
+    n_parts = None
+    while (n := found.count()) > hull_limit and n_parts != 1:
+        n_parts = min(-(-n // hull_limit), -(-(n_parts or n) // 4))
+        found = materialise(found.repartition(n_parts).mapInPandas(corners, "x double, y double"), "corners")
+    if n > hull_limit:
+        a, b = found.repartition(max(1, -(-n // 1_000))), found.toDF("x2", "y2")
+        return float(a.crossJoin(b).agg(F.max(dist_sp(F.col("x"), F.col("y"), F.col("x2"), F.col("y2")))).first()[0])
+    ends = np.array(hull([(r[0], r[1]) for r in found.collect()]))
     if len(ends) < 2:
         return 0.0
     return max(float(np.hypot(ends[:, 0] - x, ends[:, 1] - y).max()) for x, y in ends)

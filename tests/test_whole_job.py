@@ -1,9 +1,14 @@
 """Queries and operators do the whole job: no row is cut off by a limit, an id prefix or a fixed period."""
 
+import math
+import random
+from datetime import datetime, timedelta
+
 import duckdb
-import pytest
 
 from mapweave import catalog
+from mapweave.operators import distance
+from pyspark.sql import functions as F
 from test_queries import rows_of
 
 
@@ -22,3 +27,16 @@ def compared(spark, sf_dir, name, *tables):
 def test_unpivot_takes_all_line_items(spark, sf_dir):
     got = compared(spark, sf_dir, "unpivot_measures_whole", "lineitem")
     assert len(got) == 3 * spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
+
+
+def test_largest_distance_beyond_the_corner_limit(spark):
+    """The farthest pair lies in the last partitions, behind more corners than the limit; and on a circle, where a
+    round of hulls takes no corner away."""
+    rng = random.Random(4)
+    inner = [(rng.random(), rng.random()) for _ in range(400)]
+    spread = spark.createDataFrame([*inner, (-9.0, 0.0), (9.0, 1.0)], "x double, y double").repartitionByRange(20, F.abs("x"))
+    assert abs(distance.max_dist_sp(spread, "exact", 40) - math.hypot(18, 1)) < 1e-9
+    turns = [2 * math.pi * i / 300 for i in range(300)]
+    circle = spark.createDataFrame([(math.cos(t), math.sin(t)) for t in turns], "x double, y double").repartitionByRange(8, "x")
+    assert abs(distance.max_dist_sp(circle, "exact", 40) - 2) < 1e-9
+    assert distance.max_dist_sp(circle.limit(0), "exact", 40) == distance.max_dist_sp(circle.limit(1), "exact", 40) == 0.0
