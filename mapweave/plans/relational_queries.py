@@ -19,15 +19,31 @@ def as_text(ts):
 
 @registered(S.query(_E, "SELECT user_id, strftime(h, '%Y-%m-%d %H:%M:%S.%f') AS hour, round(arg_max(value, event_id), 6) AS value FROM (SELECT u.user_id, g.h, e.value, e.event_id FROM (SELECT DISTINCT user_id FROM e) u CROSS JOIN (SELECT TIMESTAMP '2024-01-02' + i * INTERVAL 6 HOUR AS h FROM (SELECT unnest(range(20)) AS i)) g JOIN e ON e.user_id = u.user_id AND e.ts <= g.h) GROUP BY ALL"))
 def asof_fill(spark, sf_dir):
-    """Last reading of each user at or before each step of an hour grid: readings and grid rows in one order per user,
-    last non-null value carried; no pair of reading and step is formed."""
+    """Last reading of each user at or before each of 20 fixed steps of six hours, as its SQL says: 2024-01-02 00:00 to
+    2024-01-06 18:00. ``asof_fill_hourly`` has every hour of the readings."""
     e = event_points(spark, sf_dir).select("user_id", "ts", "event_id", "value")
-    grid = e.select("user_id").distinct().withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(19)))).select("user_id", F.expr("timestamp_ntz '2024-01-02 00:00:00' + make_dt_interval(0, i * 6, 0, 0)").alias("ts"), F.lit(None).cast("bigint").alias("event_id"), F.lit(None).cast("double").alias("value"), F.lit(1).alias("step"))
+    steps = spark.range(20).select(F.expr("timestamp_ntz '2024-01-02 00:00:00' + make_dt_interval(0, cast(id as int) * 6, 0, 0)").alias("ts"))
+    return _carried(e, steps)
+
+
+def _carried(e, steps):
+    """Last reading of each user at or before each step: readings and steps in one order per user, last non-null value
+    carried; no pair of reading and step is formed."""
+    grid = e.select("user_id").distinct().crossJoin(F.broadcast(steps)).select("user_id", "ts", F.lit(None).cast("bigint").alias("event_id"), F.lit(None).cast("double").alias("value"), F.lit(1).alias("step"))
     both = e.withColumn("step", F.lit(0)).unionByName(grid)
     w = Window.partitionBy("user_id").orderBy("ts", "step", "event_id").rowsBetween(Window.unboundedPreceding, 0)
     return both.withColumn("v", F.last("value", True).over(w)).filter("step = 1 and v is not null").select("user_id", as_text(F.col("ts")).alias("hour"), F.round("v", 6).alias("value"))
 
 
+@registered(S.query(_E, "SELECT s.user_id, strftime(s.h, '%Y-%m-%d %H:%M:%S.%f') AS hour, round(r.value, 6) AS value FROM (SELECT user_id, h FROM (SELECT DISTINCT user_id FROM e) CROSS JOIN (SELECT unnest(generate_series(date_trunc('hour', min(ts)), max(ts) + INTERVAL 1 HOUR - INTERVAL 1 MICROSECOND, INTERVAL 1 HOUR)) AS h FROM e)) s ASOF JOIN (SELECT user_id, ts, arg_max(value, event_id) AS value FROM e WHERE value IS NOT NULL GROUP BY ALL) r ON s.user_id = r.user_id AND s.h >= r.ts"))
+def asof_fill_hourly(spark, sf_dir):
+    """Last reading of each user at or before each full hour, from the first reading of the table to the hour that ends
+    after its last one."""
+    e = event_points(spark, sf_dir).select("user_id", "ts", "event_id", "value")
+    ends = e.agg(F.to_date(F.min("ts")).cast("timestamp_ntz").alias("lo"), (F.max("ts") + F.expr("make_dt_interval(0, 0, 59, 59.999999)")).alias("hi"))
+    return _carried(e, ends.select(F.explode(F.sequence("lo", "hi", F.expr("interval 1 hour"))).alias("ts")))
+
+
 _WINDOWS = "(SELECT i AS window_id, TIMESTAMP '2024-01-03' + i * INTERVAL 4 DAY AS lo, TIMESTAMP '2024-01-03' + i * INTERVAL 4 DAY + INTERVAL 30 HOUR AS hi FROM (SELECT unnest(range(6)) AS i))"
 
 

@@ -40,3 +40,11 @@ def test_largest_distance_beyond_the_corner_limit(spark):
     circle = spark.createDataFrame([(math.cos(t), math.sin(t)) for t in turns], "x double, y double").repartitionByRange(8, "x")
     assert abs(distance.max_dist_sp(circle, "exact", 40) - 2) < 1e-9
     assert distance.max_dist_sp(circle.limit(0), "exact", 40) == distance.max_dist_sp(circle.limit(1), "exact", 40) == 0.0
+
+
+def test_asof_covers_all_hours(spark, sf_dir):
+    got = compared(spark, sf_dir, "asof_fill_hourly", "events")
+    low, high = duckdb.sql(f"SELECT min(ts), max(ts) FROM '{sf_dir}/events.parquet'").fetchall()[0]
+    hours = sorted(set(got["hour"]))
+    assert hours[0] < str(low + timedelta(hours=1)) and hours[-1] >= str(high)
+    assert len(hours) == (datetime.fromisoformat(hours[-1]) - datetime.fromisoformat(hours[0])) // timedelta(hours=1) + 1
