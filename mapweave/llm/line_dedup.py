@@ -14,6 +14,7 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 BLANKS = " \t\n\x0b\x0c\r"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -41,8 +42,10 @@ def line_hashes(df: DataFrame, id_col: str, text_col: str, min_chars: int) -> Da
 def common_keys(lines: DataFrame, min_docs: int) -> DataFrame:
     """Keys found in ``min_docs`` documents or more, counted by first occurrences in range-partitioned order."""
     n = int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ordered = lines.repartitionByRange(n, "h1", "h2", "doc").sortWithinPartitions("h1", "h2", "doc", "place")
-    firsts = ordered.groupBy("h1", "h2", "doc").agg(F.min("place").alias("first"))
+    ordered = lines.repartitionByRange(n, "h1", "h2", "doc")
+    # the window needs the rows in this order, so the sort stays in the plan; the ranges already hold its groups whole
+    place = F.row_number().over(Window.partitionBy("h1", "h2", "doc").orderBy("place"))
+    firsts = ordered.withColumn("occurrence", place).filter(F.col("occurrence") == 1)
     return firsts.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("docs")).filter(F.col("docs") >= min_docs).select("h1", "h2")
 
 

@@ -318,3 +318,13 @@ def test_pipeline(spark, sf_dir):
     assert {r["doc_id"] for r in one.collect()} == {rows[i]["doc_id"] for i in set(roots)}
     packed = steps["packing"](spark, one, sf_dir)
     assert packed.select("doc_id").distinct().count() == len(set(roots))
+
+
+def test_first_occurrences_are_found_in_sorted_order(spark):
+    texts = ["one\none\none", "one\ntwo", "two\nthree\nTwo "]
+    lines = line_dedup.line_hashes(documents(spark, list(enumerate(texts))), "doc_id", "text", 1)
+    common = line_dedup.common_keys(lines, 2)
+    assert common.count() == 2
+    plan = common._jdf.queryExecution().executedPlan().toString()
+    assert re.search(r"Sort \[h1#.*h2#.*doc#.*place#", plan) and plan.count("rangepartitioning(h1") == 1
+    assert "hashpartitioning(h1" in plan and not re.search(r"hashpartitioning\(h1#\w+, h2#\w+, doc", plan)
