@@ -3,7 +3,7 @@
 A document is its sequence of five-word shingles (lower-cased words; fewer words make one shingle, no words make one
 of the bare text). Shingles are labelled with their occurrence number, so repeats differ. Each of ``TABLES`` hash
 functions takes the ``MINIMA`` smallest labelled shingles and keeps them in text order; the hash of that short
-sequence is a signature. Documents that share a signature are candidates.
+sequence is a signature. A table mixes the labelled hashes with a seed of its own. Documents that share a signature are candidates.
 
 Candidates are verified by aligning their shingle sequences in the band that a similarity of ``SIMILARITY`` allows:
 m aligned shingles of a and b give m / (|a| + |b| - m). It equals the shingle Jaccard index where shared shingles
@@ -75,14 +75,24 @@ def labelled(h: np.ndarray) -> np.ndarray:
     return out
 
 
+def table_keys(lab: np.ndarray, table: int) -> np.ndarray:
+    """The labelled hashes mixed in full with the table's seed: products alone order small hashes alike in all tables
+    whose factors are small multiples of each other."""
+    key = lab + np.uint64((table + 1) * 0x9E3779B97F4A7C15 & 0xFFFFFFFFFFFFFFFF)
+    for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        key ^= key >> np.uint64(shift)
+        key *= np.uint64(factor)
+    key ^= key >> np.uint64(31)
+    return key
+
+
 def signatures(h: np.ndarray, tables: int = TABLES, minima: int = MINIMA) -> list[int]:
-    """One 64-bit signature per table: the order-keeping hash of its smallest labelled shingles. A table orders the
-    shingles by their labelled hash times an odd number of its own, so all tables are one product."""
+    """One 64-bit signature per table: the order-keeping hash of its smallest labelled shingles, in the order of
+    ``table_keys``."""
     lab = labelled(h)
-    factors = (np.arange(1, tables + 1, dtype=np.uint64) * np.uint64(0x632BE59BD9B4E019)) | np.uint64(1)
     out = []
     for t in range(tables):
-        key = lab * factors[t]
+        key = table_keys(lab, t)
         if len(key) > minima:
             if minima == 2:  # two scans are cheaper than a partition
                 first = int(key.argmin())

@@ -328,3 +328,17 @@ def test_first_occurrences_are_found_in_sorted_order(spark):
     plan = common._jdf.queryExecution().executedPlan().toString()
     assert re.search(r"Sort \[h1#.*h2#.*doc#.*place#", plan) and plan.count("rangepartitioning(h1") == 1
     assert "hashpartitioning(h1" in plan and not re.search(r"hashpartitioning\(h1#\w+, h2#\w+, doc", plan)
+
+
+def test_tables_order_shingles_independently():
+    """Pairs at similarity 0.8 (40 of 50 shingles shared): a table meets a pair with about 0.637, so ten tables miss
+    about 4 of 100,000 pairs where they are independent."""
+    rng = np.random.default_rng(12)
+    trials = 60_000
+    lab = rng.integers(0, 1 << 64, (trials, 50), np.uint64)
+    missed, met = np.ones(trials, bool), []
+    for t in range(near_dup.TABLES):
+        hit = (np.argpartition(near_dup.table_keys(lab, t), 1, axis=1)[:, :2] < 40).all(axis=1)
+        met.append(hit.mean())
+        missed &= ~hit
+    assert all(abs(m - 0.637) < 0.01 for m in met) and missed.sum() <= 12
