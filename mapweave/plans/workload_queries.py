@@ -10,7 +10,7 @@ from mapweave.operators.tree import build_tree
 from mapweave.plans import sql as S
 from mapweave.plans.map_queries import _PARTS_SQL, _VIEWS, _summary, registered
 from mapweave.plans.trees import packed_of, share_views, tree_of
-from mapweave.schemas import RECT, SMALL, TreeParams
+from mapweave.schemas import PAPER, RECT, SMALL, TreeParams
 from mapweave.sources import series
 
 _E = [S.EVENTS]
@@ -42,10 +42,14 @@ def traverse_emit_root(spark, sf_dir):
 
 @registered()
 def zoom_ladder(spark, sf_dir):
-    """Cost and coverage per zoom step around the densest cell."""
-    t = tree_of(spark, sf_dir)
-    views = views_frame(spark, ladder_views(t.members))
-    return metrics.node_costs(t, views).join(metrics.coverage(t, views), "view_id")
+    """Cost and coverage per zoom step around the densest cell: three sets, trees with the published parameters."""
+    out = None
+    for name in ("users_week", "cells_week", "inflated"):
+        t = tree_of(spark, sf_dir, name, PAPER)
+        views = views_frame(spark, ladder_views(t.members))
+        one = metrics.node_costs(t, views).join(metrics.coverage(t, views), "view_id").select(F.lit(name).alias("set"), F.lit(t.n).alias("series"), F.lit(t.height).alias("height"), "*")
+        out = one if out is None else out.unionByName(one)
+    return out
 
 
 @registered()
@@ -78,8 +82,8 @@ def session(spark, sf_dir):
 def scalability(spark, sf_dir):
     """Size of the set against nodes, height and accesses of a half-side view."""
     out = None
-    for copies in (1, 4, 16):
-        t = build_tree(series.inflated(spark, sf_dir, copies), SMALL)
+    for copies in (1, 10, 100):
+        t = build_tree(series.inflated(spark, sf_dir, copies), PAPER)
         views = views_frame(spark, ladder_views(t.members, (0.5,)))
         one = metrics.node_costs(t, views).select(F.lit(copies).alias("copies"), F.lit(t.n).alias("series"), F.lit(t.height).alias("height"), "accessed", "opened", "emitted")
         out = one if out is None else out.unionByName(one)

@@ -48,3 +48,14 @@ def test_asof_covers_all_hours(spark, sf_dir):
     hours = sorted(set(got["hour"]))
     assert hours[0] < str(low + timedelta(hours=1)) and hours[-1] >= str(high)
     assert len(hours) == (datetime.fromisoformat(hours[-1]) - datetime.fromisoformat(hours[0])) // timedelta(hours=1) + 1
+
+
+def test_zoom_ladder_has_three_sets_and_six_steps(spark, sf_dir):
+    steps = {(r["set"], r["view_id"]) for r in catalog.queries()["zoom_ladder"](spark, sf_dir).collect()}
+    assert len(steps) == 18 and {s for s, _ in steps} == {"users_week", "cells_week", "inflated"}
+
+
+def test_growth_is_a_hundredfold(spark, sf_dir):
+    rows = catalog.queries()["scalability"](spark, sf_dir).collect()
+    sizes = {r["copies"]: r["series"] for r in rows}
+    assert set(sizes) == {1, 10, 100} and sizes[100] == 10 * sizes[10] == 100 * sizes[1]
