@@ -99,8 +99,12 @@ class Generations:
 
     def missing(self, keys) -> list:
         """Distinct keys that are still to be learnt; known ones are in ``current`` afterwards."""
-        out, old, current = [], self.old, self.current
-        for key in set(keys).difference(current):
+        old, current = self.old, self.current
+        fresh = set(keys).difference(current)
+        if not old:
+            return list(fresh)
+        out = []
+        for key in fresh:
             value = old.get(key)
             if value is None:
                 out.append(key)

@@ -2,14 +2,16 @@
 
 1. Every document becomes its ids plus an end id, cut into full pieces of ``capacity`` tokens and one remainder.
    Full pieces are sequences by themselves.
-2. The remainders are dealt into partitions of a bounded size and packed by best-fit decreasing.
-3. Bounds certify the count. A partition whose sequences are as few as its tokens need stays. Partitions with a gap
-   throw their documents together; these are dealt anew into partitions four times as large and packed again. That
-   ends when no gap is left, when all sequences together are as few as the dual-feasible-function bound on the whole
-   corpus says (a partition alone can need more than its share of it), or at the largest partition size.
+2. The remainders are dealt into partitions of a bounded size and packed by best-fit decreasing. Every partition is
+   certified: dual-feasible functions give a lower bound on the sequences that its pieces need.
+3. If all sequences together are as few as the same bound on the whole corpus, nothing moves. Otherwise partitions
+   with a gap (more sequences than certified, or than their tokens' share) throw their documents together, and
+   best-fit decreasing runs again over all of them at once: it needs only how many pieces there are of each length,
+   so its state is bounded by ``capacity`` and not by the corpus, and rows find their place by their rank.
 
-Null texts count as empty (one end token). Repeated rows of one id are packed each, told apart by a copy number
-made from their place among equal (id, text length, checksum) rows; all rows stay. Texts are read whole."""
+Null and empty texts are one end token. Rows that repeat an id, or are equal in all columns, are packed each. Ties of
+length are broken by place. An empty table gives an empty table. Texts are read whole; other columns are not read.
+The library's rules hold for special tokens' names in a text: they become the special ids."""
 
 from __future__ import annotations
 
@@ -19,34 +21,40 @@ import zlib
 from bisect import bisect_left, insort
 from collections import Counter
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from mapweave.llm.common import Generations, Materialised, ship_package
+from mapweave.operators.pack import global_rank
 
 CAPACITY = 4096
 END_ID = 1
-#: Remainders that one task packs at a time in the first round, and at most after exchanges.
-GROUP_ROWS, MAX_GROUP_ROWS = 4_000, 64_000
+#: Remainders that one task packs at a time.
+GROUP_ROWS = 4_000
+#: Characters that are split and looked up at a time.
+BLOCK_CHARS = 1 << 23
+#: Rows whose texts are held as Python strings at a time.
+SLICE = 4_096
+_BLANK = re.compile("[ \t-\r]")
 _codecs: dict = {}
 
 
 class WordCodec:
-    """Ids of whole texts by a tokenizer file whose splitting pattern never crosses white space: distinct chunks are
-    encoded by the library once and their ids joined as little-endian bytes.
+    """Ids of whole texts by a tokenizer file whose splitting pattern never crosses white space. Chunks between ASCII
+    white space are numbered by Arrow; distinct ones are encoded by the library once, and the ids of a text are
+    gathered from those by array operations.
 
-    Plain words (letters of the Latin blocks only) are one match of the pattern each, so many of them go to the library
-    in one call and the ids are cut after every token that ends a word."""
+    Plain words (letters of the Latin blocks only, perhaps between ASCII punctuation) are one match of the pattern each
+    beside their marks, so many of them go to the library in one call and the ids are cut after every token that ends a
+    word. Apostrophes and the signs of special tokens' names don't count as marks."""
 
-    #: Characters that str.split() takes for white space and the file's pattern does not.
-    ODD = frozenset("\x1c\x1d\x1e\x1f")
-    #: Letters of the Latin blocks, without those that lower-casing or composing turns into several; perhaps a mark.
-    PLAIN = re.compile("([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u0148\u014a-\u01ef\u01f1-\u024f]+)([.,]?)")
+    #: Letters of the Latin blocks, without those that lower-casing or composing turns into several, between marks.
+    PLAIN = re.compile(r"""([!-&(-/:;=?@\[-`{}~]*)([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u012f\u0131-\u0148\u014a-\u01ef\u01f1-\u024f]+)([!-&(-/:;=?@\[-`{}~]*)""")
 
     def __init__(self, path: str, capacity: int = 300_000):
         import os
@@ -55,7 +63,6 @@ class WordCodec:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         self.table = Generations(capacity)
         vocabulary = self.tokenizer.get_vocab()
         self.ends = np.zeros(max(vocabulary.values()) + 1, bool)
@@ -75,27 +82,66 @@ class WordCodec:
         else:
             self.table.current.update(zip(words, self.direct(words), strict=True))
 
-    def ids_of(self, texts: list[str | None]) -> list[bytes]:
-        """Little-endian ids of each text."""
-        self.table.turn()
-        split = [(t or "").split() for t in texts]
-        words, marked, rest, match = set(), [], [".", ","], self.PLAIN.fullmatch
-        for chunk in self.table.missing(chain.from_iterable(split)):
+    def learn(self, chunks: list[str]) -> None:
+        """Puts the ids of all chunks into the table."""
+        words, marked, rest, match = set(), [], set(), self.PLAIN.fullmatch
+        for chunk in self.table.missing(chunks):
             found = match(chunk)
             if not found:
-                rest.append(chunk)
-            elif found[2]:
-                marked.append((chunk, found[1], found[2]))
+                rest.add(chunk)
+            elif found[1] or found[3]:
+                marked.append((chunk, *found.groups()))
             else:
                 words.add(chunk)
-        words.update(self.table.missing([w for _, w, _ in marked]))
+        words.update(self.table.missing([m[2] for m in marked]))
         self.learn_plain(list(words))
-        table = self.table.current
-        if marked or len(rest) > 2:
-            table.update(zip(rest, self.direct(rest), strict=True))
-            for chunk, word, mark in marked:
-                table[chunk] = table[word] + table[mark]
-        return [b"".join(map(table.__getitem__, words)) if self.ODD.isdisjoint(text or "") else self.direct([text])[0] for words, text in zip(split, texts, strict=True)]
+        rest.update(self.table.missing([m[i] for m in marked for i in (1, 3)]))
+        table, rest = self.table.current, list(rest)
+        table.update(zip(rest, self.direct(rest), strict=True))
+        for chunk, before, word, after in marked:
+            table[chunk] = table[before] + table[word] + table[after]
+
+    def _block(self, texts: list[str]) -> list[bytes]:
+        split = pc.ascii_split_whitespace(pa.array(texts, pa.large_string()))
+        coded = split.values.dictionary_encode()
+        chunks, codes = coded.dictionary.to_pylist(), coded.indices.to_numpy()
+        self.table.turn()
+        self.learn(chunks)
+        known = list(map(self.table.current.__getitem__, chunks))
+        sizes = np.fromiter(map(len, known), np.int32, len(known)) >> 2
+        pool, first = np.frombuffer(b"".join(known), "<u4"), np.cumsum(sizes, dtype=np.int32) - sizes
+        n = sizes[codes]
+        # a block holds fewer than 2^31 ids: four at most for each of its characters and the one text that it ends with
+        ends = np.cumsum(n, dtype=np.int32)
+        at = np.repeat(first[codes] - (ends - n), n)
+        at += np.arange(len(at), dtype=np.int32)
+        ids = pool.take(at)
+        bounds = np.concatenate([[0], ends])[split.offsets.to_numpy()].tolist()
+        return [ids[a:b].tobytes() for a, b in zip(bounds, bounds[1:], strict=False)]
+
+    def ids_of(self, texts: list[str | None]) -> list[bytes]:
+        """Little-endian ids of each text. Longer texts are cut at white space into blocks."""
+        out: list[list[bytes]] = [[] for _ in texts]
+        owners, block, size = [], [], 0
+
+        def flush() -> None:
+            for owner, ids in zip(owners, self._block(block), strict=True):
+                out[owner].append(ids)
+
+        for row, text in enumerate(texts):
+            at, text = 0, text or ""
+            while at < len(text):
+                blank = _BLANK.search(text, at + BLOCK_CHARS)
+                part = text[at : blank.start()] if blank else text[at:]
+                owners.append(row)
+                block.append(part)
+                at, size = at + len(part), size + len(part)
+                if size >= BLOCK_CHARS:
+                    flush()
+                    owners, block, size = [], [], 0
+        if block:
+            flush()
+        return [b"".join(parts) for parts in out]
 
     def ids(self, text: str | None) -> bytes:
         return self.ids_of([text])[0]
@@ -117,8 +163,8 @@ def token_pieces(df: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, e
     def run(batches: Iterator[pa.RecordBatch]):
         codec = codec_for(tokenizer_path)
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
+            for at in range(0, batch.num_rows, SLICE):
+                part = batch.slice(at, SLICE)
                 rows, piece, start, length, crc, lists = [], [], [], [], [], []
                 for row, found in enumerate(codec.ids_of(part.column(1).to_pylist())):
                     ids = found + end
@@ -191,64 +237,107 @@ def bins_needed(lengths, capacity: int) -> int:
     return best
 
 
-def _pack_group(capacity: int, final: bool):
+def fit_histogram(counts: dict[int, int], capacity: int) -> tuple[list[tuple[int, int, int, int, int]], int]:
+    """Best-fit decreasing over any number of pieces, given how many there are of each length. Equal pieces fill the
+    tightest bin until it is too full for one more, so bins with the same room are handled as ranges of bin numbers.
+    Returns the ranges (first rank, length, first bin, pieces a bin, offset) in the order of falling lengths, where
+    ranks count the pieces from 0, and the number of bins. Work and result are bounded by ``capacity`` squared."""
+    room: list[int] = []  # distinct free amounts, ascending
+    having: dict[int, list[tuple[int, int]]] = {}
+    placed, rank, bins = [], 0, 0
+    for length in sorted((x for x in counts if counts[x]), reverse=True):
+        left = counts[length]
+        while left:
+            at = bisect_left(room, length)
+            if at < len(room):
+                free = room[at]
+                first, n = having[free].pop()
+                if not having[free]:
+                    del room[at], having[free]
+            else:
+                free, first, n = capacity, bins, -(-left // (capacity // length))
+                bins += n
+            each = min(free // length, left)
+            used = min(n, left // each)
+            placed.append((rank, length, first, each, capacity - free))
+            rank, left = rank + used * each, left - used * each
+            for amount, start, many in ((free - each * length, first, used), (free, first + used, n - used)):
+                if amount and many:
+                    if amount not in having:
+                        insort(room, amount)
+                        having[amount] = []
+                    having[amount].append((start, many))
+    return placed, bins
+
+
+_PLACED = "grp bigint, bin bigint, offset bigint, part_sequences bigint, part_bound bigint, released boolean"
+
+
+def _pack_group(capacity: int):
     def pack(key, rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["length", "doc_id", "piece", "copy"], ascending=[False, True, True, True], ignore_index=True, kind="stable")
+        rows = rows.sort_values(["length", "doc_id", "piece", "ids_crc32"], ascending=[False, True, True, True], ignore_index=True, kind="stable")
         lengths = rows["length"].tolist()
         where, fill = best_fit(lengths, capacity)
-        bound = -(-sum(lengths) // capacity)
-        released = len(fill) > bound and not final
+        bound = bins_needed(lengths, capacity)
         offset, at = [], [0] * len(fill)
         for size, b in zip(lengths, where, strict=True):
             offset.append(at[b])
             at[b] += size
-        return pd.DataFrame(
-            {"doc_id": rows["doc_id"], "piece": rows["piece"], "copy": rows["copy"], "start": rows["start"], "length": rows["length"], "ids_crc32": rows["ids_crc32"], "grp": int(key[0]), "bin": where, "offset": offset, "released": released, "bins": len(fill)}
-        )
+        return rows.drop(columns="grp").assign(grp=int(key[0]), bin=where, offset=offset, part_sequences=len(fill), part_bound=bound, released=len(fill) > min(bound, -(-sum(lengths) // capacity)))
 
     return pack
 
 
-def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, group_rows: int = GROUP_ROWS, max_group_rows: int = MAX_GROUP_ROWS) -> DataFrame:
-    """Packs the frame of ``token_pieces``: its columns plus sequence_id and offset. Sequence ids are round, group
-    and bin in one number. Materialises one narrow row per piece for each round, in the shared folder."""
+def _pack_together(rows: DataFrame, counts: dict[int, int], capacity: int, grp: int) -> DataFrame:
+    """One packing of all ``rows``, whose lengths are counted in ``counts``."""
+    ranges, bins = fit_histogram(counts, capacity)
+    bound = bins_needed(counts, capacity)
+    shared = rows.sparkSession.sparkContext.broadcast(np.array(ranges, np.int64).reshape(-1, 5))
+    ranked = global_rank(rows.withColumn("_down", -F.col("length")), ["_down", "doc_id", "piece", "ids_crc32"], "_rank").select(*rows.columns, "_rank")
+    names = [*rows.columns, "grp", "bin", "offset", "part_sequences", "part_bound", "released"]
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in rows.schema.fields) + ", " + _PLACED
+
+    def run(batches: Iterator[pa.RecordBatch]):
+        table = shared.value
+        for batch in batches:
+            rank = batch.column(batch.num_columns - 1).to_numpy()
+            first, length, start, each, base = table[np.searchsorted(table[:, 0], rank, "right") - 1].T
+            at = rank - first
+            same = lambda v: pa.array(np.full(len(rank), v))
+            made = [same(grp), pa.array(start + at // each), pa.array(base + at % each * length), same(bins), same(bound), same(False)]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *made], names=names)
+
+    return ranked.mapInArrow(run, schema)
+
+
+def pack_pieces(pieces: DataFrame, capacity: int = CAPACITY, group_rows: int = GROUP_ROWS) -> DataFrame:
+    """Packs the frame of ``token_pieces``: its columns plus sequence_id, offset, and the certificate of the partition
+    that a piece was packed in: part_sequences (how many it has) and part_bound (how many it needs at least). Sequence
+    ids are group and bin in one number. Materialises one narrow row per piece twice, in the shared folder."""
     id_type = pieces.schema["doc_id"].dataType.simpleString()
     cols = ["doc_id", "piece", "start", "length", "ids_crc32"]
-    # copies of one id are numbered inside the hash of their own piece, so equal rows stay apart
-    base = Materialised(pieces.select(*cols), "pieces")
-    counted = base.df.groupBy(*cols).agg(F.count(F.lit(1)).alias("n"))
-    numbered = counted.select(*cols, F.explode(F.sequence(F.lit(0), (F.col("n") - 1).cast("int"))).alias("copy"))
-    full = numbered.filter(F.col("length") >= capacity).withColumn("sequence_id", F.monotonically_increasing_id().bitwiseOR(F.lit(1 << 62))).withColumn("offset", F.lit(0).cast("bigint"))
-    schema = f"doc_id {id_type}, piece int, copy int, start bigint, length bigint, ids_crc32 bigint, grp int, bin int, offset bigint, released boolean, bins bigint"
-    rest = numbered.filter(F.col("length") < capacity)
+    made = ["sequence_id", "offset", "part_sequences", "part_bound"]
+    base = Materialised(pieces.select(*cols), "pieces").df
+    one = F.lit(1).cast("bigint")
+    full = base.filter(F.col("length") >= capacity).select(*cols, F.monotonically_increasing_id().bitwiseOR(F.lit(1 << 62)).alias("sequence_id"), F.lit(0).cast("bigint").alias("offset"), one.alias("part_sequences"), one.alias("part_bound"))
+    rest = base.filter(F.col("length") < capacity)
     # one row per length under the capacity: bounded by it
-    by_length = dict(rest.groupBy("length").count().collect())
-    n, least, settled = sum(by_length.values()), bins_needed(by_length, capacity), 0
-    placed = []
-    for round_ in range(16):
-        size = min(group_rows * 4**round_, max_group_rows)
-        groups = max(1, -(-n // size))
-        final = groups == 1 or size == max_group_rows
-        dealt = rest.withColumn("grp", F.expr(f"cast(pmod(xxhash64({round_}, doc_id, piece, copy), {groups}) as int)"))
-        done = Materialised(dealt.groupBy("grp").applyInPandas(_pack_group(capacity, final), schema), f"round{round_}")
-        totals = done.df.groupBy("grp").agg(F.first("bins").alias("bins"), F.first("released").alias("released")).groupBy("released").agg(F.sum("bins")).collect()
-        bins = {r[0]: r[1] for r in totals}
-        final = final or settled + sum(bins.values()) <= least
-        settled += bins.get(False, 0)
-        kept = done.df if final else done.df.filter(~F.col("released"))
-        placed.append(kept.withColumn("sequence_id", F.lit(round_).cast("bigint") * F.lit(1 << 56) + F.col("grp").cast("bigint") * F.lit(1 << 24) + F.col("bin")))
-        if final:
-            break
-        again = done.df.filter("released").count()
-        if not again:
-            break
-        rest, n = done.df.filter("released").select(*cols, "copy"), again
-    out = full.select(*cols, "sequence_id", "offset")
-    for part in placed:
-        out = out.unionByName(part.select(*cols, "sequence_id", "offset"))
-    return out
+    counts = dict(rest.groupBy("length").count().collect())
+    groups = max(1, -(-sum(counts.values()) // group_rows))
+    # dealt by place in the stored table, so that rows that repeat an id don't meet in one group
+    dealt = rest.withColumn("grp", F.expr(f"pmod(xxhash64(monotonically_increasing_id()), {groups})"))
+    done = Materialised(dealt.groupBy("grp").applyInPandas(_pack_group(capacity), f"doc_id {id_type}, piece int, start bigint, length bigint, ids_crc32 bigint, {_PLACED}"), "packed").df
+    parts = done.groupBy("released", "grp").agg(F.first("part_sequences").alias("n")).groupBy("released").agg(F.sum("n")).collect()
+    bins = {r[0]: r[1] for r in parts}
+    packed = done
+    if bins.get(True) and sum(bins.values()) > bins_needed(counts, capacity):
+        again = dict(done.filter("released").groupBy("length").count().collect())
+        if fit_histogram(again, capacity)[1] < bins[True]:
+            packed = done.filter("not released").unionByName(_pack_together(done.filter("released").select(*cols), again, capacity, groups))
+    numbered = packed.withColumn("sequence_id", F.col("grp") * F.lit(1 << 24) + F.col("bin"))
+    return full.unionByName(numbered.select(*cols, *made))
 
 
 def pack_documents(df: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, end_id: int = END_ID, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, piece, start, length, ids_crc32, sequence_id, offset for every piece of every text."""
+    """doc_id, piece, start, length, ids_crc32, sequence_id, offset and the certificate for every piece of every text."""
     return pack_pieces(token_pieces(df, tokenizer_path, capacity, end_id, id_col, text_col), capacity)

@@ -3,6 +3,7 @@
 import base64
 import hashlib
 import random
+import struct
 import zlib
 from itertools import pairwise
 
@@ -17,7 +18,7 @@ ODD = [None, "", " ", "\n", "a", "Hello, world.", "  two  spaces\n\nlines \t tab
 
 def texts(n=300, seed=4):
     rng = random.Random(seed)
-    parts = ["a", "the", " ", "  ", "\n", "\t", "'s", "é", "日本", "22", "!", "...", "\xa0", "\U0001f600", "xyz", ", ", ". ", "Ing", "ation"]
+    parts = ["<|endoftext|>", "<|", "|>", "!!", "(", "_", "%%", "a", "the", " ", "  ", "\n", "\t", "'s", "é", "日本", "22", "!", "...", "\xa0", "\U0001f600", "xyz", ", ", ". ", "Ing", "ation"]
     return ODD + ["".join(rng.choice(parts) for _ in range(rng.randint(0, 40))) for _ in range(n)]
 
 
@@ -91,13 +92,15 @@ def test_prefix_table_appends_and_edits(coder):
         assert c.fits(left, right)
 
 
-def test_word_codec_is_the_library():
+def test_word_codec_is_the_library(monkeypatch):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(P.path("word_bpe_49k.json"))
-    t.encode_special_tokens = True
     codec = packing.WordCodec(P.path("word_bpe_49k.json"), capacity=50)
-    rows = texts(600)
+    monkeypatch.setattr(packing, "BLOCK_CHARS", 40)
+    named = ["hello <|endoftext|> world", "<|startoftext|>a<|endoftext|>b.", "(hi!) #$x%% _a_ <|x|> it's", "a" * 50 + " b" * 50]
+    rows = texts(900) + named
+    assert codec.ids(named[0]) == struct.pack("<3I", 3306, 49407, 1002)
     for text, got in zip(rows, codec.ids_of(rows), strict=True):
         ids = t.encode(text or "", add_special_tokens=False).ids
         assert got == b"".join(i.to_bytes(4, "little") for i in ids), text
@@ -138,6 +141,43 @@ def test_packing_exchange_between_groups(spark):
     bound, alone = packing.bins_needed(sizes, 100), sum(len(packing.best_fit(sorted(sizes[i::15], reverse=True), 100)[1]) for i in range(15))
     whole = len(packing.best_fit(sorted(sizes, reverse=True), 100)[1])
     assert max(fills.values()) <= 100 and bound <= len(fills) < alone and len(fills) <= 1.03 * whole
+    parts = {r["sequence_id"] >> 24: (r["part_sequences"], r["part_bound"]) for r in got}
+    assert sum(n for n, _ in parts.values()) == len(fills) and all(least <= n for n, least in parts.values())
+    for part, (n, least) in parts.items():
+        own = [r["length"] for r in got if r["sequence_id"] >> 24 == part]
+        assert least == packing.bins_needed(own, 100) and n == len({r["sequence_id"] for r in got if r["sequence_id"] >> 24 == part})
+
+
+def test_equal_rows_do_not_share_a_group(spark):
+    pieces = spark.range(3000).selectExpr("7L doc_id", "0 piece", "0L start", "30L length", "9L ids_crc32")
+    got = packing.pack_pieces(pieces, capacity=100, group_rows=100).collect()
+    places = {}
+    for r in got:
+        places.setdefault(r["sequence_id"], set()).add(r["offset"])
+    assert len(got) == 3000 and len(places) == 1000 and all(x == {0, 30, 60} for x in places.values())
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_histogram_packing_is_best_fit_decreasing(seed):
+    rng = random.Random(seed)
+    cap = rng.choice([7, 64, 100, 1000])
+    sizes = sorted((min(cap - 1, int(rng.paretovariate(0.8))) for _ in range(rng.randint(1, 2000))), reverse=True)
+    counts = {s: sizes.count(s) for s in set(sizes)}
+    ranges, bins = packing.fit_histogram(counts, cap)
+    assert bins == len(packing.best_fit(sizes, cap)[1])
+    spans = {}
+    for i, (first, length, start, each, base) in enumerate(ranges):
+        end = ranges[i + 1][0] if i + 1 < len(ranges) else len(sizes)
+        for rank in range(first, end):
+            assert sizes[rank] == length
+            spans.setdefault(start + (rank - first) // each, []).append((base + (rank - first) % each * length, length))
+    assert set(spans) == set(range(bins))
+    for places in spans.values():
+        at = 0
+        for offset, length in sorted(places):
+            assert offset == at
+            at += length
+        assert at <= cap
 
 
 def test_bounds_never_exceed_an_exact_packing():
