@@ -2,6 +2,7 @@
 
 import random
 import re
+import time
 from collections import Counter
 
 import duckdb
@@ -282,14 +283,24 @@ def test_line_dedup(spark):
         rows.append((i, "\n".join(lines)))
     rows.append((0, rows[4][1]))
     rows += [(2000, "nine times")] * 12 + [(2001 + i, "nine times") for i in range(8)]
-    df = spark.createDataFrame([(i, t, 5) for i, t in rows], "doc_id bigint, text string, _n_dropped int").drop("_n_dropped")
-    kept = line_dedup.deduplicate(df)
-    got = kept.select("doc_id", F.col("_n_lines").alias("n_lines"), F.col("_n_dropped").alias("n_dropped"), F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256")).toPandas()
+    clashing = ["doc", "words", "lines", "c0", "h1", "place", "text_hash", "own_hash", "TEXT", "_doc"]
+    df = spark.createDataFrame([(i, t, *range(10)) for i, t in rows], "doc_id bigint, text string, " + ", ".join(f"{c} int" for c in clashing))
+    plain = line_dedup.deduplicate(df)
+    assert plain.columns == df.columns and {tuple(r[2:]) for r in plain.collect()} == {tuple(range(10))}
+    with pytest.raises(ValueError):
+        line_dedup.deduplicate(df.withColumnRenamed("doc", "n_lines"), with_bitmap=True)
+    df = df.toDF("doc_id", "text", *[f"x{i}" for i in range(10)]).select("doc_id", "text")
+    kept = line_dedup.deduplicate(df, with_bitmap=True)
+    got = kept.select("doc_id", "n_lines", "n_dropped", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256")).toPandas()
     documents = df.toPandas()  # noqa: F841
     want = duckdb.connect().execute(queries.OP9_SQL).df()
     as_rows = lambda f: sorted(f[["doc_id", "n_lines", "n_dropped", "kept_sha256"]].astype(str).itertuples(index=False, name=None))
     assert as_rows(got) == as_rows(want) and got["n_dropped"].sum() > 0
     assert line_dedup.deduplicate(df.limit(0)).count() == 0
+    for r in kept.filter("n_dropped > 0").collect():
+        words = dict(r["keep_bitmap"])
+        assert all(bits != line_dedup.ALL_KEPT for bits in words.values())
+        assert sum(63 - bits.bit_count() for bits in words.values()) == r["n_dropped"]
     plan = kept._jdf.queryExecution().toString()
     assert not re.search("Python|Pandas|Arrow", plan)
 
@@ -320,6 +331,30 @@ def test_pipeline(spark, sf_dir):
     assert packed.select("doc_id").distinct().count() == len(set(roots))
 
 
+def test_line_dedup_is_linear_in_lines(spark):
+    rng = random.Random(8)
+    lines = [f"line {i} {rng.random()}" if i % 3 else f"shared {i % 50}" for i in range(120_000)]
+    rows = [(0, "\n".join(lines))] + [(1 + i, "\n".join(f"shared {j}" for j in range(50))) for i in range(12)]
+    begin = time.time()
+    got = {r["doc_id"]: r for r in line_dedup.deduplicate(documents(spark, rows), with_bitmap=True).collect()}
+    assert got[0]["text"] == "\n".join(x for x in lines if not x.startswith("shared")) and got[0]["n_dropped"] == 40_000
+    assert got[1]["text"] == "" and got[1]["n_lines"] == 50 and time.time() - begin < 25
+
+
+def test_line_keys_stay_apart():
+    """Lower-casing bytes taken as Latin-1 letters tells any two keys apart that differ in more than A-Z."""
+    rng = random.Random(3)
+    pool = ["Ã", "ã", "É", "é", "\u00e0", "\u08e0", "日", "ß", "Z", "z", "\U0001f600", "Ā", "ÿ", "×", "\u0e00", "\u30a1"]
+    low = lambda t: t.encode().decode("latin-1").lower()
+    seen = {}
+    for _ in range(60_000):
+        t = "".join(rng.choice(pool) for _ in range(rng.randint(1, 4)))
+        plain = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in t)
+        assert seen.setdefault(low(t), plain) == plain and low(t) == low(plain)
+    every = [chr(c) for c in range(0x110000) if not 0xD800 <= c < 0xE000]
+    assert len({low(c) for c in every}) == len(every) - 26
+
+
 def test_first_occurrences_are_found_in_sorted_order(spark):
     texts = ["one\none\none", "one\ntwo", "two\nthree\nTwo "]
     lines = line_dedup.line_hashes(documents(spark, list(enumerate(texts))), "doc_id", "text", 1)
