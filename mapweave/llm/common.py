@@ -83,6 +83,21 @@ def filter_rows(df: DataFrame, inputs: list[str], factory: Callable[[], Callable
     return df.mapInArrow(run, df.schema)
 
 
+#: A key with more than one in so many of all rows is met by broadcast; there can't be more than this many such keys.
+HOT_SHARE = 1_000
+
+
+def join_split(left: DataFrame, right: DataFrame, keys: list[str], rows: str, total: int, how: str = "inner") -> DataFrame:
+    """``left`` joined with ``right``, which holds every key once with the number of its rows in ``left`` (column
+    ``rows``, dropped) of ``total``. Hot keys are broadcast, at most ``HOT_SHARE`` narrow rows whatever the size of the
+    data; the others meet by a shuffle in which no key has many rows. ``how``: inner or left_semi."""
+    hot = right.filter(F.col(rows) * HOT_SHARE > total).drop(rows)
+    rest = right.filter(F.col(rows) * HOT_SHARE <= total).drop(rows)
+    met = left.join(F.broadcast(hot), keys, how)
+    others = left.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(rest, keys, how)
+    return met.unionByName(others)
+
+
 class Generations:
     """A table of learnt values in two generations: when the current one is full it becomes the old one, and old values
     that are asked for again move over. Bounds memory; forgetting costs time and changes no result."""

@@ -5,8 +5,8 @@
 2. The rows are range-partitioned by hash and document, and sorted in each range by hash, document and place. One pass
    over a range meets the first occurrence of a key in a document and counts it; a key that a third of all lines
    have is spread over many ranges, and only its partial counts meet.
-3. Lines of common keys meet them again: keys with over a ``HOT_SHARE``-th of all lines (there can't be more than
-   ``HOT_SHARE`` of those) are broadcast, the others meet by a shuffle in which no key is large.
+3. Lines of common keys meet them again: hot keys are broadcast (there can't be more than a fixed number of them),
+   the others meet by a shuffle in which no key is large.
 4. Every document that loses lines gets a keep bitmap: an array of (word number, 63 bits), 1 where the line stays,
    compressed by leaving out the words in which all lines stay. Texts meet their bitmap at the end and give
    up the other lines, in time linear in their lines.
@@ -24,13 +24,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from mapweave.llm.common import Materialised
+from mapweave.llm.common import Materialised, join_split
 
 BLANKS = " \t\n\x0b\x0c\r"
 WORD_BITS = 63
 ALL_KEPT = (1 << WORD_BITS) - 1
 MIN_CHARS, MIN_DOCS = 1, 10
-HOT_SHARE = 1_000
 
 
 def lines_of(text: Column) -> Column:
@@ -71,10 +70,7 @@ def keep_bitmaps(df: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     Rows that repeat an id with other texts are told apart by ``text_hash``."""
     lines = Materialised(line_hashes(df, id_col, text_col, min_chars), "lines").df
     common = Materialised(common_keys(lines, min_docs), "common").df
-    total = lines.count()
-    hot = F.broadcast(common.filter(F.col("docs") * HOT_SHARE > total).select("h1", "h2"))
-    rest = common.filter(F.col("docs") * HOT_SHARE <= total).select("h1", "h2")
-    dropped = lines.join(hot, ["h1", "h2"], "left_semi").unionByName(lines.join(hot, ["h1", "h2"], "left_anti").join(rest, ["h1", "h2"], "left_semi"))
+    dropped = join_split(lines, common, ["h1", "h2"], "docs", lines.count(), "left_semi")
     bits = dropped.select("doc", "text_hash", F.floor(F.col("place") / WORD_BITS).cast("int").alias("word"), F.expr(f"shiftleft(1L, place % {WORD_BITS})").alias("bit"))
     words = bits.groupBy("doc", "text_hash", "word").agg((F.lit(ALL_KEPT) - F.bit_or("bit")).alias("bits"))
     return words.groupBy("doc", "text_hash").agg(F.sort_array(F.collect_list(F.struct("word", "bits"))).alias("words"))

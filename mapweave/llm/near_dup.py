@@ -1,22 +1,23 @@
 """Near-duplicate classes by order MinHash with banded alignment.
 
-A document is its sequence of five-word shingles (lower-cased words; fewer words make one shingle, no words make one
-of the bare text). Shingles are labelled with their occurrence number, so repeats differ. Each of ``TABLES`` hash
-functions takes the ``MINIMA`` smallest labelled shingles and keeps them in text order; the hash of that short
-sequence is a signature. A table mixes the labelled hashes with a seed of its own. Documents that share a signature are candidates.
+A document is its sequence of lower-cased words and, for the search, of five-word shingles (fewer words make one
+shingle, no words make one of the bare text). Shingles are labelled with their occurrence number, so repeats differ.
+Each of ``TABLES`` hash functions takes the ``MINIMA`` smallest labelled shingles and keeps them in text order; the
+hash of that short sequence is a signature. Documents that share a signature are candidates.
 
-Candidates are verified by aligning their shingle sequences in the band that a similarity of ``SIMILARITY`` allows:
-m aligned shingles of a and b give m / (|a| + |b| - m). It equals the shingle Jaccard index where shared shingles
-keep their order.
+Candidates are verified by aligning their words in the band that a similarity of ``SIMILARITY`` allows: m aligned
+words of texts of a and b words give m / max(a, b), which is edit similarity where words are replaced. A word that
+was edited costs one word here, and up to five of the shingles: pairs with few edits share signatures all the same.
 
 Equal word sequences are one node from the start. In every bucket all nodes first meet the bucket's smallest node.
-Buckets that still hold several components after that are dealt into bounded blocks. Two blocks at a time, an inverted
-index gives the shingles that texts of different components share, pairs that share enough are aligned, and only links
-that join components leave the task. So no candidate link between components is lost, and no bucket is expanded into
-its pairs.
+Buckets that still hold several components after that are dealt into bounded blocks. Two blocks at a time, counts of
+hashed words bound how many words two texts can share, pairs that can share enough are aligned, and only links that
+join components leave the task. So no candidate link between components is lost, and no bucket is expanded into its
+pairs. A bucket or head that many rows have is met in parts, so that no task gets all of them.
 
-Null and empty texts are equal texts. The class id is the smallest id of the class. Rows that repeat an id with
-another text are documents of their own; rows that repeat id and text are equal documents."""
+Null and empty texts are equal texts. The class id is the smallest id of the class (null before all others). Rows
+that repeat an id with another text are documents of their own; rows that repeat id and text are equal documents. An
+empty table gives an empty table. Texts are read whole. Other columns are not read, whatever their names."""
 
 from __future__ import annotations
 
@@ -29,13 +30,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mapweave.llm.common import Materialised, append_columns, ship_package
+from mapweave.llm.common import Generations, Materialised, append_columns, join_split, ship_package
 from mapweave.llm.fast_tokens import word_hashes
 
 SHINGLE, SIMILARITY = 5, 0.8
-TABLES, MINIMA = 10, 2
-#: A block of a bucket holds about so many rows or shingles at most.
-BLOCK_ROWS, BLOCK_SHINGLES = 1_024, 1_000_000
+TABLES, MINIMA = 16, 2
+#: A block of a bucket holds about so many rows or words at most; a head meets so many rows in one part.
+BLOCK_ROWS, BLOCK_WORDS, PART_ROWS = 1_024, 1_000_000, 1_024
+#: Counters of hashed words that bound what two texts of a block can share.
+SKETCH = 512
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -111,11 +114,11 @@ def signatures(h: np.ndarray, tables: int = TABLES, minima: int = MINIMA) -> lis
 
 
 def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float:
-    """Aligned shingles over the union; 0 once it is certain that the result is under ``least``."""
+    """Aligned words over the longer text's; 0 once it is certain that the result is under ``least``."""
     if len(a) > len(b):
         a, b = b, a
     n, m = len(a), len(b)
-    need = least / (1 + least) * (n + m)  # aligned shingles at least
+    need = least * m  # aligned words at least
     if n < need - 1e-9:
         return 0.0
     same = a == b[:n]
@@ -129,7 +132,7 @@ def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float
         return 0.0
     aligned = 0
     if x and y and most:
-        band = int((n + m) - 2 * need) + 1  # unaligned shingles at most, so no diagonal is farther
+        band = int(m - need) + 1  # unaligned words of either text at most, so no diagonal is farther
         places: dict[int, int] = {}
         for i, s in enumerate(x):
             places[s] = places.get(s, 0) | 1 << i
@@ -142,42 +145,58 @@ def similarity(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float
                 both = row & hit
                 row = ((row + both) | (row - both)) & full
         aligned = len(x) - row.bit_count()
-    total = head + tail + aligned
-    return total / (n + m - total)
+    return (head + tail + aligned) / m
+
+
+def words_in(blob: bytes) -> np.ndarray:
+    return np.frombuffer(blob, "<u4")
 
 
 def _fingerprints(df: DataFrame, id_col: str, text_col: str, tables: int, minima: int) -> DataFrame:
-    """doc, text_hash, node, n, signatures."""
+    """doc, text_hash, node, n (words), signatures, words. A task gives the signatures and words of a node with its first row
+    that has it, so that copies stay narrow (it may give them again once its bounded memory has turned)."""
 
     def factory():
         import xxhash
 
+        seen = Generations(200_000)
+
         def work(texts):
-            nodes, sizes, lists = [], [], []
+            seen.turn()
+            nodes, sizes, lists, blobs = [], [], [], []
             for text in texts:
                 words = words_of(text)
-                h = shingles(words)
-                nodes.append(xxhash.xxh3_128_hexdigest(words))
-                sizes.append(len(h))
-                lists.append(signatures(h, tables, minima))
-            return [nodes, sizes, lists]
+                node = xxhash.xxh3_128_digest(words)
+                fresh = bool(seen.missing([node]))
+                seen.current[node] = True
+                nodes.append(node)
+                sizes.append(len(words) // 4)
+                lists.append(signatures(shingles(words), tables, minima) if fresh else None)
+                blobs.append(words if fresh else None)
+            return [nodes, sizes, lists, blobs]
 
         return work
 
     source = df.select(F.col(f"`{id_col}`").alias("doc"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text")).withColumn("text_hash", F.xxhash64("text"))
-    return append_columns(source, ["doc", "text_hash"], ["text"], [("node", "string", pa.string()), ("n", "int", pa.int32()), ("signatures", "array<bigint>", pa.list_(pa.int64()))], factory)
+    fields = [("node", "binary", pa.binary()), ("n", "int", pa.int32()), ("signatures", "array<bigint>", pa.list_(pa.int64())), ("words", "binary", pa.binary())]
+    return append_columns(source, ["doc", "text_hash"], ["text"], fields, factory)
 
 
 def _verified(pairs: DataFrame, tokens: DataFrame, least: float) -> DataFrame:
-    """The pairs (a, b) whose texts align well enough."""
-    met = pairs.join(tokens.select(F.col("node").alias("a"), F.col("words").alias("wa")), "a").join(tokens.select(F.col("node").alias("b"), F.col("words").alias("wb")), "b").select("a", "b", "wa", "wb")
+    """The pairs (a, b) whose texts align well enough. A text a that many pairs have is sent once for each of its parts
+    of about ``PART_ROWS`` pairs."""
+    parts = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("rows")).withColumn("parts", F.ceil(F.col("rows") / PART_ROWS).cast("int"))
+    words = tokens.select(F.col("node").alias("a"), F.col("words").alias("wa"))
+    firsts = parts.join(words, "a").select("a", "wa", F.explode(F.expr("sequence(0, parts - 1)")).alias("part"))
+    dealt = join_split(pairs, parts, ["a"], "rows", pairs.count()).select("a", "b", F.expr("cast(pmod(xxhash64(b), parts) as int)").alias("part"))
+    met = dealt.join(tokens.select(F.col("node").alias("b"), F.col("words").alias("wb")), "b").join(firsts, ["a", "part"]).select("a", "b", "wa", "wb")
 
     def run(batches: Iterator[pa.RecordBatch]):
         for batch in batches:
-            keep = [similarity(shingles(x.as_py()), shingles(y.as_py()), least) >= least - 1e-12 for x, y in zip(batch.column(2), batch.column(3), strict=True)]
+            keep = [similarity(words_in(x.as_py()), words_in(y.as_py()), least) >= least - 1e-12 for x, y in zip(batch.column(2), batch.column(3), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return met.mapInArrow(run, "a string, b string")
+    return met.mapInArrow(run, "a binary, b binary")
 
 
 def components(edges: DataFrame, label: str = "components") -> DataFrame:
@@ -188,8 +207,8 @@ def components(edges: DataFrame, label: str = "components") -> DataFrame:
     mark = print_(state)
     while mark[0]:
         both = state.df.unionByName(state.df.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("m", "u"))
-        large = both.join(low, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+        low = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("rows")).withColumn("m", F.least("m", "u"))
+        large = join_split(both, low, ["u"], "rows", 2 * mark[0]).filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct(F.col("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").filter("u <> v").distinct()
         after = Materialised(small, label)
@@ -202,28 +221,23 @@ def components(edges: DataFrame, label: str = "components") -> DataFrame:
     return state.df.select(F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(state.df.select(F.col("v").alias("node"), F.col("v").alias("comp")).distinct())
 
 
-def compare_blocks(rows: pd.DataFrame, least: float) -> list[tuple[str, str]]:
+def compare_blocks(rows: pd.DataFrame, least: float) -> list[tuple[bytes, bytes]]:
     """Links that join different components of a bucket, enough to span what they join. Rows: node, comp, n, words,
     blk, i, j; rows of block i meet rows of block j.
 
-    An inverted index over labelled shingles gives the exact number of shingles that two texts share, which bounds the
-    alignment; pairs that pass are aligned unless their components have been joined already."""
+    Two texts can't align more words than the smaller of their counts of words with the same hash, summed over a few
+    hundred hashes; pairs that can share enough are aligned unless their components have been joined already."""
     rows = rows.sort_values("node", ignore_index=True)
     blk, first, second = rows["blk"].to_numpy(), int(rows["i"].iloc[0]), int(rows["j"].iloc[0])
     comps = rows["comp"].tolist()
     if len(set(comps)) < 2:
         return []
-    ordered = [shingles(w) for w in rows["words"]]
-    sizes = np.array([len(h) for h in ordered])
-    owner = np.repeat(np.arange(len(rows)), sizes)
-    _, number = np.unique(np.concatenate([labelled(h) for h in ordered]), return_inverse=True)
-    by = np.argsort(number, kind="stable")
-    begin = np.searchsorted(number[by], np.arange(number.max() + 2))
-    holders = owner[by]
-    ends = np.cumsum(sizes)
-    parent: dict[str, str] = {c: c for c in comps}
-
-    def root(c: str) -> str:
+    texts = [words_in(w) for w in rows["words"]]
+    sizes = np.array([len(t) for t in texts])
+    sketch = np.stack([np.bincount(t % SKETCH, minlength=SKETCH) for t in texts]).astype(np.int32)
+    parent: dict[bytes, bytes] = {c: c for c in comps}
+
+    def root(c: bytes) -> bytes:
         while parent[c] != c:
             parent[c] = parent[parent[c]]
             c = parent[c]
@@ -235,14 +249,12 @@ def compare_blocks(rows: pd.DataFrame, least: float) -> list[tuple[str, str]]:
     for r in range(len(rows)):
         if comps[r] == big:
             continue
-        own = number[ends[r] - sizes[r] : ends[r]]
-        shared = np.bincount(np.concatenate([holders[begin[s] : begin[s + 1]] for s in own]), minlength=len(rows))
-        pool = shared / np.maximum(sizes + sizes[r] - shared, 1)
-        meets = (blk == second) if blk[r] == first else (blk == first)
-        if first == second:
-            meets[:] = True
-        for x in np.flatnonzero(meets & (pool >= least - 1e-9)).tolist():
-            if root(comps[r]) != root(comps[x]) and similarity(ordered[r], ordered[x], least) >= least - 1e-12:
+        need = least * np.maximum(sizes, sizes[r]) - 1e-9
+        meets = ((blk == second) if blk[r] == first else (blk == first)) if first != second else np.ones(len(rows), bool)
+        near = np.flatnonzero(meets & (np.minimum(sizes, sizes[r]) >= need))
+        near = near[np.minimum(sketch[near], sketch[r]).sum(axis=1) >= need[near]]
+        for x in near.tolist():
+            if root(comps[r]) != root(comps[x]) and similarity(texts[r], texts[x], least) >= least - 1e-12:
                 parent[root(comps[r])] = root(comps[x])
                 links.append((rows["node"][r], rows["node"][x]))
     return links
@@ -250,46 +262,58 @@ def compare_blocks(rows: pd.DataFrame, least: float) -> list[tuple[str, str]]:
 
 def classes(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: float = SIMILARITY, tables: int = TABLES, minima: int = MINIMA) -> DataFrame:
     """doc, text_hash, class_id, class_size, keeper for every row: the class, how many rows it has, and whether the
-    (id, text) of the row is the one that stands for it."""
+    (id, text) of the row is the one that stands for it. All that is stored on the way is deleted at the end."""
     ship_package(df.sparkSession)
-    prints = Materialised(_fingerprints(df, id_col, text_col, tables, minima), "prints").df
-    nodes = Materialised(prints.groupBy("node").agg(F.min(F.struct("doc", "text_hash")).alias("first"), F.count(F.lit(1)).alias("copies"), F.any_value("n").alias("n"), F.any_value("signatures").alias("signatures")), "nodes").df
+    stored: list[Materialised] = []
+
+    def keep(frame: DataFrame, label: str) -> DataFrame:
+        stored.append(Materialised(frame, label))
+        return stored[-1].df
+
+    prints = keep(_fingerprints(df, id_col, text_col, tables, minima), "prints")
+    one = F.count(F.lit(1))
+    nodes = keep(prints.groupBy("node").agg(F.min(F.struct("doc", "text_hash")).alias("first"), one.alias("copies"), F.any_value("n").alias("n"), F.any_value("signatures", True).alias("signatures")), "nodes")
     signed = nodes.select("node", "n", F.explode(F.array_distinct("signatures")).alias("sig"))
-    buckets = Materialised(signed.groupBy("sig").agg(F.count(F.lit(1)).alias("size"), F.min(F.struct("node", "n")).alias("head")).filter("size > 1"), "buckets").df
-    members = Materialised(signed.join(buckets, "sig").select("sig", "node", "n", "size", "head"), "members").df
-    wanted = members.select("node").distinct().join(nodes.select("node", "first"), "node").select("node", F.col("first.doc").alias("_doc"), F.col("first.text_hash").alias("_th"))
-    source = df.select(F.col(f"`{id_col}`").alias("doc"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text"))
-    texts = source.join(wanted.hint("shuffle_hash"), F.col("doc").eqNullSafe(F.col("_doc")) & (F.xxhash64("text") == F.col("_th"))).select("node", "text")
-    tokens = Materialised(append_columns(texts, ["node"], ["text"], [("words", "binary", pa.binary())], lambda: lambda ts: [[words_of(t) for t in ts]]).dropDuplicates(["node"]), "tokens").df
+    total = nodes.agg(F.coalesce(F.sum(F.size(F.array_distinct("signatures"))), F.lit(0))).first()[0]
+    buckets = keep(signed.groupBy("sig").agg(one.alias("size"), F.min(F.struct("node", "n")).alias("head")).filter("size > 1"), "buckets")
+    members = keep(join_split(signed, buckets.withColumn("rows", F.col("size")), ["sig"], "rows", total).select("sig", "node", "n", "size", "head"), "members")
+    wanted = members.select("node").distinct()
+    tokens = keep(prints.filter("words is not null").select("node", "words").join(wanted, "node", "left_semi").dropDuplicates(["node"]), "tokens")
 
     ratio = F.least("n", "head.n") >= F.lit(least) * F.greatest("n", "head.n") - 1e-9
-    stars = members.filter((F.col("node") != F.col("head.node")) & ratio).select(F.col("head.node").alias("a"), F.col("node").alias("b")).distinct()
-    links = Materialised(_verified(stars, tokens, least), "links").df
+    stars = keep(members.filter((F.col("node") != F.col("head.node")) & ratio).select(F.col("head.node").alias("a"), F.col("node").alias("b")).distinct(), "pairs")
+    links = keep(_verified(stars, tokens, least), "links")
     comps = components(links, "stars")
 
-    placed = members.filter("size > 2").select("sig", "node", "n").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    mixed = placed.groupBy("sig").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count(F.lit(1)).alias("size"), F.sum("n").alias("total")).filter("c0 <> c1")
-    blocks = F.greatest(F.ceil(F.col("size") / BLOCK_ROWS), F.ceil(F.col("total") / BLOCK_SHINGLES)).cast("int")
-    rest = placed.join(mixed.select("sig", blocks.alias("blocks")), "sig").withColumn("blk", F.expr("cast(pmod(xxhash64(node), blocks) as int)"))
+    placed = keep(members.filter("size > 2").select("sig", "node", "n", "size").join(comps, "node", "left").withColumn("comp", F.coalesce("comp", "node")), "placed")
+    mixed = placed.groupBy("sig").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), one.alias("rows"), F.sum("n").alias("words")).filter("c0 <> c1")
+    blocks = F.greatest(F.ceil(F.col("rows") / BLOCK_ROWS), F.ceil(F.col("words") / BLOCK_WORDS)).cast("int")
+    rest = join_split(placed, mixed.select("sig", "rows", blocks.alias("blocks")), ["sig"], "rows", total).withColumn("blk", F.expr("cast(pmod(xxhash64(node), blocks) as int)"))
     dealt = rest.withColumn("to", F.explode(F.expr("sequence(0, blocks - 1)"))).select("sig", "node", "n", "comp", "blk", F.least("blk", "to").alias("i"), F.greatest("blk", "to").alias("j"))
 
     def compare(rows: pd.DataFrame) -> pd.DataFrame:
         return pd.DataFrame(compare_blocks(rows, least), columns=["a", "b"], dtype=object)
 
-    more = Materialised(dealt.join(tokens, "node").groupBy("sig", "i", "j").applyInPandas(compare, "a string, b string"), "more").df
+    more = keep(dealt.join(tokens, "node").groupBy("sig", "i", "j").applyInPandas(compare, "a binary, b binary"), "more")
     final = components(links.unionByName(more), "classes") if more.limit(1).count() else comps
 
     named = nodes.select("node", "first", "copies").join(final, "node", "left").withColumn("comp", F.coalesce("comp", "node"))
-    heads = named.groupBy("comp").agg(F.min("first").alias("head"), F.sum("copies").alias("class_size"))
-    table = named.join(heads, "comp").select("node", "head", "class_size")
-    return prints.select("doc", "text_hash", "node").join(table, "node").select(
-        "doc", "text_hash", F.col("head.doc").alias("class_id"), "class_size", (F.col("doc").eqNullSafe(F.col("head.doc")) & (F.col("text_hash") == F.col("head.text_hash"))).alias("keeper")
-    )
+    heads = named.groupBy("comp").agg(F.min("first").alias("head"), F.sum("copies").alias("class_size"), one.alias("rows"))
+    table = join_split(named, heads, ["comp"], "rows", nodes.count()).select("node", "head", "class_size", F.col("copies").alias("rows"))
+    own = join_split(prints.select("doc", "text_hash", "node"), table, ["node"], "rows", prints.count())
+    out = Materialised(own.select("doc", "text_hash", F.col("head.doc").alias("class_id"), "class_size", (F.col("doc").eqNullSafe(F.col("head.doc")) & (F.col("text_hash") == F.col("head.text_hash"))).alias("keeper")), "near").df
+    for table_ in stored:
+        table_.drop()
+    return out
 
 
 def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row of each class with all its columns."""
-    heads = classes(df, id_col, text_col).filter("keeper").select(F.col("doc").alias("_doc"), F.col("text_hash").alias("_th")).distinct()
-    own = F.xxhash64(F.coalesce(F.col(f"`{text_col}`"), F.lit("")))
-    met = df.withColumn("_own", own).join(heads.hint("shuffle_hash"), F.col(f"`{id_col}`").eqNullSafe(F.col("_doc")) & (F.col("_own") == F.col("_th")))
-    return met.dropDuplicates(["_doc", "_th"]).select(*[F.col(f"`{c}`") for c in df.columns])
+    """One row of each class with all its columns, whatever their names."""
+    names = df.columns
+    # columns travel by place, so no name of theirs can meet one of these
+    own = df.toDF(*[f"c{i}" for i in range(len(names))])
+    doc, text = f"c{names.index(id_col)}", f"c{names.index(text_col)}"
+    key = lambda d, h: F.concat_ws(":", F.coalesce(d.cast("string"), F.lit("null")), h, d.isNull())
+    heads = classes(own, doc, text).filter("keeper").select(key(F.col("doc"), F.col("text_hash")).alias("key")).distinct()
+    met = own.withColumn("key", key(F.col(doc), F.xxhash64(F.coalesce(F.col(text), F.lit(""))))).join(heads, "key").dropDuplicates(["key"])
+    return met.select(*[F.col(f"c{i}").alias(name) for i, name in enumerate(names)])

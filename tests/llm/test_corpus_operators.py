@@ -147,13 +147,25 @@ def test_long_text_blocks_agree(monkeypatch):
 # --- near duplicates
 
 
-def shingle_set(t):
+def word_list(t):
     w = re.findall(r"\w+", (t or "").lower())
-    return frozenset(tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))) if w else frozenset([("", "".join((t or "").split()))])
+    return w or ["", "".join((t or "").split())]
+
+
+def aligned_share(a, b):
+    """Longest common subsequence over the longer list, by the plain table."""
+    row = [0] * (len(b) + 1)
+    for x in a:
+        new = [0]
+        for j, y in enumerate(b):
+            new.append(row[j] + 1 if x == y else max(row[j + 1], new[j]))
+        row = new
+    return row[-1] / max(len(a), len(b))
 
 
 def brute_classes(texts):
-    sets, parent = [shingle_set(t) for t in texts], list(range(len(texts)))
+    lists, parent = [word_list(t) for t in texts], list(range(len(texts)))
+    counts = [Counter(x) for x in lists]
 
     def root(x):
         while parent[x] != x:
@@ -162,7 +174,8 @@ def brute_classes(texts):
 
     for i in range(len(texts)):
         for j in range(i):
-            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+            most = max(len(lists[i]), len(lists[j]))
+            if root(i) != root(j) and sum((counts[i] & counts[j]).values()) >= 0.8 * most and aligned_share(lists[i], lists[j]) >= 0.8:
                 a, b = root(i), root(j)
                 parent[max(a, b)] = min(a, b)
     return [root(i) for i in range(len(texts))]
@@ -190,8 +203,27 @@ def test_near_duplicate_classes(spark):
     assert [got[i]["class_id"] for i in range(len(texts))] == brute_classes(texts)
     sizes = Counter(r["class_id"] for r in got.values())
     assert all(r["class_size"] == sizes[r["class_id"]] and r["keeper"] == (r["doc"] == r["class_id"]) for r in got.values())
-    kept = near_dup.keep_one(documents(spark, [*enumerate(texts), (7, texts[7])]))
-    assert sorted(r["doc_id"] for r in kept.collect()) == sorted(sizes)
+    clash = documents(spark, [*enumerate(texts), (7, texts[7])])
+    for name in ("_doc", "doc", "node", "key", "text_hash", "c0", "class_id", "TEXT"):
+        clash = clash.withColumn(name, F.lit(1)) if name != "TEXT" else clash.toDF(*clash.columns).select("*", F.lit(2).alias("TEXT"))
+    kept = near_dup.keep_one(clash)
+    assert kept.columns == clash.columns and sorted(r["doc_id"] for r in kept.collect()) == sorted(sizes)
+
+
+@pytest.mark.parametrize("rate", [0.01, 0.03, 0.06, 0.1])
+def test_edited_copies_are_found(spark, rate):
+    """Copies of 150 texts with a share of their words replaced, dropped or doubled: at least 0.95 meet their original."""
+    rng = random.Random(int(1000 * rate))
+    rows = []
+    for i in range(150):
+        base = sentence(rng, rng.randint(60, 400)).split()
+        copy = []
+        for w in base:
+            how = rng.random() / rate
+            copy += [w] if how >= 1 else [rng.choice(WORDS) + "q"] if how < 0.6 else [w, rng.choice(WORDS)] if how < 0.8 else []
+        rows += [(2 * i, " ".join(base)), (2 * i + 1, " ".join(copy))]
+    got = {r["doc"]: r["class_id"] for r in near_dup.classes(documents(spark, rows)).collect()}
+    assert sum(got[2 * i] == got[2 * i + 1] for i in range(150)) >= 0.95 * 150 and len(set(got.values())) >= 150
 
 
 def test_near_duplicates_of_no_rows(spark):
@@ -206,13 +238,7 @@ def test_alignment_against_a_table():
         for _ in range(rng.randint(0, 3)):
             b.insert(rng.randint(0, len(b)), rng.randrange(40))
         b = b or [1]
-        row = [0] * (len(b) + 1)
-        for x in a:
-            new = [0]
-            for j, y in enumerate(b):
-                new.append(row[j] + 1 if x == y else max(row[j + 1], new[j]))
-            row = new
-        exact = row[-1] / (len(a) + len(b) - row[-1])
+        exact = aligned_share(a, b)
         got = near_dup.similarity(np.array(a, np.uint64), np.array(b, np.uint64))
         assert abs(got - exact) < 1e-12 if exact >= 0.8 else got < 0.8
 
@@ -366,14 +392,14 @@ def test_first_occurrences_are_found_in_sorted_order(spark):
 
 
 def test_tables_order_shingles_independently():
-    """Pairs at similarity 0.8 (40 of 50 shingles shared): a table meets a pair with about 0.637, so ten tables miss
-    about 4 of 100,000 pairs where they are independent."""
+    """Pairs that share 30 of 50 shingles: a table meets a pair with about 0.355, so sixteen tables miss about 9 of
+    10,000 pairs where they are independent."""
     rng = np.random.default_rng(12)
     trials = 60_000
     lab = rng.integers(0, 1 << 64, (trials, 50), np.uint64)
     missed, met = np.ones(trials, bool), []
     for t in range(near_dup.TABLES):
-        hit = (np.argpartition(near_dup.table_keys(lab, t), 1, axis=1)[:, :2] < 40).all(axis=1)
+        hit = (np.argpartition(near_dup.table_keys(lab, t), 1, axis=1)[:, :2] < 30).all(axis=1)
         met.append(hit.mean())
         missed &= ~hit
-    assert all(abs(m - 0.637) < 0.01 for m in met) and missed.sum() <= 12
+    assert all(abs(m - 0.355) < 0.01 for m in met) and missed.sum() <= 90
