@@ -272,16 +272,47 @@ def test_top_k_search_is_exact(spark):
     rng = np.random.default_rng(4)
     rows = [(i, rng.normal(0, 0.2, 16).round(2).tolist()) for i in range(300)]
     rows += [(300, None), (301, [float("nan")] * 16), (302, [None] + [0.1] * 15), (303, [1.0]), (304, [2.0]), (305, [float("inf")] * 16), (7, rows[7][1]), (310, rows[5][1])]
-    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<float>")
-    got = topk.top_k(df, df.filter("vec_id % 50 = 0 or vec_id = 303"), 5, block_rows=64).collect()
-    fine = [(i, np.floor(256 * np.array(v, np.float32).astype(float)).astype(int)) for i, v in rows if v is not None and all(x is not None and np.isfinite(x) for x in v)]
-    for q in [i for i in range(0, 300, 50)] + [303]:
-        qv = dict(fine)[q]
-        best = sorted((-int(v @ qv), i) for i, v in fine if i != q and len(v) == len(qv))[:5]
-        assert [(r["score"], r["vec_id"]) for r in sorted((r for r in got if r["query_id"] == q), key=lambda r: r["rank"])] == [(-s, i) for s, i in best]
+    rows += [(311, [2.0**41, *[0.5] * 15]), (312, [-(2.0**60)] * 16), (313, [3e38] * 16), (314, [1e38] * 16), (315, [-3e38] * 16), (None, [0.1] * 16)]
+    df = spark.createDataFrame([(*r, 1, 2) for r in rows], "vec_id bigint, embedding array<float>, id int, v int")
+    asked = df.filter("vec_id % 50 = 0 or vec_id in (303, 311, 313)")
+    whole = lambda x: int(x) * 256 if abs(x) > 2**53 else int(np.floor(256 * x))
+    fine = [(i, [whole(x) for x in np.array(v, np.float32).astype(float).tolist()]) for i, v in rows if i is not None and v is not None and all(x is not None and np.isfinite(x) for x in v)]
+    for size in (4096, 16):
+        got = topk.top_k(df, asked, 5, block_rows=size).collect()
+        for q in [*range(0, 301, 50), 303, 311, 313]:
+            qv = dict(fine).get(q)
+            best = sorted((-sum(a * b for a, b in zip(v, qv, strict=True)), i) for i, v in fine if i != q and len(v) == len(qv))[:5] if qv else []
+            want = [(-s if -s < 2**63 and s < 2**63 else None, i) for s, i in best]
+            assert [(r["score"], r["vec_id"]) for r in sorted((r for r in got if r["query_id"] == q), key=lambda r: r["rank"])] == want, q
     assert topk.top_k(df.limit(0), df.limit(0)).count() == 0
 
 
+def test_top_k_of_repeated_queries(spark):
+    rows = [(1, [1.0, 0.0]), (2, [0.0, 1.0]), (3, [0.9, 0.1]), (50, [1.0, 0.0]), (50, [0.0, 1.0]), (50, [0.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    got = topk.top_k(df, df.filter("vec_id = 50"), 2).collect()
+    assert sorted((r["rank"], r["vec_id"], r["score"]) for r in got) == [(1, 1, 65536), (1, 2, 65536), (2, 3, 25 * 256), (2, 3, 230 * 256)]
+
+
+def test_blocks_that_cannot_reach_a_score_are_not_sent(spark):
+    rng = np.random.default_rng(2)
+    centres = rng.normal(0, 1, (8, 12))
+    rows = [(i, (centres[i % 8] * 4 + rng.normal(0, 0.02, 12)).tolist()) for i in range(1600)]
+    df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
+    found = topk.top_k(df, df.filter("vec_id % 50 = 0"), 5, block_rows=100)
+    assert found.count() == 32 * 5
+    pairs = spark.read.parquet(*[f for f in found.inputFiles() if "/pairs-" in f])
+    blocks = spark.read.parquet(*[f for f in found.inputFiles() if "/vectors-" in f]).groupBy("cell").count().count()
+    assert pairs.count() < 0.5 * blocks * blocks
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_order_keys_sort_like_numbers(seed):
+    rng = random.Random(seed)
+    numbers = [rng.randint(-(10 ** rng.randint(0, 90)), 10 ** rng.randint(0, 90)) for _ in range(400)] + [0, 9, -9, 10, -10, 99, -99, -100, 100]
+    assert sorted(numbers, key=topk.order_key) == sorted(numbers)
+
+
 # --- urls and lines, against SQL
 
 
