@@ -45,7 +45,10 @@ def append_columns(
     """Rows of ``df`` with the columns ``keep`` and new ``fields``. ``factory`` runs once per task and returns a
     function from lists of input values (one list per name of ``inputs``) to a list of columns, one per field."""
     ship_package(df.sparkSession)
-    source = df.select(*[F.col(f"`{c}`").alias(f"_k{i}") for i, c in enumerate(keep)], *[F.col(f"`{c}`").alias(f"_i{i}") for i, c in enumerate(inputs)])
+    # by place: names that differ in case only can't be told apart by the parser
+    own = df.toDF(*[f"c{i}" for i in range(len(df.columns))])
+    at = {c: f"c{df.columns.index(c)}" for c in [*keep, *inputs]}
+    source = own.select(*[F.col(at[c]).alias(f"_k{i}") for i, c in enumerate(keep)], *[F.col(at[c]).alias(f"_i{i}") for i, c in enumerate(inputs)])
     kept = [(c, df.schema[c].dataType.simpleString()) for c in keep]
     schema = ", ".join(f"`{n}` {t}" for n, t in [*kept, *[(n, t) for n, t, _ in fields]])
     names = [*keep, *[n for n, _, _ in fields]]

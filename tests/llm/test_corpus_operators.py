@@ -74,7 +74,14 @@ def test_quality_separates_and_covers(spark, corpus):
         if i in good:
             target.update(f)
     ratio = quality.log_ratio(np.array([raw[b] for b in range(quality.BUCKETS)], float), np.array([target[b] for b in range(quality.BUCKETS)], float))
-    assert all(abs(got[i]["weight"] - quality.weight(t, ratio)) < 1e-5 for i, t in texts.items())
+    plain = {i: sum(float(ratio[b]) - model.offset for b in quality.features(t).tolist()) for i, t in texts.items()}
+    assert all(abs(got[i]["weight"] - w) < 1e-3 for i, w in plain.items())
+    again = {r["doc_id"]: r for r in quality.resample(docs, labels).collect()}
+    assert again.keys() == got.keys()
+    for i, r in again.items():
+        assert r["selected"] == got[i]["selected"] and abs(r["weight"] - got[i]["weight"]) < 1e-6 and abs(r["sum"] - got[i]["sum"]) < 1e-6
+    means = {r["doc_id"]: r["weight"] for r in quality.resample(docs, labels, per="gram").collect()}
+    assert all(abs(means[i] - w / max(1, len(quality.features(texts[i])))) < 1e-5 for i, w in plain.items())
     kept = quality.keep_selected(docs, model)
     assert kept.columns == docs.columns and kept.count() == sum(r["selected"] for r in got.values())
 
@@ -104,6 +111,26 @@ def test_resampling_follows_the_weights():
     assert all(abs(first[x] / 4000 - v) < 0.04 for x, v in p.items()) and rng
 
 
+def test_inclusion_follows_the_importance_weights(spark):
+    """Over many seeds the share of draws that keep a document of a few words grows with its weight, as the draws of an
+    independent sampler do."""
+    rng = random.Random(6)
+    docs = documents(spark, [(i, " ".join(rng.choice(["good", "fine", "bad", "poor"]) for _ in range(6))) for i in range(60)])
+    labels = spark.createDataFrame([(i, int("good" in (r["text"] or "").split()[:2])) for i, r in enumerate(docs.collect())], "doc_id bigint, quality int")
+    rows = quality.resample(docs, labels, k=20, seed=1).collect()
+    weights = np.array([r["weight"] for r in rows])
+    ids = [r["doc_id"] for r in rows]
+    kept, drawn = np.zeros(60), np.zeros(60)
+    other = np.random.default_rng(4)
+    for seed in range(1500):
+        sums = weights + np.array([quality.gumbel(str(i), seed) for i in ids])
+        kept[np.argsort(-sums)[:20]] += 1
+        p = np.exp(weights - weights.max())
+        drawn[other.choice(60, 20, replace=False, p=p / p.sum())] += 1
+    assert np.abs(kept - drawn).max() / 1500 < 0.06 and weights.std() > 0.2
+    assert sum(r["selected"] for r in rows) >= 20 and np.corrcoef(kept, weights)[0, 1] > 0.8
+
+
 # --- toxicity
 
 
