@@ -5,7 +5,8 @@ list is the encoding of its bytes exactly when each neighbouring pair is the enc
 last token of a longer prefix is the one vocabulary entry that ends there and fits the stored last token before it.
 Appending bytes only adds entries, and an edit only re-computes entries behind it.
 
-Null texts count as empty: no tokens, zero bytes. Texts are read whole."""
+Null texts count as empty: no tokens, zero bytes. Repeated rows are encoded each, rows with a null id too. An empty
+table gives an empty table. Texts are read whole; other columns are not read."""
 
 from __future__ import annotations
 

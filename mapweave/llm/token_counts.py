@@ -5,7 +5,10 @@ piece of rank r scores -ln(r + 2.7) (Zipf's law), held as an integer so that eng
 is a run of non-space characters with the word mark in front. The best path maximises the score; ties go to fewer
 tokens, then to the longer last piece. A character outside the vocabulary costs one token for each UTF-8 byte.
 
-Null and empty texts count 0 tokens. Repeated rows are counted each. Texts are read whole."""
+Null and empty texts count 0 tokens. Repeated rows are counted each; a null id stays. An empty table gives an empty
+table. Texts are read whole. Other columns are not read. The trie is bounded by ``max_nodes`` at any time, inside a text
+too: it starts anew when a pre-token would pass the bound, and pre-tokens over ``LONG_WORD`` characters are counted
+beside it by a forward pass that keeps the last few scores only."""
 
 from __future__ import annotations
 
@@ -19,6 +22,7 @@ from mapweave.llm.common import append_columns
 
 MARK = "▁"
 SCALE = 1_000_000
+LONG_WORD = 10_000
 _models: dict = {}
 
 
@@ -82,17 +86,40 @@ class CountTrie:
         count = self.terminal[word] = tokens[node]
         return count
 
+    def count_long(self, word: str) -> int:
+        """Tokens of one pre-token by a forward pass over a window of as many scores as the longest piece has characters."""
+        text = MARK + word
+        window = [(0, 0)]  # score and tokens of the prefixes that end at depth - len(window) + 1 .. depth
+        for depth in range(1, len(text) + 1):
+            width = len(text[depth - 1].encode("utf-8", "replace"))
+            top, least = window[-1][0] + self.byte_score * width, window[-1][1] + width
+            for i, (before, used) in enumerate(window):
+                score = self.scores.get(text[depth - len(window) + i : depth])
+                if score is not None and (before + score > top or before + score == top and used + 1 < least):
+                    top, least = before + score, used + 1
+            window.append((top, least))
+            if len(window) > self.longest:
+                del window[0]
+        return window[-1][1]
+
     def total(self, text: str | None) -> int:
         """Tokens of a whole text."""
         words = (text or "").split()
         known = self.terminal
         fresh = set(words).difference(known)
+        if len(self.best) + len(fresh) + sum(map(len, fresh)) + 1 <= self.max_nodes and max(map(len, fresh), default=0) <= LONG_WORD:
+            for word in sorted(fresh):
+                self.count(word)
+            return sum(map(known.__getitem__, words))
+        counts = {word: known[word] for word in set(words).difference(fresh)}
         for word in sorted(fresh):
-            self.count(word)
-        total = sum(map(known.__getitem__, words))
-        if len(self.best) > self.max_nodes:
-            self.reset()
-        return total
+            if len(word) > min(LONG_WORD, self.max_nodes - 3):
+                counts[word] = self.count_long(word)
+                continue
+            if len(self.best) + len(word) + 1 > self.max_nodes:
+                self.reset()
+            counts[word] = self.count(word)
+        return sum(map(counts.__getitem__, words))
 
 
 def trie_for(model_file: str) -> CountTrie:

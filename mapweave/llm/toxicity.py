@@ -7,7 +7,10 @@ are calibrated on labelled rows kept out of training, and a decision threshold i
 
 Null and empty texts are scored like a text of one unknown word. Without rows of both labels the score is the share
 of positive labels (0 without rows) for every text. Repeated label rows of one id count once, the larger label
-wins. Bounds: at most ``POSITIVES`` and ``NEGATIVES`` labelled texts are collected for training."""
+wins; of the texts that repeat a labelled id the smallest is learnt from; labels of null id or null label are left out.
+Repeated rows are scored each, rows with a null id too. An empty table gives an empty table. Other columns stay as they
+are. Bounds of the training sample, and of nothing else: at most ``POSITIVES`` and ``NEGATIVES`` labelled texts are
+collected, of at most ``TRAIN_CHARS`` characters each (longer ones are left out of it whole)."""
 
 from __future__ import annotations
 
@@ -23,6 +26,7 @@ from mapweave.llm.common import append_columns, filter_rows, smallest_by_hash
 from mapweave.llm.fast_tokens import Tokens
 
 POSITIVES, NEGATIVES = 1_200, 1_800
+TRAIN_CHARS = 100_000
 ROWS, DIM, WIDTHS, FILTERS = 1 << 18, 8, (1, 2, 3), 8
 PAD = max(WIDTHS) - 1
 #: Words of a text that are convolved at a time; neighbouring blocks overlap, so that no window is lost.
@@ -32,8 +36,6 @@ SLICE_TEXTS = 256
 _opened: dict = {}
 
 
-
-
 def grams(tokens: Tokens, which: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Hash rows of the chosen tokens: each word itself and its 3- and 5-grams with end marks. Returns the rows, word
     after word, and how many each word has."""
@@ -240,7 +242,7 @@ def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str
         return net
     sample = smallest_by_hash(known.filter("_y = 1"), "_id", positives).unionByName(smallest_by_hash(known.filter("_y <> 1"), "_id", negatives))
     lang = F.col(lang_col) if lang_col else F.lit(None).cast("string")
-    rows = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), lang.alias("_lang")).join(F.broadcast(sample), "_id").dropDuplicates(["_id"]).collect()
+    rows = df.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_text"), lang.alias("_lang")).join(F.broadcast(sample), "_id").filter(F.coalesce(F.length("_text"), F.lit(0)) <= TRAIN_CHARS).groupBy("_id", "_y").agg(F.min(F.struct("_text", "_lang")).alias("one")).select("_id", "one._text", "one._lang", "_y").collect()
     rows = sorted(((zlib.crc32(f"fold:{r[0]}".encode()), r[1], r[2], int(r[3] == 1)) for r in rows), key=lambda r: (r[0], r[1] or ""))
     if len({r[3] for r in rows}) < 2:
         net.constant = n_pos / (n_pos + n_neg)

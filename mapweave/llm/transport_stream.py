@@ -5,7 +5,10 @@ continuity counters, stuffing in adaptation fields, a clock reference and the ra
 the program tables come before every key unit. Reading: program tables are parsed to find the elementary stream,
 continuity counters are checked, PES packets are reassembled, and time stamps are kept with the random-access points.
 
-Null and empty texts give one block of padding. Texts are stored whole; equal texts give equal streams."""
+Damaged streams give what is left of them: packets without a sync byte and repeats are skipped, counter gaps, broken
+tables and fields that pass their packet's end are counted. Null and empty texts give one block of padding. Texts are
+stored whole; equal texts give equal streams, and repeated rows are stored each. An empty table gives an empty table;
+null media give an empty payload. Other columns are not read."""
 
 from __future__ import annotations
 
@@ -107,6 +110,7 @@ class Stream:
     packets: int = 0
     counter_errors: int = 0
     table_errors: int = 0
+    field_errors: int = 0
     stamps: list[int] = field(default_factory=list)
     random_access: list[int] = field(default_factory=list)  # stamps of units that start a random-access point
 
@@ -133,7 +137,7 @@ def read_stream(data: bytes) -> Stream:
         if whole and pes[:3] == b"\x00\x00\x01" and len(pes) >= 9:
             length, head = int.from_bytes(pes[4:6], "big"), 9 + pes[8]
             stamp = -1
-            if pes[7] & 0x80:
+            if pes[7] & 0x80 and pes[8] >= 5 and len(pes) >= 14:
                 p = pes[9:14]
                 stamp = (p[0] >> 1 & 7) << 30 | p[1] << 22 | p[2] >> 1 << 15 | p[3] << 7 | p[4] >> 1
             found.stamps.append(stamp)
@@ -151,6 +155,9 @@ def read_stream(data: bytes) -> Stream:
         start, access, jump = at + 4, False, False
         if control & 0x20:
             size = data[start]
+            if size > PACKET - 5:  # a field that passes the packet's end
+                found.field_errors += 1
+                continue
             if size:
                 access, jump = bool(data[start + 1] & 0x40), bool(data[start + 1] & 0x80)
             start += 1 + size
@@ -175,10 +182,13 @@ def read_stream(data: bytes) -> Stream:
             if whole:
                 parts.append(data[start : at + PACKET])
         elif begins and (pid == 0 or pid in tables):
-            begin = start + 1 + data[start]
+            begin = start + 1 + data[start] if start < at + PACKET else at + PACKET
+            if begin + 3 > at + PACKET:  # no room for a section's head
+                found.field_errors += 1
+                continue
             size = (data[begin + 1] & 0x0F) << 8 | data[begin + 2]
-            section = data[begin : begin + 3 + size]
-            if crc_mpeg(section):
+            section = data[begin : min(begin + 3 + size, at + PACKET)]
+            if len(section) < 12 or crc_mpeg(section):
                 found.table_errors += 1
             elif pid == 0:
                 for i in range(8, len(section) - 4, 4):

@@ -2,19 +2,23 @@
 
 A url is expanded into expressions: every suffix of its host at label boundaries joined with the prefixes of its
 path. Expressions meet the rules in an equi-join on the first four bytes of their SHA-256; the full digest and the
-strings confirm a hit, and the longest rule wins (then the longer host, then the smaller string). Path prefixes are
+strings confirm a hit, and the longest rule wins (then the longer host, then the larger string). Path prefixes are
 made only at lengths that some rule has, so the expansion is complete and small.
 
 Null urls and urls without "://" have an empty host and path and meet rules with an empty host only if there are
-any. A rule's host must be a suffix at a label boundary; the path must start with the rule's. Repeated rows stay
-repeated. Rules are broadcast up to ``BROADCAST_RULES`` rows and joined by shuffle beyond."""
+any. A rule's host must be a suffix at a label boundary; the path must start with the rule's. Null hosts and paths of
+rules are empty. Rules that repeat a host and path count once; if their verdicts differ, the alphabetically first
+counts (allow before block). Repeated rows stay repeated, with a null id too. Without rules every url gets the default;
+an empty table gives an empty table. Other columns are not read. Rules are broadcast up to ``BROADCAST_BYTES`` bytes
+and joined by shuffle beyond."""
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-BROADCAST_RULES = 200_000
+#: Bytes of all rules that are sent to every worker at most.
+BROADCAST_BYTES = 32 << 20
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -45,7 +49,8 @@ def judge(df: DataFrame, rules: DataFrame, default: str = "allow", id_col: str =
         F.col("verdict").alias("_verdict"), F.translate(F.coalesce("host", F.lit("")), UPPER, LOWER).alias("_rhost"), F.coalesce("path", F.lit("")).alias("_rpath")
     ).groupBy("_rhost", "_rpath").agg(F.min("_verdict").alias("_verdict"))
     ruled = ruled.withColumn("_rdigest", F.sha2(F.concat_ws("\n", "_rhost", "_rpath"), 256)).withColumn("_short", _prefix(F.col("_rdigest")))
-    n_rules, lengths = ruled.agg(F.count(F.lit(1)), F.sort_array(F.collect_set(F.length("_rpath")))).first()
+    # besides the strings a row has its digest, short prefix and verdict, and an entry of the hash table
+    size, lengths = ruled.agg(F.coalesce(F.sum(F.octet_length("_rhost") + F.octet_length("_rpath") + 160), F.lit(0)), F.sort_array(F.collect_set(F.length("_rpath")))).first()
     lengths = lengths or [0]
     urls = df.select(F.col(f"`{id_col}`").alias("_id"), F.col(f"`{url_col}`").alias("_url"))
     # the result depends on id, host and path alone, so equal rows are judged once and counted
@@ -56,7 +61,7 @@ def judge(df: DataFrame, rules: DataFrame, default: str = "allow", id_col: str =
     prefixes = F.transform(F.filter(wanted, lambda n: n <= F.length("_path")), lambda n: F.substring(F.col("_path"), F.lit(1), n))
     pairs = base.withColumn("_h", F.explode(F.array_distinct(F.concat(suffixes, F.array(F.lit("")))))).withColumn("_p", F.explode(prefixes))
     hashed = pairs.withColumn("_digest", F.sha2(F.concat_ws("\n", "_h", "_p"), 256)).withColumn("_short", _prefix(F.col("_digest")))
-    side = F.broadcast(ruled) if n_rules <= BROADCAST_RULES else ruled
+    side = F.broadcast(ruled) if size <= BROADCAST_BYTES else ruled
     hits = hashed.join(side, "_short").filter((F.col("_digest") == F.col("_rdigest")) & (F.col("_h") == F.col("_rhost")) & (F.col("_p") == F.col("_rpath")))
     text = F.concat("_rhost", "_rpath")
     hit = F.struct(F.length(text).alias("size"), F.length("_rhost").alias("host_size"), text.alias("rule"), F.col("_verdict").alias("verdict"))

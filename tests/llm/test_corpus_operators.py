@@ -171,6 +171,67 @@ def test_long_text_blocks_agree(monkeypatch):
     assert np.allclose(whole, net.logits([text, None]))
 
 
+def plain_logit(net, text):
+    """The classifier word by word and window by window."""
+    tokens = toxicity.Tokens((text or "").lower(), False)
+    rows = [toxicity.grams(tokens, np.array([i]))[0] for i in range(len(tokens.starts))]
+    vectors = [net.embedding[r].sum(axis=0) / np.sqrt(np.float32(len(r))) for r in rows] or [np.zeros(toxicity.DIM)]
+    pooled = []
+    for filt in net.filters:
+        best = np.full(toxicity.FILTERS, -np.inf)
+        for at in range(len(vectors)):
+            best = np.maximum(best, sum(vectors[at + j] @ filt[j] for j in range(len(filt)) if at + j < len(vectors)))
+        pooled.append(best)
+    return float((np.concatenate(pooled) + net.bias) @ net.out + net.out_bias)
+
+
+def test_toxicity_forward_is_plain():
+    net, rng = toxicity.Net(), np.random.default_rng(2)
+    net.embedding[:] = rng.normal(0, 1, net.embedding.shape)
+    net.bias[:] = rng.normal(0, 1, net.bias.shape)
+    texts = [None, "", "one", "one two", "É!! x_1 日本", sentence(random.Random(5), 70)]
+    assert np.allclose(net.logits(texts), [plain_logit(net, t) for t in texts], atol=1e-3)
+
+
+def test_toxicity_steps_follow_the_gradient():
+    """One Adagrad step from a zero history tells the gradient of every parameter; it must be that of the plain loss."""
+    text, label = "grolk says that snavetch is a grolk and so on", 1
+    rate, history = 0.05, 1e-3
+    net, first = toxicity.Net(), toxicity.Net()
+    toxicity.train(net, [text], [label], [1.0], epochs=1, rate=rate)
+    # a step of rate 0 gives the state that the step began from
+    toxicity.train(first, [text], [label], [1.0], epochs=1, rate=0.0)
+
+    def loss():
+        return float(np.log1p(np.exp(-plain_logit(first, text))))
+
+    for name, params, after, before in [("bias", first.bias, net.bias, first.bias.copy()), ("out", first.out, net.out, first.out.copy()), ("filter", first.filters[1], net.filters[1], first.filters[1].copy())]:
+        moved = (before - after).ravel() / (0.5 * rate)
+        grad = moved * np.sqrt(history) / np.sqrt(np.maximum(1 - np.minimum(moved**2, 0.999999), 1e-9))
+        for i in range(0, params.size, 5):
+            at = np.unravel_index(i, params.shape)
+            kept, eps = params[at], 1e-2
+            params[at] = kept + eps
+            up = loss()
+            params[at] = kept - eps
+            down = loss()
+            params[at] = kept
+            want = (up - down) / (2 * eps)
+            assert abs(grad[i] - want) < 0.02 * max(1.0, abs(want)) + 0.005, (name, i)
+
+
+def test_toxicity_learns_alike_from_repeated_ids(spark):
+    rows = [(i, f"{'grolk bad' if i % 3 == 0 else 'fine day'} {sentence(random.Random(i), 12)}") for i in range(60)]
+    labels = spark.createDataFrame([(i, int(i % 3 == 0)) for i in range(60)] + [(None, 1), (3, None)], "doc_id bigint, toxic int")
+    extra = [(3, "another text"), (None, "no id"), (6, None)]
+    one = toxicity.fit(documents(spark, rows + extra), labels)
+    two = toxicity.fit(documents(spark, (rows + extra)[::-1]).repartition(7), labels)
+    assert np.array_equal(one.embedding, two.embedding) and one.thresholds == two.thresholds
+    assert toxicity.score(documents(spark, []), one).count() == 0
+    clash = documents(spark, rows + extra).withColumn("_text", F.lit(1)).withColumn("score", F.lit(2)).withColumn("_id", F.lit(3))
+    assert toxicity.keep_clean(clash, one).columns == clash.columns and toxicity.score(clash, one).count() == 63
+
+
 # --- near duplicates
 
 
@@ -355,6 +416,15 @@ def test_url_rules(spark):
     assert as_rows(got) == as_rows(want)
 
 
+def test_rules_that_differ_and_no_rows(spark):
+    pages = spark.createDataFrame([(1, "http://a.com/x", 0), (1, "http://a.com/x", 0), (None, "http://b.com/", 0), (3, None, 0)], "page_id bigint, url string, _id int")
+    rules = url_rules.rules_frame(spark, [("block", "a.com", "/"), ("allow", "a.com", "/"), ("block", "b.com", None)])
+    got = sorted(((r["page_id"] or 0, r["rule"], r["verdict"]) for r in url_rules.judge(pages, rules).collect()), key=str)
+    assert got == [(0, "b.com", "block"), (1, "a.com/", "allow"), (1, "a.com/", "allow"), (3, None, "allow")]
+    assert url_rules.judge(pages.limit(0), rules).count() == 0
+    assert {r["verdict"] for r in url_rules.judge(pages, rules.limit(0)).collect()} == {"allow"}
+
+
 def test_line_dedup(spark):
     rng = random.Random(2)
     shared = ["License text here", "  Menu | Home  ", "ÉCOLE x", "\x0b\t"]
@@ -439,6 +509,17 @@ def test_line_keys_stay_apart():
     assert len({low(c) for c in every}) == len(every) - 26
 
 
+def test_pipeline_stages_keep_clashing_columns_and_empty_tables(spark, sf_dir):
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    names = ["_doc", "_id", "_text", "c0", "node", "words", "weight", "sum", "key", "lines"]
+    docs = docs.limit(60).select("*", *[F.lit(i).alias(n) for i, n in enumerate(names)])
+    for name, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.limit(0), sf_dir).count() == 0, name
+        if name != "packing":
+            kept = stage(spark, docs, sf_dir)
+            assert kept.columns == docs.columns and all(tuple(r[-10:]) == tuple(range(10)) for r in kept.collect()), name
+
+
 def test_first_occurrences_are_found_in_sorted_order(spark):
     texts = ["one\none\none", "one\ntwo", "two\nthree\nTwo "]
     lines = line_dedup.line_hashes(documents(spark, list(enumerate(texts))), "doc_id", "text", 1)

@@ -23,7 +23,8 @@ def texts(n=300, seed=4):
 
 
 def frame(spark, rows):
-    return spark.createDataFrame(list(enumerate(rows)), "doc_id bigint, text string")
+    """Documents with extra columns whose names the operators use inside."""
+    return spark.createDataFrame([(i, t, 0, 1, 2, 3) for i, t in enumerate(rows)], "doc_id bigint, text string, c0 int, _k0 int, grp int, length int")
 
 
 def test_token_counts_match_a_forward_pass_per_word(spark):
@@ -50,6 +51,34 @@ def test_token_counts_match_a_forward_pass_per_word(spark):
     assert got == {i: plain(t) for i, t in enumerate(rows)}
 
 
+def test_trie_is_bounded_inside_a_text():
+    path = P.path("piece_bpe_32k.model")
+    scores = token_counts.piece_scores(path)
+    rng = random.Random(2)
+    words = ["".join(rng.choice("etaoinshrdlé日") for _ in range(rng.randint(1, 12))) for _ in range(3000)]
+    text = " ".join([*words, *words, "x" * 30_000, "thereinafter" * 2_000])
+    wide, narrow = token_counts.CountTrie(scores, max_nodes=10_000_000), token_counts.CountTrie(scores, max_nodes=400)
+    most, count = 0, narrow.count
+
+    def watched(word):
+        nonlocal most
+        out = count(word)
+        most = max(most, len(narrow.best))
+        return out
+
+    narrow.count = watched
+    assert narrow.total(text) == wide.total(text) and most <= 400
+    assert all(wide.count_long(w) == wide.count(w) for w in words[:300] + ["", "thereinafter" * 40])
+
+
+def test_operators_on_no_rows(spark):
+    none = frame(spark, []).select("doc_id", "text")
+    assert token_counts.token_counts(none, P.path("piece_bpe_32k.model")).count() == 0
+    assert byte_bpe.encode_and_decode(none, P.path("byte_bpe_multi_50k.tiktoken"), P.PATTERN, ("n_tokens",)).count() == 0
+    assert packing.pack_documents(none, P.path("word_bpe_49k.json")).count() == 0
+    assert transport_stream.to_media(none).count() == 0
+
+
 @pytest.fixture(scope="module")
 def coder():
     return byte_bpe.coder_for(P.path("byte_bpe_multi_50k.tiktoken"), P.PATTERN)
@@ -212,6 +241,13 @@ def test_transport_stream_damage():
     broken = transport_stream.read_stream(packets[0][:9] + b"\x5a" + packets[0][10:] + data[188:])
     assert broken.table_errors >= 1
     assert transport_stream.read_stream(b"").payload == b""
+    rng = random.Random(5)
+    for trial in range(6000):  # damage anywhere, cut off anywhere: never an exception
+        bad = bytearray(data[: rng.choice([188 * 3, 188 * 8, rng.randint(0, 2000)])])
+        for _ in range(rng.choice([1, 1, 2, 5, 40])):
+            if bad:
+                bad[rng.randrange(len(bad))] = rng.choice([0, 0xFF, rng.randrange(256)])
+        transport_stream.read_stream(bytes(bad))
 
 
 def test_stream_packets_follow_the_standard():
