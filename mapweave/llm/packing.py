@@ -37,9 +37,9 @@ END_ID = 1
 #: Remainders that one task packs at a time.
 GROUP_ROWS = 4_000
 #: Characters that are split and looked up at a time.
-BLOCK_CHARS = 1 << 23
-#: Rows whose texts are held as Python strings at a time.
-SLICE = 4_096
+BLOCK_CHARS = 1 << 22
+#: Rows whose ids are held at a time.
+SLICE = 2_048
 _BLANK = re.compile("[ \t-\r]")
 _codecs: dict = {}
 
@@ -101,8 +101,8 @@ class WordCodec:
         for chunk, before, word, after in marked:
             table[chunk] = table[before] + table[word] + table[after]
 
-    def _block(self, texts: list[str]) -> list[bytes]:
-        split = pc.ascii_split_whitespace(pa.array(texts, pa.large_string()))
+    def _block(self, texts: pa.Array) -> list[bytes]:
+        split = pc.ascii_split_whitespace(texts)
         coded = split.values.dictionary_encode()
         chunks, codes = coded.dictionary.to_pylist(), coded.indices.to_numpy()
         self.table.turn()
@@ -119,29 +119,30 @@ class WordCodec:
         bounds = np.concatenate([[0], ends])[split.offsets.to_numpy()].tolist()
         return [ids[a:b].tobytes() for a, b in zip(bounds, bounds[1:], strict=False)]
 
-    def ids_of(self, texts: list[str | None]) -> list[bytes]:
-        """Little-endian ids of each text. Longer texts are cut at white space into blocks."""
-        out: list[list[bytes]] = [[] for _ in texts]
-        owners, block, size = [], [], 0
-
-        def flush() -> None:
-            for owner, ids in zip(owners, self._block(block), strict=True):
-                out[owner].append(ids)
-
-        for row, text in enumerate(texts):
-            at, text = 0, text or ""
-            while at < len(text):
-                blank = _BLANK.search(text, at + BLOCK_CHARS)
-                part = text[at : blank.start()] if blank else text[at:]
-                owners.append(row)
-                block.append(part)
-                at, size = at + len(part), size + len(part)
-                if size >= BLOCK_CHARS:
-                    flush()
-                    owners, block, size = [], [], 0
-        if block:
-            flush()
-        return [b"".join(parts) for parts in out]
+    def ids_of(self, texts: pa.Array | list[str | None]) -> list[bytes]:
+        """Little-endian ids of each text. Texts go in blocks of about ``BLOCK_CHARS`` bytes; longer ones are cut at white
+        space into blocks of their own."""
+        column = pc.fill_null(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.large_string()), "")
+        sizes = pc.binary_length(column).to_numpy(zero_copy_only=False).tolist()
+        out: list[bytes] = []
+        begin, total = 0, 0
+        for row, size in enumerate([*sizes, BLOCK_CHARS]):
+            if total + size >= BLOCK_CHARS or row == len(sizes):
+                if row > begin:
+                    out += self._block(column.slice(begin, row - begin))
+                begin, total = row, 0
+            if row < len(sizes) and size >= BLOCK_CHARS:
+                text, at, parts = column[row].as_py(), 0, []
+                while at < len(text):
+                    blank = _BLANK.search(text, at + BLOCK_CHARS)
+                    part = text[at : blank.start()] if blank else text[at:]
+                    parts += self._block(pa.array([part], pa.large_string()))
+                    at += len(part)
+                out.append(b"".join(parts))
+                begin, total = row + 1, 0
+            else:
+                total += size
+        return out
 
     def ids(self, text: str | None) -> bytes:
         return self.ids_of([text])[0]
@@ -166,7 +167,7 @@ def token_pieces(df: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, e
             for at in range(0, batch.num_rows, SLICE):
                 part = batch.slice(at, SLICE)
                 rows, piece, start, length, crc, lists = [], [], [], [], [], []
-                for row, found in enumerate(codec.ids_of(part.column(1).to_pylist())):
+                for row, found in enumerate(codec.ids_of(part.column(1))):
                     ids = found + end
                     for k, begin in enumerate(range(0, len(ids), 4 * capacity)):
                         chunk = ids[begin : begin + 4 * capacity]
@@ -183,6 +184,8 @@ def token_pieces(df: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, e
                     arrays.append(pa.array(lists, pa.list_(pa.int32())))
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(arrays, names=names)
+        # a worker process lives on after its task: what it learnt is given back
+        codec.table = Generations(codec.table.capacity)
 
     return df.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text")).mapInArrow(run, schema)
 
