@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 from collections.abc import Callable, Iterable, Iterator
 
@@ -19,6 +20,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def give_back() -> None:
+    """Returns what a task has freed to the system: worker processes outlive their tasks, several share an executor."""
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):
+        trim(0)
+
+
 class Materialised:
     """A frame written as Parquet in the shared folder: cuts lineage and survives lost executors."""
 
@@ -63,6 +71,7 @@ def append_columns(
                 made = work(*[part.column(n_keep + i).to_pylist() for i in range(part.num_columns - n_keep)])
                 arrays = [x if isinstance(x, pa.Array) else pa.array(x, type=t) for x, t in zip(made, types, strict=True)]
                 yield pa.RecordBatch.from_arrays([*[part.column(i) for i in range(n_keep)], *arrays], names=names)
+        give_back()
 
     return source.mapInArrow(run, schema)
 
@@ -82,6 +91,7 @@ def filter_rows(df: DataFrame, inputs: list[str], factory: Callable[[], Callable
                 kept = part.filter(pa.array(mask, type=pa.bool_()))
                 if kept.num_rows:
                     yield pa.RecordBatch.from_arrays(kept.columns, names=names)
+        give_back()
 
     return df.mapInArrow(run, df.schema)
 

@@ -29,7 +29,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mapweave.llm.common import Generations, Materialised, ship_package
+from mapweave.llm.common import Generations, Materialised, give_back, ship_package
 from mapweave.operators.pack import global_rank
 
 CAPACITY = 4096
@@ -186,6 +186,7 @@ def token_pieces(df: DataFrame, tokenizer_path: str, capacity: int = CAPACITY, e
                 yield pa.RecordBatch.from_arrays(arrays, names=names)
         # a worker process lives on after its task: what it learnt is given back
         codec.table = Generations(codec.table.capacity)
+        give_back()
 
     return df.select(F.col(f"`{id_col}`").alias("doc_id"), F.col(f"`{text_col}`").alias("text")).mapInArrow(run, schema)
 
