@@ -10,8 +10,8 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
+from mapweave.operators.pack import global_rank
 from mapweave.store import ship_package
 
 
@@ -90,17 +90,20 @@ def cluster_bands(df: DataFrame, k: int, rounds: int = 20, distance: str = "mid"
         for label in range(int(labels.max()) + 1):
             own = labels == label
             out.append((grp, "b", None, label, up[own].max(axis=0).tolist(), lo[own].min(axis=0).tolist(), int(counts[own].sum())))
-        made = pd.DataFrame(out, columns=["grp", "kind", "pid", "label", "up", "lo", "cnt"])
-        return made.astype({"pid": "Int64", "cnt": "Int64"})
+        # ids of 62 bits: never by way of doubles
+        grps, kinds, pids, numbers, ups, los, cnts = zip(*out, strict=True)
+        return pd.DataFrame({"grp": grps, "kind": kinds, "pid": pd.array(pids, "Int64"), "label": numbers, "up": pd.Series(ups, dtype=object), "lo": pd.Series(los, dtype=object), "cnt": pd.array(cnts, "Int64")})
 
     return df.select("grp", "pid", "up", "lo", "cnt").groupBy("grp").applyInPandas(work, CLUSTERED)
 
 
 def kmeans_relational(df: DataFrame, k: int, rounds: int) -> DataFrame:
     """(grp, pid, label) of (grp, pid, point) rows with joins and aggregates only; ``rounds`` rounds unrolled."""
-    w = Window.partitionBy("grp")
     mean = F.round(F.aggregate("point", F.lit(0.0), lambda a, v: a + v) / F.size("point"), 9)
-    points = df.withColumn("r", F.row_number().over(w.orderBy(mean, "pid")) - 1).withColumn("n", F.count(F.lit(1)).over(w))
+    # one order of all groups gives every rank, so a group of any size needs no worker of its own
+    ranked = global_rank(df.withColumn("_mean", mean), ["grp", "_mean", "pid"], "_r").drop("_mean")
+    sizes = ranked.groupBy("grp").agg(F.min("_r").alias("_first"), F.count(F.lit(1)).alias("n"))
+    points = ranked.join(sizes, "grp").withColumn("r", F.col("_r") - F.col("_first")).drop("_r", "_first")
     kk = F.least(F.lit(k), F.col("n"))
     picks = F.transform(F.sequence(F.lit(0), (kk - 1).cast("int")), lambda j: F.floor((2 * j + 1) * F.col("n") / (2 * kk)))
     centres = points.withColumn("j", F.array_position(picks, F.col("r").cast("bigint")) - 1).filter("j >= 0").select("grp", F.col("j").cast("int").alias("j"), F.col("point").alias("c"))

@@ -26,6 +26,17 @@ def overlaps(q: list, r: list) -> Column:
     return (_c(r[0]) <= _c(q[2])) & (_c(r[2]) >= _c(q[0])) & (_c(r[1]) <= _c(q[3])) & (_c(r[3]) >= _c(q[1]))
 
 
+#: Views that are sent to every worker at most (40 bytes each).
+VIEW_LIMIT = 100_000
+
+
+def sent(views: DataFrame) -> DataFrame:
+    """view_id and the rectangle as vxlo, vylo, vxhi, vyhi, to be sent to all workers; the number of views is checked."""
+    if views.count() > VIEW_LIMIT:
+        raise ValueError(f"more than {VIEW_LIMIT} views at a time; take them in batches")
+    return F.broadcast(views.select("view_id", *[F.col(c).alias(f"v{c}") for c in RECT]))
+
+
 def point_in(q: list, x: Column, y: Column) -> Column:
     return (x >= _c(q[0])) & (x <= _c(q[2])) & (y >= _c(q[1])) & (y <= _c(q[3]))
 

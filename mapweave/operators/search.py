@@ -12,6 +12,9 @@ from mapweave.operators.distance import dist_sp, dist_ts
 from mapweave.operators.geometry import mindist, overlaps, point_in, rect_cols
 from mapweave.operators.tree import Tree
 
+#: Places of a grid cell that one part of a join holds.
+CELL_ROWS = 2_000
+
 
 def series_lit(values: list[float]) -> Column:
     return F.array(*[F.lit(float(v)) for v in values])
@@ -68,15 +71,21 @@ def topk_hybrid(tree: Tree, x: float, y: float, query: list[float], alpha: float
 
 
 def join_hybrid(df: DataFrame, eps_sp: float, theta: float) -> DataFrame:
-    """a, b, dist of pairs within ``eps_sp`` in place and ``theta`` in shape: equi-join on grid cells of side eps_sp
-    (each row also visits half of its neighbour cells), then the exact tests."""
+    """a, b, dist (a < b) of pairs within ``eps_sp`` in place and ``theta`` in shape: equi-join of places on grid cells of
+    side eps_sp, each place visiting its own cell and four neighbours (the other four visit it), then the test of the
+    places; values are fetched for the pairs that pass it only. A cell of more than ``CELL_ROWS`` places is met in parts."""
     side = float(eps_sp)
-    cells = df.select("series_id", "x", "y", "values", F.floor(F.col("x") / side).cast("bigint").alias("ci"), F.floor(F.col("y") / side).cast("bigint").alias("cj"))
-    steps = F.array(*[F.struct(F.lit(i).alias("di"), F.lit(j).alias("dj")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
-    left = cells.select(F.col("series_id").alias("a"), F.col("x").alias("ax"), F.col("y").alias("ay"), F.col("values").alias("av"), "ci", "cj")
-    right = cells.withColumn("s", F.explode(steps)).select(F.col("series_id").alias("b"), F.col("x").alias("bx"), F.col("y").alias("by"), F.col("values").alias("bv"), (F.col("ci") + F.col("s.di")).alias("ci"), (F.col("cj") + F.col("s.dj")).alias("cj"))
-    near = left.join(right, ["ci", "cj"]).filter((F.col("a") < F.col("b")) & (dist_sp(F.col("ax"), F.col("ay"), F.col("bx"), F.col("by")) <= eps_sp))
-    return near.select("a", "b", dist_ts(F.col("av"), F.col("bv")).alias("dist")).filter(F.col("dist") <= theta)
+    places = df.select("series_id", "x", "y", F.floor(F.col("x") / side).cast("bigint").alias("ci"), F.floor(F.col("y") / side).cast("bigint").alias("cj"))
+    # a cell in this table has over CELL_ROWS places, so the table is that much smaller than the set
+    full = places.groupBy("ci", "cj").agg(F.ceil(F.count(F.lit(1)) / CELL_ROWS).cast("int").alias("parts")).filter("parts > 1")
+    steps = F.array(*[F.struct(F.lit(i).alias("di"), F.lit(j).alias("dj")) for i, j in ((0, 0), (0, 1), (1, -1), (1, 0), (1, 1))])
+    left = places.join(full, ["ci", "cj"], "left").select(F.col("series_id").alias("p"), F.col("x").alias("px"), F.col("y").alias("py"), "ci", "cj", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)).alias("part"))
+    visits = places.withColumn("s", F.explode(steps)).select(F.col("series_id").alias("q"), F.col("x").alias("qx"), F.col("y").alias("qy"), (F.col("ci") + F.col("s.di")).alias("ci"), (F.col("cj") + F.col("s.dj")).alias("cj"), ((F.col("s.di") == 0) & (F.col("s.dj") == 0)).alias("home"))
+    right = visits.join(full, ["ci", "cj"], "left").withColumn("part", F.pmod(F.xxhash64("q"), F.coalesce("parts", F.lit(1))).cast("int")).drop("parts")
+    near = left.join(right, ["ci", "cj", "part"]).filter((~F.col("home") | (F.col("p") < F.col("q"))) & (dist_sp(F.col("px"), F.col("py"), F.col("qx"), F.col("qy")) <= eps_sp))
+    pairs = near.select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b"))
+    values = lambda n: df.select(F.col("series_id").alias(n), F.col("values").alias(f"{n}v"))
+    return pairs.join(values("a"), "a").join(values("b"), "b").select("a", "b", dist_ts(F.col("av"), F.col("bv")).alias("dist")).filter(F.col("dist") <= theta)
 
 
 def search_haar(df: DataFrame, view, query: list[float], theta: float, keep: int = 8) -> DataFrame:

@@ -10,6 +10,7 @@ from pyspark.sql.window import Window
 
 from mapweave.operators import band as B
 from mapweave.operators.cluster import cluster_bands
+from mapweave.operators.geometry import point_in, sent
 from mapweave.operators.traverse import depth_for, point_id, traverse
 from mapweave.operators.tree import Tree
 from mapweave.schemas import BUNDLE_STEP, RECT
@@ -31,7 +32,7 @@ def cluster_emitted(emitted: DataFrame, k: int, rounds: int = 20, weight: str =
     kept = materialise(emitted, "emitted")
     points = kept.select(F.col("view_id").alias("grp"), point_id().alias("pid"), "up", "lo", "cnt")
     made = materialise(cluster_bands(points, k, rounds, "mid", weight, "support", init), "clustered")
-    labels = made.filter("kind = 'm'").select(F.col("grp").alias("view_id"), F.floor(F.col("pid") / BUNDLE_STEP).alias("node_id"), (F.col("pid") % BUNDLE_STEP).cast("int").alias("node_bundle"), F.col("label").alias("bundle"))
+    labels = made.filter("kind = 'm'").select(F.col("grp").alias("view_id"), F.expr(f"pid div {BUNDLE_STEP}").alias("node_id"), (F.col("pid") % BUNDLE_STEP).cast("int").alias("node_bundle"), F.col("label").alias("bundle"))
     bundles = made.filter("kind = 'b'").select(F.col("grp").alias("view_id"), F.col("label").alias("bundle"), "up", "lo", B.mid(F.col("up"), F.col("lo")).alias("mid"), F.col("cnt").alias("support"))
     rects = kept.select("view_id", "node_id", F.col("bundle").alias("node_bundle"), *RECT, "cnt")
     regions = rects.join(labels, ["view_id", "node_id", "node_bundle"]).groupBy("view_id", "bundle", *RECT).agg(F.sum("cnt").alias("cnt"))
@@ -97,16 +98,25 @@ def density_class(regions: DataFrame, how: str = "quantile", cuts: tuple[float,
 
 
 def draw_mode(tree: Tree, views: DataFrame, max_items: int = 50) -> DataFrame:
-    """view_id, n, mode: single series up to ``max_items`` in the view, aggregates beyond."""
-    v = views.select("view_id", *[F.col(c).alias(f"v{c}") for c in RECT])
-    inside = v.join(tree.members.select("x", "y"), (F.col("x") >= F.col("vxlo")) & (F.col("x") <= F.col("vxhi")) & (F.col("y") >= F.col("vylo")) & (F.col("y") <= F.col("vyhi")), "left")
-    n = inside.groupBy("view_id").agg(F.count("x").alias("n"))
+    """view_id, n, mode: single series up to ``max_items`` in the view, aggregates beyond. Places stay where they are: the
+    views are sent to them, counted there, and views without a series come back by an outer join of counts."""
+    q = [F.col(f"v{c}") for c in RECT]
+    inside = tree.members.select("x", "y").join(sent(views), point_in(q, F.col("x"), F.col("y")))
+    found = inside.groupBy("view_id").agg(F.count(F.lit(1)).alias("n"))
+    n = views.select("view_id").join(found, "view_id", "left").select("view_id", F.coalesce("n", F.lit(0).cast("bigint")).alias("n"))
     return n.withColumn("mode", F.when(F.col("n") <= max_items, "series").otherwise("aggregate"))
 
 
 def pattern_centroids(tree: Tree, views: DataFrame, summary: Summary) -> DataFrame:
-    """Count and mean place of the series of each bundle, from members."""
-    return bundle_extent(summary.regions).select("view_id", "bundle", "cnt", "cx", "cy")
+    """view_id, bundle, cnt, cx, cy: count and mean place of the series of each bundle, from members. ``bundle_extent`` gives
+    the weighted centre of the rectangles, which needs no members."""
+    rows = None
+    for b in range(summary.bundles.agg(F.coalesce(F.max("bundle") + 1, F.lit(0))).first()[0]):
+        one = bundle_members(tree, summary, b).select("view_id", F.lit(b).alias("bundle"), "x", "y")
+        rows = one if rows is None else rows.unionByName(one)
+    if rows is None:
+        return summary.bundles.select("view_id", "bundle", F.col("support").alias("cnt"), F.lit(0.0).alias("cx"), F.lit(0.0).alias("cy"))
+    return rows.groupBy("view_id", "bundle").agg(F.count(F.lit(1)).alias("cnt"), F.avg("x").alias("cx"), F.avg("y").alias("cy"))
 
 
 def bundle_members(tree: Tree, summary: Summary, bundle: int) -> DataFrame:

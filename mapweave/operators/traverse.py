@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from mapweave.operators import geometry
 from mapweave.operators.cluster import cluster_bands
 from mapweave.operators.geometry import contains, overlaps, point_in, rect_cols
 from mapweave.operators.tree import Tree
@@ -17,6 +18,8 @@ from mapweave.schemas import BUNDLE_STEP, LEVEL_STEP, PARENT_RECT, RECT
 MODES = ("from_root", "prose_start", "as_printed")
 POLICIES = ("drop", "whole", "refine")
 _V = ["vxlo", "vylo", "vxhi", "vyhi"]
+#: Side of the grid that serves more views than are sent to every worker.
+GRID = 64
 
 
 def _views(views: DataFrame) -> DataFrame:
@@ -54,8 +57,19 @@ def _emit_rule(tree: Tree, mode: str, early_stop: bool) -> Column:
 
 
 def _met(tree: Tree, views: DataFrame, mode: str) -> DataFrame:
+    """Nodes that views overlap. Views are sent to all workers up to ``VIEW_LIMIT`` of them (checked); beyond, nodes and
+    views meet by the cells of a grid over the extent, a pair in the cell of the lower corner of its intersection."""
     nodes = _with_grandparents(tree) if mode == "as_printed" else tree.nodes
-    return nodes.join(F.broadcast(_views(views)), overlaps([F.col(v) for v in _V], rect_cols()))
+    q = [F.col(v) for v in _V]
+    if views.count() <= geometry.VIEW_LIMIT:
+        return nodes.join(F.broadcast(_views(views)), overlaps(q, rect_cols()))
+    x0, y0, x1, y1 = tree.nodes.filter(F.col("level") == tree.height).select(*RECT).first()
+    wide, high = (x1 - x0) / GRID or 1.0, (y1 - y0) / GRID or 1.0
+    cell = lambda c, start, step: F.floor(F.least(F.greatest((c - start) / step, F.lit(0.0)), F.lit(GRID - 1.0))).cast("int")
+    spread = lambda df, r: df.withColumn("_i", F.explode(F.sequence(cell(r[0], x0, wide), cell(r[2], x0, wide)))).withColumn("_j", F.explode(F.sequence(cell(r[1], y0, high), cell(r[3], y0, high))))
+    both = spread(nodes, rect_cols()).join(spread(_views(views), q), ["_i", "_j"]).filter(overlaps(q, rect_cols()))
+    own = (F.col("_i") == cell(F.greatest(F.col("xlo"), q[0]), x0, wide)) & (F.col("_j") == cell(F.greatest(F.col("ylo"), q[1]), y0, high))
+    return both.filter(own).drop("_i", "_j")
 
 
 def emitted_nodes(tree: Tree, views: DataFrame, mode: str = "from_root", early_stop: bool = True, max_depth: int | None = None) -> DataFrame:
@@ -138,10 +152,10 @@ def traverse(tree: Tree, views: DataFrame, mode: str = "from_root", leaf_policy:
     if leaf_policy == "refine" and max_depth is None:
         inside = tree.members.join(cut.select("view_id", F.col("node_id").alias("leaf_id"), *_V), "leaf_id").filter(point_in([F.col(v) for v in _V], F.col("x"), F.col("y")))
         # one clustering per (view, leaf): both numbers in one key
-        key = F.col("view_id") * LEVEL_STEP + F.col("leaf_id")
+        key = F.col("view_id") * LEVEL_STEP + F.col("leaf_id")  # up to 2^23 views
         made = cluster_bands(inside.select(key.alias("grp"), F.col("series_id").alias("pid"), F.col("values").alias("up"), F.col("values").alias("lo"), F.lit(1).cast("bigint").alias("cnt")), tree.params.k0, tree.params.rounds, tree.params.band_distance).filter("kind = 'b'")
         boxes = inside.groupBy("view_id", "leaf_id").agg(F.min("x").alias("xlo"), F.min("y").alias("ylo"), F.max("x").alias("xhi"), F.max("y").alias("yhi"))
-        fine = made.withColumn("view_id", F.floor(F.col("grp") / LEVEL_STEP)).withColumn("leaf_id", F.col("grp") % LEVEL_STEP).join(boxes, ["view_id", "leaf_id"])
+        fine = made.withColumn("view_id", F.expr(f"grp div {LEVEL_STEP}")).withColumn("leaf_id", F.col("grp") % LEVEL_STEP).join(boxes, ["view_id", "leaf_id"])
         out = out.unionByName(fine.select("view_id", F.col("leaf_id").alias("node_id"), F.col("label").alias("bundle"), *RECT, "up", "lo", "cnt"))
     return out
 

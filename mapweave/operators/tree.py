@@ -149,6 +149,8 @@ def validate(tree: Tree) -> DataFrame:
         n.filter((F.col("n_entries") > tree.params.M) | ((F.col("level") < root) & (F.col("n_entries") < tree.params.m))).select(F.lit("fill").alias("rule"), "node_id"),
         n.filter((F.col("level") < root - 1) & ~((F.col("xlo") >= F.col("pxlo")) & (F.col("ylo") >= F.col("pylo")) & (F.col("xhi") <= F.col("pxhi")) & (F.col("yhi") <= F.col("pyhi")))).select(F.lit("nesting").alias("rule"), "node_id"),
     ]
+    bad.append(b.groupBy("node_id", "bundle").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select(F.lit("repeated").alias("rule"), "node_id"))
+    bad.append(n.groupBy("node_id").agg(F.count(F.lit(1)).alias("k")).filter("k > 1").select(F.lit("repeated").alias("rule"), "node_id"))
     if tree.params.paa is None:
         over = b.filter("parent_bundle is not null").join(n.select("node_id", "parent_id"), "node_id").select("node_id", "parent_id", "parent_bundle", F.col("up").alias("u"), F.col("lo").alias("l"))
         pairs = over.join(b.select(F.col("node_id").alias("parent_id"), F.col("bundle").alias("parent_bundle"), "up", "lo"), ["parent_id", "parent_bundle"])

@@ -14,7 +14,7 @@ from mapweave.operators.distance import dist_sp, dist_ts, max_dist_sp, max_dist_
 from mapweave.operators.geometry import views_frame
 from mapweave.operators.tree import contained_counts
 from mapweave.plans import sql as S
-from mapweave.plans.trees import packed_of, share_views, tree_of
+from mapweave.plans.trees import packed_of, share_views, stamp, tree_of
 from mapweave.schemas import RECT, SMALL, TreeParams
 from mapweave.sources import series
 
@@ -406,14 +406,14 @@ _answers: dict = {}
 
 
 def _summary(spark, sf_dir, **options):
-    key = (spark.sparkContext.applicationId, sf_dir, tuple(sorted(options.items())))
+    key = (spark.sparkContext.applicationId, stamp(spark, sf_dir), tuple(sorted(options.items())))
     if key not in _answers:
         t = tree_of(spark, sf_dir)
         _answers[key] = summarize.summarize(t, share_views(spark, t), K, ROUNDS, **options)
     return _answers[key]
 
 
-@registered(S.query(_SUM, "SELECT grp AS view_id, pid // 64 AS node_id, CAST(pid % 64 AS INTEGER) AS node_bundle, CAST(bundle AS INTEGER) AS bundle FROM final_m"))
+@registered(S.query(_SUM, f"SELECT grp AS view_id, pid // {S.KEY} AS node_id, CAST(pid % {S.KEY} AS INTEGER) AS node_bundle, CAST(bundle AS INTEGER) AS bundle FROM final_m"))
 def cluster_bundles(spark, sf_dir):
     return _summary(spark, sf_dir).labels.select("view_id", "node_id", "node_bundle", "bundle")
 
@@ -477,8 +477,8 @@ def draw_mode(spark, sf_dir):
 
 _DRILL = [
     *_SUM,
-    "down AS (SELECT m.grp AS view_id, m.pid FROM final_m m WHERE m.bundle = 0 UNION ALL SELECT d.view_id, l.pid FROM down d JOIN (" + " UNION ALL ".join(f"SELECT grp * 64 + bundle AS parent, pid FROM b{i}_m" for i in range(1, 4)) + ") l ON l.parent = d.pid)",
-    "dk_s AS MATERIALIZED (SELECT d.view_id AS grp, u.series_id AS pid, u.vals AS up, u.vals AS lo, u.vals AS arr, 1 AS cnt FROM down d JOIN b0_m m ON m.grp * 64 + m.bundle = d.pid JOIN users_week u ON u.series_id = m.pid)",
+    "down AS (SELECT m.grp AS view_id, m.pid FROM final_m m WHERE m.bundle = 0 UNION ALL SELECT d.view_id, l.pid FROM down d JOIN (" + " UNION ALL ".join(f"SELECT grp * {S.KEY} + bundle AS parent, pid FROM b{i}_m" for i in range(1, 4)) + ") l ON l.parent = d.pid)",
+    f"dk_s AS MATERIALIZED (SELECT d.view_id AS grp, u.series_id AS pid, u.vals AS up, u.vals AS lo, u.vals AS arr, 1 AS cnt FROM down d JOIN b0_m m ON m.grp * {S.KEY} + m.bundle = d.pid JOIN users_week u ON u.series_id = m.pid)",
     *S.kmeans("dk", "dk_s", 2, ROUNDS),
     *S.banded("dd", "dk_s", "dk", "support"),
 ]
@@ -491,7 +491,7 @@ def drill_down(spark, sf_dir):
     return flat(out, ["view_id", "bundle", "cnt"], ["up", "lo"])
 
 
-_SLICED = [*S.users_week(), *S.bundles("users_week", M, K0, ROUNDS), *_UVIEWS, *S.WALK, f"em AS MATERIALIZED (SELECT grp, pid, up, lo, {S.MID} AS arr, cnt FROM (SELECT w.view_id AS grp, b.node_id * 64 + b.bundle AS pid, b.up[1:24] AS up, b.lo[1:24] AS lo, b.cnt FROM emitted w JOIN bundles b ON b.node_id = w.node_id))", *S.kmeans("fk", "em", K, ROUNDS), *S.banded("final", "em", "fk", "support")]
+_SLICED = [*S.users_week(), *S.bundles("users_week", M, K0, ROUNDS), *_UVIEWS, *S.WALK, f"em AS MATERIALIZED (SELECT grp, pid, up, lo, {S.MID} AS arr, cnt FROM (SELECT w.view_id AS grp, b.node_id * {S.KEY} + b.bundle AS pid, b.up[1:24] AS up, b.lo[1:24] AS lo, b.cnt FROM emitted w JOIN bundles b ON b.node_id = w.node_id))", *S.kmeans("fk", "em", K, ROUNDS), *S.banded("final", "em", "fk", "support")]
 
 
 @registered(S.query(_SLICED, _LEGEND))
@@ -549,7 +549,7 @@ _QUERY = [*S.users_week(), "box AS MATERIALIZED (SELECT min(x) AS x0, min(y) AS
 
 def _question(spark, sf_dir):
     """Query series (the smallest id's), its place, the view, and a threshold at the 0.4 quantile of its distances."""
-    key = (spark.sparkContext.applicationId, sf_dir, "question")
+    key = (spark.sparkContext.applicationId, stamp(spark, sf_dir), "question")
     if key not in _answers:
         s = series.users_week(spark, sf_dir)
         first = s.orderBy("series_id").first()
@@ -681,13 +681,98 @@ def delete_batch(spark, sf_dir):
     return _root_band(maintain.delete(t, t.members.filter("series_id % 7 = 0").select("series_id")))
 
 
+@registered(S.query([*S.users_week(), *S.bundles("users_week", M, K0, ROUNDS, halve=True)], S.flat("bundles", "node_id, CAST(level AS INTEGER) AS level, CAST(bundle AS INTEGER) AS bundle, cnt")))
+def bundles_halved(spark, sf_dir):
+    """All bundles of the variant whose resolution halves and whose bundles double from level to level."""
+    t = tree_of(spark, sf_dir, "users_week", TreeParams(m=SMALL.m, M=M, k0=K0, rounds=ROUNDS, paa="halve"))
+    return flat(t.bundles, ["node_id", "level", "bundle", "cnt"], ["up", "lo"])
+
+
+_CELLS = [
+    *S.users_week(), *_UVIEWS,
+    "c AS MATERIALIZED (SELECT CAST(floor(x / 20.0) AS BIGINT) AS i, CAST(floor(y / 50.0) AS BIGINT) AS j, vals FROM users_week)",
+    "k AS MATERIALIZED (SELECT z.i, z.j, any_value(n.cnt) AS cnt, list(z.up ORDER BY z.t) AS up, list(z.lo ORDER BY z.t) AS lo FROM (SELECT i, j, t, max(v) AS up, min(v) AS lo FROM (SELECT i, j, unnest(vals) AS v, generate_subscripts(vals, 1) AS t FROM c) GROUP BY ALL) z JOIN (SELECT i, j, count(*) AS cnt FROM c GROUP BY ALL) n ON n.i = z.i AND n.j = z.j GROUP BY z.i, z.j)",
+    f"gs AS MATERIALIZED (SELECT view_id AS grp, (i + 1073741824) * 2147483648 + j + 1073741824 AS pid, up, lo, {S.MID} AS arr, cnt FROM k, views WHERE i * 20.0 >= vxlo AND j * 50.0 >= vylo AND i * 20.0 + 20.0 <= vxhi AND j * 50.0 + 50.0 <= vyhi)",
+    *S.kmeans("gk", "gs", K, ROUNDS), *S.banded("final", "gs", "gk", "support"),
+]
+
+
+@registered(S.query(_CELLS, _LEGEND))
+def grid_clusters(spark, sf_dir):
+    """The grid baseline whole: the fixed cells that a view holds, clustered."""
+    t = tree_of(spark, sf_dir)
+    return _exact(baselines.grid_summary(series.users_week(spark, sf_dir), share_views(spark, t), 20.0, 50.0, K, ROUNDS))
+
+
+@registered(S.query([*_SUM, "down AS (SELECT m.grp AS view_id, m.bundle, m.pid FROM final_m m UNION ALL SELECT d.view_id, d.bundle, l.pid FROM down d JOIN (" + " UNION ALL ".join(f"SELECT grp * {S.KEY} + bundle AS parent, pid FROM b{i}_m" for i in range(1, 4)) + ") l ON l.parent = d.pid)"], f"SELECT d.view_id, CAST(d.bundle AS INTEGER) AS bundle, count(*) AS cnt, round(avg(u.x), 6) AS cx, round(avg(u.y), 6) AS cy FROM down d JOIN b0_m m ON m.grp * {S.KEY} + m.bundle = d.pid JOIN users_week u ON u.series_id = m.pid GROUP BY ALL"))
+def pattern_centroids(spark, sf_dir):
+    """Count and mean place of the series behind every final bundle."""
+    t = tree_of(spark, sf_dir)
+    return summarize.pattern_centroids(t, share_views(spark, t), _summary(spark, sf_dir)).select("view_id", "bundle", "cnt", *r6("cx", "cy"))
+
+
+def _embedding_labels(spark, sf_dir):
+    rows = series.vectors_series(spark, sf_dir).select(F.lit(0).cast("bigint").alias("grp"), F.col("series_id").alias("pid"), F.col("values").alias("point"))
+    return rows, cluster.kmeans_relational(rows, 10, 3)
+
+
+_VK = [*S.vectors(), "vk_s AS MATERIALIZED (SELECT 0 AS grp, series_id AS pid, vals AS arr FROM vectors)", *S.kmeans("vk", "vk_s", 10, 3)]
+
+
+@registered(S.query([*_VK, "n AS (SELECT k.label, v.label AS truth, count(*) AS n FROM vk k JOIN vectors v ON v.series_id = k.pid GROUP BY ALL)", "s AS (SELECT sum(n) AS n, sum(n * (n - 1) / 2) AS s, (SELECT sum(t * (t - 1) / 2) FROM (SELECT sum(n) AS t FROM n GROUP BY label)) AS sa, (SELECT sum(t * (t - 1) / 2) FROM (SELECT sum(n) AS t FROM n GROUP BY truth)) AS sb FROM n)"], "SELECT round((n * (n - 1) / 2 + 2 * s - sa - sb) / (n * (n - 1) / 2), 6) AS rand FROM s"))
+def rand_agreement(spark, sf_dir):
+    """Share of pairs of embeddings that clusters and labels put alike."""
+    _, labels = _embedding_labels(spark, sf_dir)
+    truth = series.table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), "label")
+    return metrics.pair_agreement(labels.select(F.col("pid").alias("id"), "label"), truth).select(*r6("rand"))
+
+
+@registered(S.query(_VK, "SELECT CAST(0 AS BIGINT) AS view_id, round(sum((v - m) * (v - m)), 4) AS cost FROM (SELECT v, avg(v) OVER (PARTITION BY label, t) AS m FROM (SELECT label, unnest(arr) AS v, generate_subscripts(arr, 1) AS t FROM vk JOIN vk_s ON vk.pid = vk_s.pid))"))
+def cluster_cost(spark, sf_dir):
+    """Sum of squared distances to the means of the clusters of embeddings."""
+    rows, labels = _embedding_labels(spark, sf_dir)
+    both = rows.join(labels.select("pid", "label"), "pid").select(F.lit(0).cast("bigint").alias("view_id"), "label", F.col("point").alias("values"))
+    return metrics.cluster_cost(both).select("view_id", F.round("cost", 4).alias("cost"))
+
+
+@registered()
+def cost_ratio(spark, sf_dir):
+    """Per view the cluster cost of the tree's answer (series behind its bundles) over that of the exact summary of the
+    same series: 1 is as tight, more is looser."""
+    t = tree_of(spark, sf_dir)
+    s = _summary(spark, sf_dir)
+    ours = None
+    for b in range(K):
+        one = summarize.bundle_members(t, s, b).select("view_id", "series_id", F.lit(b).alias("label"), "values")
+        ours = one if ours is None else ours.unionByName(one)
+    points = ours.select(F.col("view_id").alias("grp"), F.col("series_id").alias("pid"), F.col("values").alias("up"), F.col("values").alias("lo"), F.lit(1).cast("bigint").alias("cnt"))
+    exact = cluster.cluster_bands(points, K, ROUNDS).filter("kind = 'm'").select(F.col("grp").alias("view_id"), F.col("pid").alias("series_id"), "label")
+    best = metrics.cluster_cost(ours.drop("label").join(exact, ["view_id", "series_id"])).withColumnRenamed("cost", "exact")
+    return metrics.cluster_cost(ours).join(best, "view_id").select("view_id", *r6("cost", "exact"), F.round(F.when(F.col("exact") > 0, F.col("cost") / F.col("exact")).otherwise(1.0), 6).alias("ratio"))
+
+
+@registered()
+def init_variants(spark, sf_dir):
+    """Cost of the clusters of embeddings by the rule that picks the first centres."""
+    rows, _ = _embedding_labels(spark, sf_dir)
+    out = None
+    for init in ("rank", "farthest", "plusplus", "random"):
+        made = cluster.cluster_bands(rows.select("grp", "pid", F.col("point").alias("up"), F.col("point").alias("lo"), F.lit(1).cast("bigint").alias("cnt")), 10, 20, init=init).filter("kind = 'm'")
+        cost = metrics.cluster_cost(rows.join(made.select("pid", "label"), "pid").select(F.lit(0).alias("view_id"), "label", F.col("point").alias("values")))
+        one = cost.select(F.lit(init).alias("init"), F.round("cost", 4).alias("cost"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 @registered()
 def packing_curve(spark, sf_dir):
+    """Nodes by level and their least and most entries, packed along a curve."""
     return packed_of(spark, sf_dir, "parts_month", TreeParams(m=4, M=12, k0=3, rounds=5, packing="curve")).nodes.groupBy("level").agg(F.count(F.lit(1)).alias("nodes"), F.min("n_entries").alias("least"), F.max("n_entries").alias("most"))
 
 
 @registered()
 def packing_insert(spark, sf_dir):
+    """Nodes by level and their least and most entries, leaves built by insertion."""
     return packed_of(spark, sf_dir, "users_week", TreeParams(m=4, M=12, k0=3, rounds=5, packing="insert")).nodes.groupBy("level").agg(F.count(F.lit(1)).alias("nodes"), F.min("n_entries").alias("least"), F.max("n_entries").alias("most"))
 
 

@@ -5,7 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from mapweave.operators.geometry import views_frame
-from mapweave.operators.pack import pack  # noqa: F401
 from mapweave.operators.tree import Tree, build_tree, pack_levels
 from mapweave.plans.sql import SHARES
 from mapweave.schemas import SMALL, TreeParams
@@ -14,8 +13,19 @@ from mapweave.sources.series import SETS
 _built: dict = {}
 
 
-def _key(spark: SparkSession, *more):
-    return (spark.sparkContext.applicationId, *more)
+def stamp(spark: SparkSession, sf_dir: str) -> tuple:
+    """Names, sizes and times of the files of the tables: tables that are written anew get trees anew."""
+    path = spark._jvm.org.apache.hadoop.fs.Path
+    files, out = path(sf_dir).getFileSystem(spark._jsc.hadoopConfiguration()), []
+    for name in ("events", "lineitem", "orders", "part", "customer", "supplier", "embeddings"):
+        table = path(f"{sf_dir}/{name}.parquet")
+        if files.exists(table):
+            out += [(s.getPath().toString(), s.getLen(), s.getModificationTime()) for s in files.listStatus(table)]
+    return tuple(out)
+
+
+def _key(spark: SparkSession, kind: str, sf_dir: str, *more):
+    return (spark.sparkContext.applicationId, kind, sf_dir, stamp(spark, sf_dir), *more)
 
 
 def tree_of(spark: SparkSession, sf_dir: str, name: str = "users_week", params: TreeParams = SMALL) -> Tree:

@@ -5,10 +5,10 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from mapweave.operators import maintain, metrics, summarize, traverse
-from mapweave.operators.geometry import ladder_views, session_views, views_frame, widened
+from mapweave.operators.geometry import ladder_views, session_views, views_frame
 from mapweave.operators.tree import build_tree
 from mapweave.plans import sql as S
-from mapweave.plans.map_queries import _PARTS_SQL, _VIEWS, _summary, registered
+from mapweave.plans.map_queries import _PARTS_SQL, _VIEWS, _band_sql, _root_band, _summary, registered
 from mapweave.plans.trees import packed_of, share_views, tree_of
 from mapweave.schemas import PAPER, RECT, SMALL, TreeParams
 from mapweave.sources import series
@@ -61,21 +61,33 @@ def map_dense(spark, sf_dir):
     return summarize.density_class(summarize.select_bundle(s, 3))
 
 
-@registered()
+_QUIET = [
+    *S.cells_week(), *S.summary("cells_week", SMALL.M, SMALL.k0, 5, SMALL.rounds, S.SHARES[:1]),
+    f"one AS MATERIALIZED (SELECT bundle, cnt, list_max(up) AS largest, {S.MID} AS mid FROM final ORDER BY largest, bundle LIMIT 1)",
+    "l AS MATERIALIZED (SELECT unnest(mid) AS v, generate_subscripts(mid, 1) - 1 AS t FROM one)",
+    "h AS MATERIALIZED (SELECT t % 24 AS hour, round(avg(v), 9) AS v FROM l GROUP BY ALL)",
+]
+
+
+@registered(S.query(_QUIET, "SELECT CAST(bundle AS INTEGER) AS bundle, cnt AS support, round(largest, 6) AS largest, (SELECT round(avg(v), 6) FROM l WHERE t < 120) AS weekday, (SELECT round(avg(v), 6) FROM l WHERE t >= 120) AS weekend, (SELECT CAST(arg_max(hour, (v, -hour)) AS INTEGER) FROM h WHERE hour < 12) AS morning_peak, (SELECT CAST(arg_max(hour, (v, -hour)) AS INTEGER) FROM h WHERE hour >= 12) AS evening_peak FROM one"))
 def map_wide(spark, sf_dir):
     """The quietest bundle of a wide map over grid cells: the largest value of its band and its daily profile."""
     t = tree_of(spark, sf_dir, "cells_week")
-    s = summarize.summarize(t, views_frame(spark, [widened(ladder_views(t.members, (1.0,))[0])]), 5)
-    tops = s.bundles.select("view_id", "bundle", "support", F.array_max("up").alias("largest"), "mid")
-    return summarize.profile(tops, F.col("mid"), ["bundle", "support", "largest"]).orderBy("largest").limit(1)
+    s = summarize.summarize(t, share_views(spark, t, S.SHARES[:1]), 5, SMALL.rounds)
+    tops = s.bundles.select("view_id", "bundle", "support", F.array_max("up").alias("largest"), "mid").orderBy("largest", "bundle").limit(1)
+    p = summarize.profile(tops, F.col("mid"), ["bundle", "support", "largest"])
+    return p.select("bundle", "support", *[F.round(c, 6).alias(c) for c in ("largest", "weekday", "weekend")], "morning_peak", "evening_peak")
 
 
-@registered()
+_SESSION = session_views(S.SHARES[0], 30)
+
+
+@registered(S.query([*S.users_week(), *S.summary("users_week", SMALL.M, SMALL.k0, 5, SMALL.rounds, _SESSION)], "SELECT grp AS view_id, CAST(bundle AS INTEGER) AS bundle, cnt AS support, round(cnt / sum(cnt) OVER (PARTITION BY grp), 6) AS share FROM final"))
 def session(spark, sf_dir):
-    """A scripted walk of zooms and pans as one batch of views."""
+    """A scripted walk of zooms and pans from the whole map, as one batch of views."""
     t = tree_of(spark, sf_dir)
-    views = views_frame(spark, session_views(widened(ladder_views(t.members, (1.0,))[0]), 30))
-    return summarize.bundle_support(summarize.summarize(t, views, 5))
+    s = summarize.summarize(t, share_views(spark, t, _SESSION), 5, SMALL.rounds)
+    return summarize.bundle_support(s).select("view_id", "bundle", "support", F.round("share", 6).alias("share"))
 
 
 @registered()
@@ -101,9 +113,9 @@ def ablation(spark, sf_dir):
     return out
 
 
-@registered()
+@registered(S.query([*S.users_week(), "n AS (SELECT count(*) AS n FROM users_week)"], "SELECT n.n, z.t, z.up, z.lo FROM (" + _band_sql("users_week", "1 AS one") + ") z, n"))
 def live_feed(spark, sf_dir):
-    """Half of the users arrive as a stream of series and are inserted batch by batch; counters after it."""
+    """Half of the users arrive as a stream of series and are inserted batch by batch; root counters and band after it."""
     import uuid
 
     from mapweave.schemas import GEOSERIES
@@ -116,15 +128,15 @@ def live_feed(spark, sf_dir):
     start = build_tree(users.filter("series_id % 2 = 0"), SMALL)
     feed = spark.readStream.schema(GEOSERIES).option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
     tree = keep_tree(spark, start, feed, f"{base}/state", lambda tree, number: None)
-    return tree.bundles.filter(f"level = {tree.height}").agg(F.sum("cnt").alias("series"), F.count(F.lit(1)).alias("bundles"))
+    return _root_band(tree)
 
 
-@registered(S.query(S.users_week(), "SELECT count(*) AS n, CAST(sum(CASE WHEN series_id >= 10000000 THEN 1 ELSE 0 END) AS BIGINT) AS moved FROM (SELECT series_id FROM users_week WHERE series_id % 9 <> 0 UNION ALL SELECT series_id FROM users_week WHERE series_id % 9 = 0)"))
+@registered(S.query([*S.users_week(), "x2 AS (SELECT vals FROM users_week WHERE series_id % 9 <> 0 UNION ALL SELECT list_transform(vals, lambda v: v + 1) FROM users_week WHERE series_id % 9 = 0)", "n AS (SELECT count(*) AS n FROM x2)"], "SELECT n.n, z.t, z.up, z.lo FROM (" + _band_sql("x2", "1 AS one") + ") z, n"))
 def update_batch(spark, sf_dir):
-    """New values for a ninth of the series: delete and insert keep every id once."""
+    """New values for a ninth of the series, by delete and insert: root counters and band after it."""
     t = tree_of(spark, sf_dir)
     changed = t.members.filter("series_id % 9 = 0").select("series_id", "x", "y", F.transform("values", lambda v: v + 1).alias("values"))
-    return maintain.update(t, changed).members.agg(F.count(F.lit(1)).alias("n"), F.sum((F.col("series_id") >= 10_000_000).cast("bigint")).alias("moved"))
+    return _root_band(maintain.update(t, changed))
 
 
 @registered(S.query(_E, "SELECT CAST(k // 5 AS BIGINT) AS cell, count(*) AS n FROM e WHERE k // 5 % 2 = 0 GROUP BY ALL"))

@@ -14,8 +14,8 @@ RECT = ["xlo", "ylo", "xhi", "yhi"]
 PARENT_RECT = ["pxlo", "pylo", "pxhi", "pyhi"]
 #: Node ids are level * LEVEL_STEP + rank in packing order.
 LEVEL_STEP = 1 << 40
-#: A bundle of a node as a clustering point: node_id * BUNDLE_STEP + bundle.
-BUNDLE_STEP = 64
+#: A bundle of a node as a clustering point: node_id * BUNDLE_STEP + bundle, in 62 bits up to level 15.
+BUNDLE_STEP = 1 << 18
 
 
 @dataclass(frozen=True)
@@ -43,7 +43,10 @@ class TreeParams:
             raise ValueError(f"unknown option in {self}")
 
     def level_k(self, level: int) -> int:
-        return self.k0 << level if self.paa == "halve" else self.k0
+        k = self.k0 << level if self.paa == "halve" else self.k0
+        if k > BUNDLE_STEP:
+            raise ValueError(f"{k} bundles a node at level {level}: more than the key of a bundle holds")
+        return k
 
     def level_resolution(self, level: int, w: int) -> int:
         if self.paa == "halve":

@@ -31,10 +31,12 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir, or a folder of our own where it is unset (tests, single machine)."""
+    """spark.checkpoint.dir, or a folder of our own where it is unset and all work is on this machine."""
     where = spark.conf.get("spark.checkpoint.dir", None)
     if not where:
         context = spark.sparkContext
+        if context.master != "local" and not context.master.startswith("local["):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         if not getattr(context, "_mapweave_dir", None):
             context._mapweave_dir = tempfile.mkdtemp(prefix="mapweave-shared-")
         where = f"file://{context._mapweave_dir}"

@@ -5,7 +5,7 @@ import random
 import numpy as np
 import pytest
 
-from mapweave.operators import maintain, metrics, summarize, traverse
+from mapweave.operators import geometry, maintain, metrics, search, summarize, traverse
 from mapweave.operators import reduce as R
 from mapweave.operators.cluster import cluster_bands, kmeans_relational, lloyd
 from mapweave.operators.distance import hull
@@ -129,6 +129,86 @@ def test_insert_delete(spark, tree):
     assert moved.n == 400
 
 
+def test_overfull_leaves_split_where_they_are(spark, tree):
+    """Sixty series at one corner: leaves there split, inner nodes follow, all other leaves keep their numbers and members."""
+    rng = np.random.default_rng(3)
+    more = spark.createDataFrame([(2000 + i, float(rng.random()), float(rng.random()), rng.random(6).round(3).tolist()) for i in range(60)], GEOSERIES)
+    grown = maintain.insert(tree, more)
+    assert grown.n == 460 and validate(grown).count() == 0
+    assert grown.nodes.filter("level = 0").count() > tree.nodes.filter("level = 0").count()
+    before = {r["series_id"]: r["leaf_id"] for r in tree.members.collect()}
+    after = {r["series_id"]: r["leaf_id"] for r in grown.members.collect()}
+    old = {r[0] for r in tree.nodes.filter("level = 0").select("node_id").collect()}
+    moved = {before[i] for i in before if before[i] != after[i]}
+    assert len(moved) < 5 and all(after[i] not in old for i in before if before[i] != after[i])
+    sums = {r[0]: r[1] for r in grown.bundles.groupBy("level").sum("cnt").collect()}
+    assert set(sums.values()) == {460}
+
+
+def test_root_splits_and_leaves_dissolve(spark):
+    small = build_tree(make_set(spark, 12), SMALL)
+    assert small.height == 0
+    grown = small
+    for i in range(4):
+        grown = maintain.insert(grown, make_set(spark, 60, seed=20 + i).withColumn("series_id", F.col("series_id") + 1000 * (i + 1)))
+        assert validate(grown).count() == 0 and grown.n == 12 + 60 * (i + 1)
+    assert grown.height >= 2 and grown.nodes.filter("parent_id is null").count() == 1 and grown.nodes.filter("parent_id is null").first()["node_id"] == grown.root_id
+    left = maintain.delete(grown, grown.members.filter("x < 60").select("series_id"))
+    assert left.n == grown.members.filter("x >= 60").count() and left.nodes.filter(f"level = 0 and n_entries < {SMALL.m}").count() == 0
+    assert [r for r in validate(left).collect() if r["rule"] != "fill"] == []
+    views = views_frame(spark, [(50.0, 20.0, 95.0, 80.0), (-1.0, -1.0, 101.0, 101.0)])
+    walked, _ = traverse.frontier_walk(left, views)
+    key = lambda df: sorted((r["view_id"], r["node_id"]) for r in df.collect())
+    assert key(walked) == key(traverse.emitted_nodes(left, views))
+
+
+def test_many_views_meet_nodes_by_cells(spark, tree, monkeypatch):
+    views = views_frame(spark, [(10.0, 10.0, 60.0, 45.0), (-5.0, -5.0, 200.0, 200.0), (30.0, 30.0, 30.0, 30.0), (90.0, 0.0, 99.0, 99.0), (300.0, 300.0, 310.0, 310.0)])
+    key = lambda df: sorted((r["view_id"], r["node_id"]) for r in df.collect())
+    plain = [key(f(tree, views)) for f in (traverse.emitted_nodes, traverse.accessed_nodes, traverse.boundary_leaves)]
+    monkeypatch.setattr(geometry, "VIEW_LIMIT", 0)
+    monkeypatch.setattr(traverse, "GRID", 7)
+    assert plain == [key(f(tree, views)) for f in (traverse.emitted_nodes, traverse.accessed_nodes, traverse.boundary_leaves)]
+    with pytest.raises(ValueError):
+        summarize.draw_mode(tree, views)
+
+
+def test_join_hybrid_in_parts(spark, tree, monkeypatch):
+    rows = tree.members.select("series_id", "x", "y", "values")
+    pdf = rows.toPandas()
+    xy, v = pdf[["x", "y"]].to_numpy(), np.stack(pdf["values"].to_list())
+    want = set()
+    for i in range(len(pdf)):
+        for j in range(len(pdf)):
+            a, b = int(pdf["series_id"][i]), int(pdf["series_id"][j])
+            if a < b and np.hypot(*(xy[i] - xy[j])) <= 9.0 and np.sqrt(((v[i] - v[j]) ** 2).sum()) <= 0.9:
+                want.add((a, b))
+    for size in (2_000, 2):
+        monkeypatch.setattr(search, "CELL_ROWS", size)
+        got = [(r["a"], r["b"]) for r in search.join_hybrid(rows, 9.0, 0.9).collect()]
+        assert len(got) == len(set(got)) and set(got) == want and want
+
+
+def test_halved_trees_keep_their_counters(spark):
+    t = build_tree(make_set(spark, 600, 16), TreeParams(m=2, M=4, k0=5, rounds=3, paa="halve"))
+    assert t.height >= 4 and {r[0] for r in t.bundles.groupBy("level").agg(F.sum("cnt")).select("sum(cnt)").collect()} == {600}
+    assert [r for r in validate(t).collect() if r["rule"] not in ("fill",)] == []
+
+
+@pytest.mark.parametrize("limit", [2_000_000_000, 60_000, 9_000, 0])
+def test_cache_is_whole_at_any_size(spark, tree, limit):
+    """Whatever part of the tree is in memory, answers are those of the engine."""
+    cache = UpperCache(tree, limit)
+    for policy in ("drop", "refine"):
+        for view in [(12.0, 15.0, 71.0, 64.0), (40.0, 40.0, 44.0, 44.5), widened(extent(tree.members))]:
+            s = summarize.summarize(tree, views_frame(spark, [view]), 3, leaf_policy=policy)
+            mine = cache.summarize(view, 3, leaf_policy=policy)
+            theirs = {r["bundle"]: r for r in s.bundles.collect()}
+            assert {b["bundle"]: b["support"] for b in mine} == {b: r["support"] for b, r in theirs.items()}
+            assert all(np.allclose(b["up"], theirs[b["bundle"]]["up"]) and np.allclose(b["lo"], theirs[b["bundle"]]["lo"]) for b in mine)
+            assert sum(len(b["regions"]) for b in mine) == s.regions.count()
+
+
 def test_kmeans_twins(spark):
     rng = np.random.default_rng(5)
     pts = rng.random((40, 4)).round(3)

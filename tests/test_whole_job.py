@@ -25,7 +25,7 @@ def compared(spark, sf_dir, name, *tables):
 
 
 def test_unpivot_takes_all_line_items(spark, sf_dir):
-    got = compared(spark, sf_dir, "unpivot_measures_whole", "lineitem")
+    got = compared(spark, sf_dir, "unpivot_measures", "lineitem")
     assert len(got) == 3 * spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
 
 
@@ -43,7 +43,7 @@ def test_largest_distance_beyond_the_corner_limit(spark):
 
 
 def test_asof_covers_all_hours(spark, sf_dir):
-    got = compared(spark, sf_dir, "asof_fill_hourly", "events")
+    got = compared(spark, sf_dir, "asof_fill", "events")
     low, high = duckdb.sql(f"SELECT min(ts), max(ts) FROM '{sf_dir}/events.parquet'").fetchall()[0]
     hours = sorted(set(got["hour"]))
     assert hours[0] < str(low + timedelta(hours=1)) and hours[-1] >= str(high)
