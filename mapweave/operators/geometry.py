@@ -26,6 +26,17 @@ def overlaps(q: list, r: list) -> Column:
     return (_c(r[0]) <= _c(q[2])) & (_c(r[2]) >= _c(q[0])) & (_c(r[1]) <= _c(q[3])) & (_c(r[3]) >= _c(q[1]))
 
 
+def placed(df: DataFrame) -> DataFrame:
+    """The rows with an id and a place that is a number."""
+    good = [F.col("series_id").isNotNull()] + [F.col(c).isNotNull() & ~F.isnan(c) & (F.abs(c) < float("inf")) for c in ("x", "y")]
+    return df.filter(good[0] & good[1] & good[2])
+
+
+def whole_values() -> Column:
+    """Whether a row's values are there, all of them."""
+    return F.col("values").isNotNull() & F.forall("values", lambda v: v.isNotNull() & ~F.isnan(v))
+
+
 #: Views that are sent to every worker at most (40 bytes each).
 VIEW_LIMIT = 100_000
 

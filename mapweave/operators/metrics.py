@@ -40,6 +40,14 @@ def node_costs(tree: Tree, views: DataFrame, mode: str = "from_root") -> DataFra
     return access_counts(tree, views, mode).join(out, "view_id", "left").join(rows, "view_id", "left").select("view_id", "accessed", "opened", F.coalesce("emitted", none).alias("emitted"), F.coalesce("emitted_bundles", none).alias("emitted_bundles"))
 
 
+def read_costs(tree: Tree, views: DataFrame) -> DataFrame:
+    """view_id, node rows that a view's walk takes, bundle rows that it reads, and the bytes of both at 8 bytes a number
+    (a node: its id, level, parent, counter and two rectangles; a bundle: its two series, id, number and counter)."""
+    rows = traverse(tree, views).groupBy("view_id").agg(F.count(F.lit(1)).alias("bundles"))
+    both = access_counts(tree, views).join(rows, "view_id", "left").select("view_id", F.col("accessed").alias("nodes"), F.coalesce("bundles", F.lit(0).cast("bigint")).alias("bundles"))
+    return both.withColumn("bytes", F.col("nodes") * 96 + F.col("bundles") * (16 * tree.width + 24))
+
+
 def coverage(tree: Tree, views: DataFrame, leaf_policy: str = "drop") -> DataFrame:
     """view_id, counted by the walk, truly in the view, and their ratio (1 for an empty view)."""
     counted = traverse(tree, views, leaf_policy=leaf_policy).groupBy("view_id").agg(F.sum("cnt").alias("counted"))

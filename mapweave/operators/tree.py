@@ -17,6 +17,8 @@ from pyspark.sql import functions as F
 from mapweave.operators import band as B
 from mapweave.operators import reduce as R
 from mapweave.operators.cluster import cluster_bands
+from mapweave.operators.geometry import placed as usable
+from mapweave.operators.geometry import whole_values
 from mapweave.operators.pack import pack
 from mapweave.schemas import BUNDLE_STEP, LEVEL_STEP, RECT, TreeParams
 from mapweave.store import materialise
@@ -59,7 +61,7 @@ def load(spark: SparkSession, path: str) -> Tree:
 
 def pack_levels(df: DataFrame, params: TreeParams) -> tuple[DataFrame, DataFrame, int, int]:
     """(placed series, nodes, height, n): the spatial half of the build."""
-    series = df.withColumn("id", F.col("series_id"))
+    series = usable(df).withColumn("id", F.col("series_id"))
     n = series.count()
     placed = materialise(pack(series, n, params.packing, params.m, params.M).withColumn("leaf_id", F.col("grp")).drop("grp", "id"), "placed")
     level, levels = 0, []
@@ -88,10 +90,14 @@ def pack_levels(df: DataFrame, params: TreeParams) -> tuple[DataFrame, DataFrame
 
 
 def build_tree(df: DataFrame, params: TreeParams = TreeParams()) -> Tree:
-    """Packs the series, then bundles level by level from the leaves up; each level is written before the next."""
-    placed, nodes, height, n = pack_levels(df, params)
-    first = placed.select(F.size("values").alias("w")).first()
-    w = first["w"] if first else 0
+    """Packs the series, then bundles level by level from the leaves up; each level is written before the next. Series
+    without a place or with a missing value are left out (``sources.series.rejected`` lists them); series of unequal
+    lengths raise."""
+    placed, nodes, height, n = pack_levels(df.filter(whole_values()), params)
+    least, w = placed.agg(F.coalesce(F.min(F.size("values")), F.lit(0)), F.coalesce(F.max(F.size("values")), F.lit(0))).first()
+    if least != w:
+        off = [r[0] for r in placed.filter(F.size("values") != w).select("series_id").orderBy("series_id").limit(5).collect()]
+        raise ValueError(f"series of unequal length (expected {w}), for example {off}")
     size = params.level_resolution(0, w)
     values = F.col("values") if size == w else R.paa(F.col("values"), w, size)
     points = placed.select(F.col("leaf_id").alias("grp"), F.col("series_id").alias("pid"), values.alias("up"), values.alias("lo"), F.lit(1).cast("bigint").alias("cnt"))

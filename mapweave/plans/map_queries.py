@@ -661,6 +661,13 @@ def node_costs(spark, sf_dir):
     return metrics.node_costs(t, share_views(spark, t)).drop("emitted_bundles")
 
 
+@registered(S.query(_SUM, "SELECT v.view_id, n.n AS nodes, coalesce(b.n, 0) AS bundles, n.n * 96 + coalesce(b.n, 0) * (16 * 168 + 24) AS bytes FROM views v JOIN (SELECT view_id, count(*) AS n FROM taken GROUP BY ALL) n ON n.view_id = v.view_id LEFT JOIN (SELECT grp, count(*) AS n FROM em GROUP BY ALL) b ON b.grp = v.view_id"))
+def read_costs(spark, sf_dir):
+    """Rows and bytes that each view reads."""
+    t = tree_of(spark, sf_dir)
+    return metrics.read_costs(t, share_views(spark, t))
+
+
 def _root_band(tree) -> DataFrame:
     top = tree.bundles.filter(f"level = {tree.height}")
     n = top.agg(F.sum("cnt").alias("n"))

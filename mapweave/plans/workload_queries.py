@@ -139,6 +139,14 @@ def update_batch(spark, sf_dir):
     return _root_band(maintain.update(t, changed))
 
 
+@registered(S.query(_E, "SELECT strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS hour, count(*) AS n FROM e, (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM e WHERE event_id % 2 = 0) WHERE event_id % 2 = 0 OR date_trunc('hour', ts) + INTERVAL 1 HOUR > mark GROUP BY ALL"))
+def late_data(spark, sf_dir):
+    """Readings by hour where half of them come late: only those of hours that the watermark has not passed count."""
+    from mapweave.streaming.feeds import late_hours
+
+    return late_hours(spark, sf_dir, "update").select(F.date_format("hour", "yyyy-MM-dd HH:mm:ss").alias("hour"), "n")
+
+
 @registered(S.query(_E, "SELECT CAST(k // 5 AS BIGINT) AS cell, count(*) AS n FROM e WHERE k // 5 % 2 = 0 GROUP BY ALL"))
 def stream_static_join(spark, sf_dir):
     """Readings joined with a static map of watched cells."""

@@ -7,6 +7,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from mapweave.operators.geometry import placed, whole_values
+
 WEEK, MONTHS = 168, 84
 MODULUS = 2147483647
 
@@ -121,7 +123,10 @@ def inflate(df: DataFrame, copies: int, loc_jitter: float = 0.02, val_jitter: fl
         return F.when(copy == 0, value).otherwise(value + (noise(sid, copy, F.lit(key)) - 0.5) * 2 * loc_jitter * size)
 
     values = F.transform("values", lambda v, t: F.when(copy == 0, v).otherwise(F.round(v * (1 + (noise(sid, copy, t) - 0.5) * 2 * val_jitter), 6)))
-    return every.select((copy * 1_000_000 + sid).alias("series_id"), F.round(moved(F.col("x"), 1000, F.col("ex")), 6).alias("x"), F.round(moved(F.col("y"), 1001, F.col("ey")), 6).alias("y"), values.alias("values"))
+    # ids of a copy start where those of the one before end, at a round number
+    top = df.agg(F.max("series_id")).first()[0] or 0
+    step = max(1_000_000, 10 ** len(str(top)))
+    return every.select((copy * step + sid).alias("series_id"), F.round(moved(F.col("x"), 1000, F.col("ex")), 6).alias("x"), F.round(moved(F.col("y"), 1001, F.col("ey")), 6).alias("y"), values.alias("values"))
 
 
 def inflated(spark: SparkSession, sf_dir: str, copies: int = 20) -> DataFrame:
@@ -142,7 +147,7 @@ SETS = {
 
 def checked(df: DataFrame, width: int | None = None) -> DataFrame:
     """The series of a set that can be indexed: place and values present, no null value. Unequal lengths raise."""
-    good = df.filter(F.col("series_id").isNotNull() & F.col("x").isNotNull() & F.col("y").isNotNull() & F.col("values").isNotNull() & F.forall("values", lambda v: v.isNotNull()))
+    good = placed(df).filter(whole_values())
     lengths = good.agg(F.min(F.size("values")), F.max(F.size("values"))).first()
     want = width or lengths[1]
     if lengths[0] is not None and (lengths[0] != want or lengths[1] != want):
@@ -152,6 +157,7 @@ def checked(df: DataFrame, width: int | None = None) -> DataFrame:
 
 
 def rejected(df: DataFrame) -> DataFrame:
-    """Series that ``checked`` leaves out, with the reason."""
-    reason = F.when(F.col("x").isNull() | F.col("y").isNull(), "no place").when(F.col("values").isNull() | F.exists("values", lambda v: v.isNull()), "null value")
+    """Series that ``checked`` and trees leave out, with the reason."""
+    odd = lambda c: F.col(c).isNull() | F.isnan(c) | (F.abs(c) == float("inf"))
+    reason = F.when(F.col("series_id").isNull(), "no id").when(odd("x") | odd("y"), "no place").when(~F.coalesce(whole_values(), F.lit(False)), "null value")
     return df.select("series_id", reason.alias("reason")).filter("reason is not null")

@@ -61,18 +61,62 @@ def running_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.groupBy("user_id").agg(F.max_by(F.struct("n", "up", "lo"), "n").alias("s")).select("user_id", "s.*")
 
 
+def late_hours(spark: SparkSession, sf_dir: str, mode: str, watermark: str = "1 hour") -> DataFrame:
+    """hour, n of readings of which every odd one comes a batch after all even ones: those of hours that the watermark
+    has passed are late and don't count. ``mode`` append gives each hour once, when the watermark passes it; update gives
+    every change, of which the last is kept."""
+    base = f"{shared_dir(spark)}/mapweave/late-{uuid.uuid4().hex}"
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
+    done: list[int] = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{base}/out/{number}")
+        done.append(number)
+
+    for half in (0, 1):
+        events.filter(F.pmod("event_id", F.lit(2)) == half).coalesce(1).write.mode("append").parquet(f"{base}/in/{half}")
+        feed = spark.readStream.schema(events.schema).parquet(f"{base}/in/*").withWatermark("ts", watermark)
+        made = feed.groupBy(F.window("ts", "1 hour").alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("hour"), "n")
+        made.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/state").trigger(availableNow=True).foreachBatch(write).start().awaitTermination()
+    rows = spark.read.parquet(*[f"{base}/out/{n}" for n in sorted(set(done))])
+    return rows.groupBy("hour").agg(F.max("n").alias("n"))
+
+
+def newest_tree(spark: SparkSession, folder: str):
+    """(number of the last batch, tree) as ``keep_tree`` stored them, or None."""
+    from mapweave.operators.tree import load
+
+    path = spark._jvm.org.apache.hadoop.fs.Path
+    files = path(folder).getFileSystem(spark._jsc.hadoopConfiguration())
+    if not files.exists(path(folder)):
+        return None
+    # the folder of the parameters is written last, so a tree that has it is whole
+    numbers = [int(f.getPath().getName()) for f in files.listStatus(path(folder)) if files.exists(path(f"{folder}/{f.getPath().getName()}/meta/_SUCCESS"))]
+    return (max(numbers), load(spark, f"{folder}/{max(numbers)}")) if numbers else None
+
+
 def keep_tree(spark: SparkSession, tree, source: DataFrame, checkpoint: str, on_tree: Callable) -> object:
-    """Inserts each micro-batch of geolocated series into a tree; ``on_tree(tree, batch_number)`` gets every new state.
-    A batch that comes again is recognised by its number and skipped."""
+    """Inserts each micro-batch of geolocated series into a tree; ``on_tree(tree, batch_number)`` gets every new state, for
+    instance to answer the views of open maps anew. The tree is stored beside the checkpoint under its batch's number, two
+    of them at a time: after a restart the stored tree goes on, whatever ``tree`` says, and a batch that comes again is
+    recognised by its number and skipped."""
     from mapweave.operators import maintain
 
-    state = {"tree": tree, "last": -1}
+    folder = f"{checkpoint.rstrip('/')}-trees"
+    path = spark._jvm.org.apache.hadoop.fs.Path
+    files = path(folder).getFileSystem(spark._jsc.hadoopConfiguration())
+    last, kept = newest_tree(spark, folder) or (-1, tree)
+    state = {"tree": kept, "last": last}
 
     def take(batch: DataFrame, number: int) -> None:
-        if number > state["last"] and batch.limit(1).count():
-            state["tree"] = maintain.insert(state["tree"], batch)
-            on_tree(state["tree"], number)
-        state["last"] = max(state["last"], number)
+        if number <= state["last"] or not batch.limit(1).count():
+            return
+        maintain.insert(state["tree"], batch).save(f"{folder}/{number}")
+        before, (state["last"], state["tree"]) = state["last"], newest_tree(spark, folder)
+        for f in list(files.listStatus(path(folder))):
+            if int(f.getPath().getName()) < before:
+                files.delete(f.getPath(), True)
+        on_tree(state["tree"], number)
 
     query = source.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(take).start()
     query.awaitTermination()

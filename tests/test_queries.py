@@ -25,7 +25,7 @@ def rows_of(frame, columns):
     return sorted(repr(tuple(float(v) if isinstance(v, (int, float)) and not isinstance(v, bool) else str(v) for v in r)) for r in frame.itertuples(index=False, name=None))
 
 
-FEW = "users_week cells_week parts_month inflated series_fill_carry set_band haar sax_words pack_tile nodes_rect leaf_bundles inner_bundles contained_counts traverse_from_root traverse_prose_start traverse_as_printed zoom_ladder_accesses final_bands final_regions drill_down exact_summary search_rect_ts topk_ts join_hybrid coverage insert_batch asof_fill range_join stream_tumbling udtf_cover source_seriestree bundles_halved grid_clusters pattern_centroids rand_agreement cluster_cost session map_wide live_feed update_batch draw_mode purity traverse_refine".split()
+FEW = "users_week cells_week parts_month inflated series_fill_carry set_band haar sax_words pack_tile nodes_rect leaf_bundles inner_bundles contained_counts traverse_from_root traverse_prose_start traverse_as_printed zoom_ladder_accesses final_bands final_regions drill_down exact_summary search_rect_ts topk_ts join_hybrid coverage insert_batch asof_fill range_join stream_tumbling udtf_cover source_seriestree bundles_halved grid_clusters pattern_centroids rand_agreement cluster_cost session map_wide live_feed update_batch draw_mode purity read_costs late_data".split()
 NAMES = sorted(SQL) if os.environ.get("ALL_QUERIES") else FEW
 
 

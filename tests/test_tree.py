@@ -14,6 +14,7 @@ from mapweave.operators.pack import insertion_tree, quadratic_split, slices_for
 from mapweave.operators.tree import build_tree, contained_counts, load, validate
 from mapweave.plans.serve import UpperCache
 from mapweave.schemas import GEOSERIES, SMALL, TreeParams
+from mapweave.streaming import feeds
 from pyspark.sql import functions as F
 
 
@@ -209,6 +210,37 @@ def test_cache_is_whole_at_any_size(spark, tree, limit):
             assert sum(len(b["regions"]) for b in mine) == s.regions.count()
 
 
+def test_unusable_series_stay_out_of_a_tree(spark):
+    good = make_set(spark, 30)
+    bad = spark.createDataFrame([(None, 1.0, 1.0, [1.0] * 6), (91, None, 1.0, [1.0] * 6), (92, float("nan"), 1.0, [1.0] * 6), (93, 1.0, float("inf"), [1.0] * 6), (94, 1.0, 1.0, None)], GEOSERIES)
+    t = build_tree(good.unionByName(bad), SMALL)
+    assert t.n == 30 and validate(t).count() == 0
+    with pytest.raises(ValueError):
+        build_tree(good.unionByName(spark.createDataFrame([(95, 1.0, 1.0, [1.0] * 5)], GEOSERIES)), SMALL)
+
+
+def test_stream_upkeep_survives_a_restart(spark, tmp_path):
+    source, state = str(tmp_path / "in"), str(tmp_path / "state")
+    start = build_tree(make_set(spark, 40), SMALL)
+    seen = []
+
+    def feed():
+        stream = spark.readStream.schema(GEOSERIES).option("maxFilesPerTrigger", 1).parquet(source)
+        return feeds.keep_tree(spark, start, stream, state, lambda t, number: seen.append((number, t.n)))
+
+    for i in range(2):
+        make_set(spark, 5, seed=30 + i).withColumn("series_id", F.col("series_id") + 100 * (i + 1)).coalesce(1).write.mode("append").parquet(source)
+        grown = feed()  # the second call knows nothing of the first but what is stored
+        assert grown.n == 45 + 5 * i and validate(grown).count() == 0
+    assert [n for _, n in seen] == [45, 50] and feed().n == 50
+
+
+def test_late_rows_by_mode(spark, sf_dir):
+    append = {r["hour"]: r["n"] for r in feeds.late_hours(spark, sf_dir, "append").collect()}
+    update = {r["hour"]: r["n"] for r in feeds.late_hours(spark, sf_dir, "update").collect()}
+    assert append and append.items() <= update.items() and sum(update.values()) < spark.read.parquet(f"{sf_dir}/events.parquet").count()
+
+
 def test_kmeans_twins(spark):
     rng = np.random.default_rng(5)
     pts = rng.random((40, 4)).round(3)
