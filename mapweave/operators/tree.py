@@ -61,9 +61,12 @@ def load(spark: SparkSession, path: str) -> Tree:
 
 def pack_levels(df: DataFrame, params: TreeParams) -> tuple[DataFrame, DataFrame, int, int]:
     """(placed series, nodes, height, n): the spatial half of the build."""
-    series = usable(df).withColumn("id", F.col("series_id"))
-    n = series.count()
-    placed = materialise(pack(series, n, params.packing, params.m, params.M).withColumn("leaf_id", F.col("grp")).drop("grp", "id"), "placed")
+    series = usable(df)
+    # places are packed alone: values move once, with their leaf
+    places = materialise(series.select(F.col("series_id").alias("id"), "x", "y"), "places")
+    n = places.count()
+    groups = pack(places, n, params.packing, params.m, params.M).select(F.col("id").alias("series_id"), F.col("grp").alias("leaf_id"))
+    placed = materialise(series.join(groups, "series_id"), "placed")
     level, levels = 0, []
     current = placed.groupBy(F.col("leaf_id").alias("node_id")).agg(F.count(F.lit(1)).alias("n_entries"), F.count(F.lit(1)).alias("n_series"), F.min("x").alias("xlo"), F.min("y").alias("ylo"), F.max("x").alias("xhi"), F.max("y").alias("yhi"))
     current = materialise(current, "level0")
@@ -93,7 +96,9 @@ def build_tree(df: DataFrame, params: TreeParams = TreeParams()) -> Tree:
     """Packs the series, then bundles level by level from the leaves up; each level is written before the next. Series
     without a place or with a missing value are left out (``sources.series.rejected`` lists them); series of unequal
     lengths raise."""
-    placed, nodes, height, n = pack_levels(df.filter(whole_values()), params)
+    # sets are often computed, and are read three times here
+    stored = materialise(df.select("series_id", "x", "y", "values"), "series")
+    placed, nodes, height, n = pack_levels(stored.filter(whole_values()), params)
     least, w = placed.agg(F.coalesce(F.min(F.size("values")), F.lit(0)), F.coalesce(F.max(F.size("values")), F.lit(0))).first()
     if least != w:
         off = [r[0] for r in placed.filter(F.size("values") != w).select("series_id").orderBy("series_id").limit(5).collect()]
