@@ -77,10 +77,12 @@ _GRID = "SELECT p.series_id, g.t, s.v FROM users_week_p p CROSS JOIN (SELECT unn
 
 def _fill_query(how: str, value: str) -> None:
     def run(spark, sf_dir):
-        return flat(series.users_week(spark, sf_dir, how), ["series_id"], ["values"]).select("series_id", "t", F.col("values").alias("v"))
+        rows = series.users_week(spark, sf_dir, how).select("series_id", F.posexplode("values").alias("t", "v"))
+        # means that lie half way between two roundings differ in their last bits by the order of summing
+        return rows.select("series_id", "t", F.round(F.round("v", 9), 6).alias("v"))
 
     QUERIES[f"series_fill_{how}"] = run
-    SQL[f"series_fill_{how}"] = S.query([*S.users_week()[:3], f"grid AS ({_GRID})"], f"SELECT series_id, CAST(t AS INTEGER) AS t, round({value}, 6) AS v FROM grid")
+    SQL[f"series_fill_{how}"] = S.query([*S.users_week()[:3], f"grid AS ({_GRID})"], f"SELECT series_id, CAST(t AS INTEGER) AS t, round(round({value}, 9), 6) AS v FROM grid")
 
 
 _fill_query("zero", "coalesce(v, 0.0)")

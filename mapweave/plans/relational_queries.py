@@ -119,7 +119,8 @@ def pivot_days(spark, sf_dir):
 @registered("SELECT l_orderkey, l_linenumber, measure, round(v, 6) AS v FROM (SELECT l_orderkey, l_linenumber, l_quantity AS quantity, l_extendedprice AS price, l_discount AS discount FROM lineitem) UNPIVOT INCLUDE NULLS (v FOR measure IN (quantity, price, discount))")
 def unpivot_measures(spark, sf_dir):
     """One row per line item and measure, of the whole table."""
-    return _measures(table(spark, sf_dir, "lineitem"))
+    items = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", F.col("l_quantity").alias("quantity"), F.col("l_extendedprice").alias("price"), F.col("l_discount").alias("discount"))
+    return items.unpivot(["l_orderkey", "l_linenumber"], ["quantity", "price", "discount"], "measure", "v").withColumn("v", F.round("v", 6))
 
 
 @registered("SELECT c_custkey, CAST(rank() OVER w AS INTEGER) AS rk, CAST(dense_rank() OVER w AS INTEGER) AS dr, CAST(ntile(4) OVER (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey) AS INTEGER) AS q, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal)")
