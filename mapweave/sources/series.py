@@ -36,7 +36,7 @@ def fill(readings: DataFrame, width: int, how: str = "zero") -> DataFrame:
         values = F.transform(raw, lambda v: F.coalesce(v, F.lit(0.0)))
     elif how == "mean":
         mean = F.aggregate(F.map_values("_m"), F.lit(0.0), lambda a, v: a + v) / F.size("_m")
-        values = F.transform(raw, lambda v: F.coalesce(v, F.round(mean, 6)))
+        values = F.transform(raw, lambda v: F.coalesce(v, F.round(F.round(mean, 9), 6)))
     elif how == "carry":
         first = F.element_at(F.col("_m"), F.array_min(F.map_keys("_m")))
         values = F.aggregate(raw, F.expr("cast(array() as array<double>)"), lambda a, v: F.concat(a, F.array(F.coalesce(v, F.try_element_at(a, F.lit(-1)), first))))
