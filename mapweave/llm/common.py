@@ -106,8 +106,10 @@ def join_split(left: DataFrame, right: DataFrame, keys: list[str], rows: str, to
     data; the others meet by a shuffle in which no key has many rows. ``how``: inner or left_semi."""
     hot = right.filter(F.col(rows) * HOT_SHARE > total).drop(rows)
     rest = right.filter(F.col(rows) * HOT_SHARE <= total).drop(rows)
-    met = left.join(F.broadcast(hot), keys, how)
-    others = left.join(F.broadcast(hot.select(*keys)), keys, "left_anti").join(rest, keys, how)
+    # one table is broadcast and serves both sides of the union
+    marked = left.join(F.broadcast((hot if how == "inner" else hot.select(*keys)).withColumn("_hot", F.lit(True))), keys, "left")
+    met = marked.filter("_hot").drop("_hot")
+    others = marked.filter("_hot is null").select(*left.columns).join(rest, keys, how)
     return met.unionByName(others)
 
 
