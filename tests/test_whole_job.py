@@ -59,3 +59,19 @@ def test_growth_is_a_hundredfold(spark, sf_dir):
     rows = catalog.queries()["scalability"](spark, sf_dir).collect()
     sizes = {r["copies"]: r["series"] for r in rows}
     assert set(sizes) == {1, 10, 100} and sizes[100] == 10 * sizes[10] == 100 * sizes[1]
+
+
+def test_words_of_segments_as_high_as_the_series(spark, tmp_path):
+    """Monthly sums whose twelve segments have one and the same mean: every letter hangs on the last bit of a sum."""
+    rng = random.Random(9)
+    items = []
+    for key in range(120):
+        base = [rng.randrange(1, 400) for _ in range(7)]
+        for segment in range(12):
+            rng.shuffle(base)
+            items += [(key, datetime(1995 + (m := segment * 7 + i) // 12, m % 12 + 1, 5), float(v)) for i, v in enumerate(base)]
+    spark.createDataFrame(items, "l_suppkey bigint, l_shipdate timestamp_ntz, l_quantity double").write.parquet(f"{tmp_path}/l")
+    spark.createDataFrame([(k, 1, 0.5) for k in range(120)], "s_suppkey bigint, s_nationkey int, s_acctbal double").write.parquet(f"{tmp_path}/s")
+    for folder, name in (("l", "lineitem"), ("s", "supplier")):
+        duckdb.execute(f"COPY (SELECT * FROM '{tmp_path}/{folder}/*.parquet') TO '{tmp_path}/{name}.parquet' (FORMAT parquet)")
+    assert len(compared(spark, str(tmp_path), "sax_words", "lineitem", "supplier")) == 120
