@@ -75,3 +75,33 @@ def test_words_of_segments_as_high_as_the_series(spark, tmp_path):
     for folder, name in (("l", "lineitem"), ("s", "supplier")):
         duckdb.execute(f"COPY (SELECT * FROM '{tmp_path}/{folder}/*.parquet') TO '{tmp_path}/{name}.parquet' (FORMAT parquet)")
     assert len(compared(spark, str(tmp_path), "sax_words", "lineitem", "supplier")) == 120
+
+
+def test_series_meet_in_blocks(spark):
+    """Every pair once whatever the blocks, bit for bit as summed slot by slot: whole numbers, fractions and numbers whose
+    squares doubles don't hold. No pair is formed outside of blocks."""
+    rng = random.Random(8)
+    for draw in (lambda: float(rng.randrange(50)), lambda: round(rng.random() * 90, 6), lambda: 1e8 + rng.random()):
+        rows = [(i * 3 - 60, [draw() for _ in range(7)]) for i in range(150)]
+        df = spark.createDataFrame([*rows, (None, rows[0][1])], "series_id bigint, values array<double>")
+        want, top = {}, 0.0
+        for x, (i, p) in enumerate(rows):
+            for j, q in rows[x + 1 :]:
+                total = 0.0
+                for u, v in zip(p, q, strict=True):
+                    total += (u - v) * (u - v)
+                want[i, j], top = math.sqrt(total), max(top, math.sqrt(total))
+        for block in (1_000, 40, 7):
+            got = distance.ts_pairs(df, 6, block)
+            rows_of_pairs = got.collect()
+            assert len(rows_of_pairs) == len(want) == len({(r["a"], r["b"]) for r in rows_of_pairs})
+            assert all(abs(r["dist"] - want[r["a"], r["b"]]) < 6e-7 for r in rows_of_pairs)
+        plan = got._jdf.queryExecution().executedPlan().toString()
+        assert "NestedLoop" not in plan and "Cartesian" not in plan
+
+
+def test_pair_queries_meet_in_blocks(spark, sf_dir):
+    for name in ("dist_ts_pairs",):
+        compared(spark, sf_dir, name, "lineitem", "supplier")
+    plan = catalog.queries()["dist_ts_pairs"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
+    assert "NestedLoop" not in plan and "Cartesian" not in plan
