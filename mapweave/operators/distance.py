@@ -182,11 +182,14 @@ def ts_pairs(df: DataFrame, digits: int = 6, block_rows: int = BLOCK_ROWS) -> Da
     return _met_blocks(df, block_rows).applyInArrow(work, "a bigint, b bigint, dist double")
 
 
-def max_dist_ts(df: DataFrame, how: str = "bound") -> float:
+def max_dist_ts(df: DataFrame, how: str = "bound", block_rows: int = BLOCK_ROWS) -> float:
     """Largest distance of two series: the norm of the width of the set's band bounds it in one pass; exact compares
-    all pairs (small sets only)."""
+    all pairs, block by block, of which each task gives its largest."""
     if how == "bound":
         wide = df.select(F.posexplode("values").alias("t", "v")).groupBy("t").agg((F.max("v") - F.min("v")).alias("d"))
         return float(wide.agg(F.sqrt(F.sum(F.col("d") * F.col("d")))).first()[0] or 0.0)
-    a, b = df.select(F.col("series_id").alias("i"), F.col("values").alias("a")), df.select(F.col("series_id").alias("j"), F.col("values").alias("b"))
-    return float(a.join(b, F.col("i") < F.col("j")).agg(F.max(dist_ts(F.col("a"), F.col("b")))).first()[0] or 0.0)
+
+    def work(table: pa.Table) -> pa.Table:
+        return pa.table({"most": [max(float(squares.max()) for _, _, squares in _tiles(*_block(table)))]})
+
+    return float(np.sqrt(_met_blocks(df, block_rows).applyInArrow(work, "most double").agg(F.max("most")).first()[0] or 0.0))

@@ -79,7 +79,7 @@ def test_words_of_segments_as_high_as_the_series(spark, tmp_path):
 
 def test_series_meet_in_blocks(spark):
     """Every pair once whatever the blocks, bit for bit as summed slot by slot: whole numbers, fractions and numbers whose
-    squares doubles don't hold. No pair is formed outside of blocks."""
+    squares doubles don't hold; the largest distance too. No pair is formed outside of blocks."""
     rng = random.Random(8)
     for draw in (lambda: float(rng.randrange(50)), lambda: round(rng.random() * 90, 6), lambda: 1e8 + rng.random()):
         rows = [(i * 3 - 60, [draw() for _ in range(7)]) for i in range(150)]
@@ -96,12 +96,14 @@ def test_series_meet_in_blocks(spark):
             rows_of_pairs = got.collect()
             assert len(rows_of_pairs) == len(want) == len({(r["a"], r["b"]) for r in rows_of_pairs})
             assert all(abs(r["dist"] - want[r["a"], r["b"]]) < 6e-7 for r in rows_of_pairs)
+            assert distance.max_dist_ts(df, "exact", block) == top
         plan = got._jdf.queryExecution().executedPlan().toString()
         assert "NestedLoop" not in plan and "Cartesian" not in plan
+    assert distance.max_dist_ts(df.limit(0), "exact") == distance.max_dist_ts(df.limit(1), "exact") == 0.0
 
 
 def test_pair_queries_meet_in_blocks(spark, sf_dir):
-    for name in ("dist_ts_pairs",):
+    for name in ("dist_ts_pairs", "max_dist_ts"):
         compared(spark, sf_dir, name, "lineitem", "supplier")
     plan = catalog.queries()["dist_ts_pairs"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" not in plan and "Cartesian" not in plan
