@@ -7,7 +7,7 @@ from datetime import datetime, timedelta
 import duckdb
 
 from mapweave import catalog
-from mapweave.operators import distance
+from mapweave.operators import distance, summarize
 from pyspark.sql import functions as F
 from test_queries import rows_of
 
@@ -107,3 +107,20 @@ def test_pair_queries_meet_in_blocks(spark, sf_dir):
         compared(spark, sf_dir, name, "lineitem", "supplier")
     plan = catalog.queries()["dist_ts_pairs"](spark, sf_dir)._jdf.queryExecution().executedPlan().toString()
     assert "NestedLoop" not in plan and "Cartesian" not in plan
+
+
+def test_answers_are_computed_for_every_query(spark, sf_dir, monkeypatch):
+    """A query that follows another over the same views clusters the bundles of the stored tree itself."""
+    made, before = [], summarize.summarize
+
+    def counted(*args, **options):
+        made.append(before(*args, **options))
+        return made[-1]
+
+    monkeypatch.setattr(summarize, "summarize", counted)
+    names = ("final_bands", "bundle_support", "cluster_bundles", "final_bands")
+    answers = [catalog.queries()[n](spark, sf_dir).toPandas() for n in names]
+    assert len(made) == len(names)
+    assert rows_of(answers[0], sorted(answers[0].columns)) == rows_of(answers[-1], sorted(answers[-1].columns))
+    for name in names[:3]:
+        compared(spark, sf_dir, name, "events")
