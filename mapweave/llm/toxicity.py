@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from mapweave.llm.common import append_columns, filter_rows, smallest_by_hash
+from mapweave.llm.common import append_columns, filter_rows, give_back, smallest_by_hash
 from mapweave.llm.fast_tokens import Tokens
 
 POSITIVES, NEGATIVES = 1_200, 1_800
@@ -232,7 +232,14 @@ def best_threshold(scores: np.ndarray, y: np.ndarray, w: np.ndarray) -> float:
 
 
 def fit(df: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", lang_col: str | None = "lang", positives: int = POSITIVES, negatives: int = NEGATIVES, min_positives: int = 10) -> Net:
-    """Trains on a bounded sample of the rows of ``labels``; a fifth of it calibrates scores and thresholds."""
+    """Trains on a bounded sample of the rows of ``labels``; a fifth of it calibrates scores and thresholds. What the driver has
+    used for it goes back to the system."""
+    net = _fitted(df, labels, id_col, text_col, label_col, lang_col, positives, negatives, min_positives)
+    give_back()
+    return net
+
+
+def _fitted(df: DataFrame, labels: DataFrame, id_col: str, text_col: str, label_col: str, lang_col: str | None, positives: int, negatives: int, min_positives: int) -> Net:
     net = Net()
     known = labels.filter(F.col(id_col).isNotNull() & F.col(label_col).isNotNull()).groupBy(F.col(id_col).alias("_id")).agg(F.max(F.col(label_col).cast("int")).alias("_y"))
     counts = dict(known.groupBy("_y").count().collect())

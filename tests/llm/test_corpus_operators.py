@@ -185,6 +185,16 @@ def plain_logit(net, text):
     return float((np.concatenate(pooled) + net.bias) @ net.out + net.out_bias)
 
 
+def test_training_gives_the_drivers_memory_back(spark, monkeypatch):
+    """The driver outlives the training: what it took is returned once, after the net is made, with or without labels."""
+    given = []
+    monkeypatch.setattr(toxicity, "give_back", lambda: given.append(True))
+    docs = documents(spark, [(i, f"word{i} ba ke") for i in range(40)])
+    labels = spark.createDataFrame([(i, i % 2) for i in range(40)], "doc_id bigint, toxic int")
+    assert toxicity.fit(docs, labels).constant is None and len(given) == 1
+    assert toxicity.fit(docs, labels.limit(0)).constant == 0 and len(given) == 2
+
+
 def test_toxicity_forward_is_plain():
     net, rng = toxicity.Net(), np.random.default_rng(2)
     net.embedding[:] = rng.normal(0, 1, net.embedding.shape)
